@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from ridsets.llm.bpe_stream import op8_streaming_bpe
 from ridsets.llm.matroska import op10_matroska_columns
 from ridsets.llm.sharding import op6_rendezvous_shards
+from ridsets.llm.token_counts import op7_digest_cache_token_counts
 
 
 def queries() -> dict:
-    found = [op6_rendezvous_shards, op10_matroska_columns]
+    found = [op6_rendezvous_shards, op7_digest_cache_token_counts, op8_streaming_bpe, op10_matroska_columns]
     return {f.__name__: f for f in found}
 
 
