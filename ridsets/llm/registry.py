@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from ridsets.llm.bpe_stream import op8_streaming_bpe
+from ridsets.llm.decontamination import op1_rare_seed_decontamination
 from ridsets.llm.language_id import op9_output_code_language_id
 from ridsets.llm.matroska import op10_matroska_columns
 from ridsets.llm.near_duplicates import op2_min_max_near_duplicates
@@ -12,7 +13,7 @@ from ridsets.llm.token_counts import op7_digest_cache_token_counts
 
 
 def queries() -> dict:
-    found = [op2_min_max_near_duplicates, op5_rabin_karp_spans, op6_rendezvous_shards, op7_digest_cache_token_counts, op8_streaming_bpe, op9_output_code_language_id, op10_matroska_columns]
+    found = [op1_rare_seed_decontamination, op2_min_max_near_duplicates, op5_rabin_karp_spans, op6_rendezvous_shards, op7_digest_cache_token_counts, op8_streaming_bpe, op9_output_code_language_id, op10_matroska_columns]
     return {f.__name__: f for f in found}
 
 
