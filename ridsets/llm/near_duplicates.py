@@ -6,9 +6,10 @@ and half over maxima, name buckets; two sets at the least linked similarity miss
 (1 - 0.75**ROWS)**BANDS, about 2e-5.
 
 Documents with equal sets are folded into the one with the least id before banding. In a bucket every member is paired with
-the least member only; pairs are confirmed by exact set sizes, and components formed. Members of one bucket that are still in
-different components are then paired with each other, so no link a bucket shows is lost, while a large group of near copies costs a pair for each member
-instead of all its pairs.
+one centre only, the member whose buckets hold most (in a group of edited copies, one near the original); pairs are confirmed by exact set sizes, and components
+formed. Members that are in different components even then are paired only if the overlaps with their centre allow a
+link (see `across`); no link a bucket shows is lost, while a large group of edited copies costs a
+few pairs for each member instead of all its pairs.
 
 Shingles are WIDTH consecutive words of the text with A-Z lowered, as 64-bit hashes; a shorter text is one shingle; sets are
 distinct shingles of whole texts.
@@ -148,32 +149,56 @@ def near_duplicates(df: DataFrame, id_col: str, text_col: str, share: int = SHAR
     rows = sketch.select("doc_id", "n", "k1", "k2")
     folded = rows.where("n > 0 and doc_id is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"))
     banded = sketch.join(folded.select(F.col("rep").alias("doc_id"), "k1", "k2"), ["doc_id", "k1", "k2"], "left_semi").select("doc_id", "n", F.explode("bands").alias("key"))
-    centres = banded.groupBy("key").agg(F.min("doc_id").alias("centre"), F.min_by("n", "doc_id").alias("centre_n"), F.max("doc_id").alias("last")).where("centre < last").drop("last")
-    buckets = written(banded.join(centres, "key"), "buckets")
-    pairs = buckets.where((F.col("doc_id") != F.col("centre")) & _close("n", "centre_n", share)).select(F.col("centre").alias("a"), F.col("doc_id").alias("b")).distinct()
-    pairs = written(pairs, "pairs")
-    ids = buckets.select("doc_id").distinct()
+    sizes = banded.groupBy("key").agg(F.count("*").alias("size"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("key", "size")
+    buckets = written(banded.join(sizes, "key"), "buckets")
+    weight = buckets.groupBy("doc_id").agg(F.sum("size").alias("weight"))
+    centres = buckets.join(weight, "doc_id").groupBy("key").agg(F.max_by(F.struct("doc_id", "n"), F.struct("weight", -F.col("doc_id"))).alias("centre"))
+    starred = written(buckets.join(centres, "key").select("key", "doc_id", "n", F.col("centre.doc_id").alias("hub"), F.col("centre.n").alias("hub_n")), "starred")
+    tested = starred.where((F.col("doc_id") != F.col("hub")) & _close("n", "hub_n", share))
+    tested = written(tested.select(F.least("doc_id", "hub").alias("a"), F.greatest("doc_id", "hub").alias("b")).distinct(), "pairs")
+    ids = starred.select("doc_id").distinct()
     sets = written(full_sets(docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])), "sets")
-    links = written(confirmed(pairs, sets, share), "links")
+    links = written(confirmed(tested, sets, share), "links")
     labels = components(links)
-    open_pairs = written(unsettled(buckets, labels, pairs, share), "pairs")
+    open_pairs = written(across(starred, labels, sets, share).join(tested, ["a", "b"], "left_anti"), "pairs")
     if not open_pairs.isEmpty():
-        more = confirmed(open_pairs, sets, share)
-        labels = components(links.unionByName(more))
+        labels = components(links.unionByName(written(confirmed(open_pairs, sets, share), "links")))
     of_set = folded.join(labels, folded["rep"] == labels["id"], "left").select("k1", "k2", F.coalesce("component", "rep").alias("found"))
     out = rows.join(of_set, ["k1", "k2"], "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("found", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
-def unsettled(buckets: DataFrame, labels: DataFrame, tested: DataFrame, share: int) -> DataFrame:
-    """Pairs of one bucket that are in different components and were not tested."""
-    marked = buckets.join(labels.select(F.col("id").alias("doc_id"), "component"), "doc_id", "left").select("key", "doc_id", "n", F.coalesce("component", "doc_id").alias("component"))
+def across(starred: DataFrame, labels: DataFrame, sets: DataFrame, share: int) -> DataFrame:
+    """The pairs of bucket members in different components that can be links, given the sets' overlaps with the bucket's hub.
+
+    Of two members in different components one at least, u, is outside the hub's component. Linked sets u and v share need = share / (100 + share) of their
+    total size at least; so they share a shingle outside the hub, and more exactly need - |u & hub| of them, unless what
+    both share with the hub is enough by itself. Shingles outside the hub are matched by prefix: of those of u, ordered by how few members have
+    them, all but the last share * |u| / 100 - |u & hub| - 1 suffice to meet every v.
+    """
+    marked = starred.join(labels.select(F.col("id").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     mixed = marked.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
-    marked = written(marked.join(mixed, "key", "left_semi"), "mixed")
-    x = marked.select("key", F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    y = marked.select("key", F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    pairs = x.join(y, "key").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _close("na", "nb", share)).select("a", "b").distinct()
-    return pairs.join(tested, ["a", "b"], "left_anti")
+    marked = written(marked.join(mixed, "key", "left_semi").select("hub", "doc_id", "n", "component").distinct(), "mixed")
+    hubs = marked.where("hub = doc_id").select("hub", F.col("component").alias("hub_component"))
+    with_hub = marked.where("hub <> doc_id").join(hubs, "hub").join(sets.select(F.col("doc_id").alias("hub"), F.col("shingles").alias("of_hub")), "hub")
+    both = with_hub.join(sets, "doc_id")
+    extra = F.array_except("shingles", "of_hub")
+    members = written(both.select("hub", "doc_id", "n", "component", (F.col("component") != F.col("hub_component")).alias("outside"), extra.alias("extra")).withColumn("common", F.col("n") - F.size("extra")), "members")
+    v = members.select("hub", F.col("doc_id").alias("other"), F.col("n").alias("other_n"), F.col("component").alias("other_component"), F.col("common").alias("other_common"), F.col("extra").alias("other_extra"))
+    u = members.where("outside")
+    far = (F.col("doc_id") != F.col("other")) & (F.col("component") != F.col("other_component")) & _close("n", "other_n", share)
+    enough = share * (F.col("n") + F.col("other_n")) <= (100 + share) * F.least("common", "other_common")
+    inside = u.join(v.drop("other_extra"), "hub").where(far & enough)
+    tokens = members.select("hub", F.explode("extra").alias("token")).groupBy("hub", "token").agg(F.count("*").alias("often")).where("often > 1")
+    spread = u.select("hub", "doc_id", "n", "component", "common", F.explode("extra").alias("token")).join(tokens, ["hub", "token"])
+    unique = F.size("extra") - F.col("matched")
+    met = spread.groupBy("hub", "doc_id").agg(F.array_sort(F.collect_list(F.struct("often", "token"))).alias("ranked"), F.count("*").alias("matched"))
+    keep = F.size("extra") - F.greatest(F.lit(1), F.ceil((share * F.col("n") - 100 * F.col("common")) / 100)) + 1 - unique
+    prefix = u.join(met, ["hub", "doc_id"]).withColumn("keep", keep.cast("int")).where("keep > 0").select("hub", "doc_id", "n", "component", F.explode(F.slice("ranked.token", F.lit(1), F.col("keep"))).alias("token"))
+    matching = v.drop("other_common").select("hub", "other", "other_n", "other_component", F.explode("other_extra").alias("token"))
+    outside = prefix.join(matching, ["hub", "token"]).where(far)
+    pair = [F.least("doc_id", "other").alias("a"), F.greatest("doc_id", "other").alias("b")]
+    return inside.select(*pair).unionByName(outside.select(*pair)).distinct()
 
 
 def op2_min_max_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
