@@ -5,6 +5,7 @@ from __future__ import annotations
 from ridsets.llm.bpe_stream import op8_streaming_bpe
 from ridsets.llm.decontamination import op1_rare_seed_decontamination
 from ridsets.llm.language_id import op9_output_code_language_id
+from ridsets.llm.lm_scores import op4_attention_scores
 from ridsets.llm.matroska import op10_matroska_columns
 from ridsets.llm.near_duplicates import op2_min_max_near_duplicates
 from ridsets.llm.pii_surrogates import op3_keyed_surrogates
@@ -14,7 +15,7 @@ from ridsets.llm.token_counts import op7_digest_cache_token_counts
 
 
 def queries() -> dict:
-    found = [op1_rare_seed_decontamination, op2_min_max_near_duplicates, op3_keyed_surrogates, op5_rabin_karp_spans, op6_rendezvous_shards, op7_digest_cache_token_counts, op8_streaming_bpe, op9_output_code_language_id, op10_matroska_columns]
+    found = [op1_rare_seed_decontamination, op2_min_max_near_duplicates, op3_keyed_surrogates, op4_attention_scores, op5_rabin_karp_spans, op6_rendezvous_shards, op7_digest_cache_token_counts, op8_streaming_bpe, op9_output_code_language_id, op10_matroska_columns]
     return {f.__name__: f for f in found}
 
 
