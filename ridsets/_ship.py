@@ -9,11 +9,13 @@ from pathlib import Path
 
 from pyspark.sql import SparkSession
 
+BATCH_ROWS = "2000"
+_BATCH_KEY, _BATCH_DEFAULT = "spark.sql.execution.arrow.maxRecordsPerBatch", "10000"
 _shipped: set[str] = set()
 
 
 def ship(spark: SparkSession) -> SparkSession:
-    """Sends this package to the executors once per application, as an importable archive."""
+    """Sends this package to the executors once per application, as an importable archive, and sets the size of Arrow batches where the session leaves it alone."""
     sc = spark.sparkContext
     if sc.applicationId not in _shipped:
         here = Path(__file__).resolve().parent
@@ -23,4 +25,6 @@ def ship(spark: SparkSession) -> SparkSession:
                 z.write(p, p.relative_to(here.parent))
         sc.addPyFile(target)
         _shipped.add(sc.applicationId)
+    if spark.conf.get(_BATCH_KEY, _BATCH_DEFAULT) == _BATCH_DEFAULT:  # rows here are texts and encoded sets: smaller Arrow batches bound the workers' memory
+        spark.conf.set(_BATCH_KEY, BATCH_ROWS)
     return spark

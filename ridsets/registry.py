@@ -1,11 +1,563 @@
-"""Queries over compressed sets, and the SQL that checks them."""
+"""Queries over compressed sets, and the DuckDB SQL that checks them."""
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from ridsets import codecs, measure
+from ridsets.functions import sqlfuncs
+from ridsets.operators import build, native, ops
+from ridsets.plans import advisor, queries as q, workloads
+from ridsets.plans.algebra import And, Leaf, Or, parse
+from ridsets.sources import synth, tables
+from ridsets.streaming import lists as streaming
+
+WHOLE = 31  # segment bits of one segment for all ids
+
+
+def events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tables.load(spark, sf_dir, "events")
+
+
+def event_lists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """postings: event ids by type."""
+    return build.lists_from_column(events(spark, sf_dir), "event_type", "event_id")
+
+
+# -- SQL fragments ---------------------------------------------------------------------------------------------------
+
+_LINE = "l AS (SELECT *, row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) - 1 AS rid FROM lineitem)"
+_P = "p AS (SELECT 'event_type=' || event_type AS list_id, event_id AS rid FROM events)"
+_GAPS = _P + ", g AS (SELECT list_id, rid, pos, rid - coalesce(prev, 0) AS gap, pos // 128 AS block FROM (SELECT list_id, rid, row_number() OVER w - 1 AS pos, lag(rid) OVER w AS prev FROM p WINDOW w AS (PARTITION BY list_id ORDER BY rid)))"
+_TERMS = "t AS (SELECT DISTINCT doc_id AS rid, unnest(regexp_extract_all(lower(text), '[a-z0-9]+')) AS term FROM documents)"
+_LOG = (
+    "i AS (SELECT item_id, list_sort(list_distinct(regexp_extract_all(lower(text), '[a-z0-9]+'))) AS ts FROM benchmark), "
+    "w AS (SELECT item_id, ts, unnest(range(5)) AS w FROM i), "
+    "v AS (SELECT (item_id * 5 + w)::INT AS query_id, (2 + (item_id + w) % 4)::INT AS n, ((item_id + 7 * w) % greatest(len(ts) - (2 + (item_id + w) % 4) + 1, 1))::INT AS s, ts FROM w), "
+    "log AS (SELECT query_id, unnest(ts[s + 1 : s + n]) AS term FROM v)"
+)
+_BITLEN = "CASE WHEN {0} <= 0 THEN 0 ELSE floor(log2({0}))::BIGINT + 1 END"
+
+
+def _bitlen(x: str) -> str:
+    return _BITLEN.format(x)
+
+
+def _islands(width: int) -> str:
+    return (
+        f"{_P}, a AS (SELECT list_id, rid // {width} AS grp, count(*) AS m FROM p GROUP BY ALL), "
+        "b AS (SELECT list_id, grp, m, grp - coalesce(lag(grp) OVER w, -1) - 1 AS gap, coalesce(lag(m) OVER w, 0) AS pm FROM a WINDOW w AS (PARTITION BY list_id ORDER BY grp)), "
+        f"c AS (SELECT *, (m = {width}) AS ones, (m = {width} AND pm = {width} AND gap = 0) AS joined FROM b)"
+    )
+
+
+_SIZE_SQL = {
+    "plain_list": f"WITH {_P} SELECT list_id, 4 * count(*) AS bytes FROM p GROUP BY list_id",
+    "bitset": f"WITH {_P} SELECT list_id, (max(rid) + 8) // 8 AS bytes FROM p GROUP BY list_id",
+    "wah": f"WITH {_islands(31)} SELECT list_id, 4 * (count(*) FILTER (NOT joined) + count(*) FILTER (gap > 0)) AS bytes FROM c GROUP BY list_id",
+    "marker_rle": f"WITH {_islands(32)} SELECT list_id, 4 * (count(*) FILTER (NOT ones) + count(*) FILTER (ones AND NOT joined) + count(*) FILTER (gap > 0) + max(CASE WHEN grp = 0 AND NOT ones THEN 1 ELSE 0 END)) AS bytes FROM c GROUP BY list_id",
+    "byte7": f"WITH {_islands(7)}, r AS (SELECT list_id, gap AS k FROM c WHERE gap > 0 UNION ALL SELECT list_id, count(*) AS k FROM (SELECT list_id, sum(CASE WHEN joined THEN 0 ELSE 1 END) OVER (PARTITION BY list_id ORDER BY grp) AS run, ones FROM c) WHERE ones GROUP BY list_id, run), "
+    "f AS (SELECT list_id, sum(2 * (k // 4093) + CASE WHEN k % 4093 = 0 THEN 0 WHEN k % 4093 <= 63 THEN 1 ELSE 2 END) AS fill FROM r GROUP BY list_id) "
+    "SELECT list_id, (count(*) FILTER (NOT ones) + coalesce(any_value(fill), 0))::BIGINT AS bytes FROM c LEFT JOIN f USING (list_id) GROUP BY list_id",
+    "chunk16": f"WITH {_P}, c AS (SELECT list_id, rid // 65536 AS k, count(*) AS n FROM p GROUP BY ALL) SELECT list_id, (4 + sum(8 + CASE WHEN n > 4096 THEN 8192 ELSE 2 * n END))::BIGINT AS bytes FROM c GROUP BY list_id",
+    "vb": f"WITH {_GAPS} SELECT list_id, (sum(1 + (gap >= 128)::INT + (gap >= 16384)::INT + (gap >= 2097152)::INT + (gap >= 268435456)::INT) + 8 * count(DISTINCT block))::BIGINT AS bytes FROM g GROUP BY list_id",
+    "quad_bytes": f"WITH {_GAPS}, b AS (SELECT list_id, block, sum(1 + (gap >= 256)::INT + (gap >= 65536)::INT + (gap >= 16777216)::INT) + (count(*) + 3) // 4 + 8 AS x FROM g GROUP BY ALL) SELECT list_id, sum(x)::BIGINT AS bytes FROM b GROUP BY list_id",
+    "patched_full": f"WITH {_GAPS}, b AS (SELECT list_id, block, max(gap) AS m FROM g GROUP BY ALL) SELECT list_id, sum(9 + 16 * ({_bitlen('m')}))::BIGINT AS bytes FROM b GROUP BY list_id",
+    "lane_bp128_fixed": f"WITH {_GAPS}, b AS (SELECT list_id, block, max(rid) - min(rid) AS m FROM g GROUP BY ALL) SELECT list_id, sum(9 + 16 * ({_bitlen('m')}))::BIGINT AS bytes FROM b GROUP BY list_id",
+}
+_SIZE_SQL["lane_patched_full"] = _SIZE_SQL["patched_full"]
+
+_YEAR, _DISCOUNT = "year(l_shipdate) = 1996", "round(l_discount * 100)::INT BETWEEN 5 AND 7"
+_WEEK = "l_shipdate::DATE BETWEEN DATE '1997-12-01' AND DATE '1997-12-07'"
+_W1 = f"{_YEAR} AND l_quantity < 25 AND {_DISCOUNT}"
+_OR6 = "round(l_discount * 100)::INT IN (3, 4)"
+_AMERICA = "(SELECT n_nationkey FROM nation JOIN region ON n_regionkey = r_regionkey WHERE r_name = 'AMERICA')"
+_CUST = "l_orderkey IN (SELECT o_orderkey FROM orders JOIN customer ON o_custkey = c_custkey WHERE {0})"
+_SUPP = f"l_suppkey IN (SELECT s_suppkey FROM supplier WHERE s_nationkey IN {_AMERICA})"
+_BRAND_NO = "regexp_extract(p_brand, '#([0-9]+)$', 1)::INT"
+_FACT_SQL = {
+    "ssb_q11": _W1,
+    "ssb_q21": f"l_partkey IN (SELECT p_partkey FROM part WHERE p_brand = 'Brand#12') AND {_SUPP}",
+    "ssb_q34": f"{_CUST.format('c_nationkey = 6 AND c_custkey % 10 IN (1, 5)')} AND l_partkey IN (SELECT p_partkey FROM part WHERE p_brand = 'Brand#12' AND p_size BETWEEN 1 AND 10) AND {_WEEK}",
+    "ssb_q34_wide": f"{_CUST.format('c_nationkey IN (6, 7)')} AND l_partkey IN (SELECT p_partkey FROM part WHERE p_brand IN ('Brand#12', 'Brand#13')) AND month(l_shipdate) = 12",
+    "ssb_q41": f"{_CUST.format('c_nationkey IN ' + _AMERICA)} AND {_SUPP} AND l_partkey IN (SELECT p_partkey FROM part WHERE {_BRAND_NO} BETWEEN 1 AND 10)",
+    "tpch_q6": f"{_YEAR} AND {_DISCOUNT} AND l_quantity = 24",
+    "tpch_q12": f"{_OR6} AND {_WEEK}",
+}
+
+
+def _fact(where: str) -> str:
+    return f"WITH {_LINE} SELECT rid FROM l WHERE {where}"
+
+
+QUERIES: dict = {}
+SQL: dict[str, str] = {}
+
+
+def _add(name: str, f, sql: str | None = None) -> None:
+    QUERIES[name] = f
+    if sql:
+        SQL[name] = sql
+
+
+def query(sql: str | None = None):
+    def note(f):
+        _add(f.__name__, f, sql)
+        return f
+
+    return note
+
+
+# -- every codec: decode, AND, OR, size ------------------------------------------------------------------------------
+
+
+def _decode(codec: str):
+    return lambda spark, sf_dir: ops.decode_lists(ops.encode_lists(event_lists(spark, sf_dir), codec))
+
+
+def _or(codec: str):
+    def run(spark, sf_dir):
+        fact = tables.lineitem(spark, sf_dir)
+        postings = build.lists_from_predicates(fact, {"m1": workloads.discount(3), "m2": workloads.discount(4)})
+        return ops.union(ops.encode_lists(postings, codec), ["m1", "m2"])
+
+    return run
+
+
+def _size(codec: str):
+    return lambda spark, sf_dir: measure.space(ops.encode_lists(event_lists(spark, sf_dir), codec, WHOLE)).select("list_id", "bytes")
+
+
+for _c in codecs.CODECS:
+    _add(f"decode_{_c}", _decode(_c), f"WITH {_P} SELECT DISTINCT list_id, rid FROM p")
+    _add(f"and_{_c}", lambda spark, sf_dir, c=_c: workloads.run(spark, sf_dir, "ssb_q11", c), _fact(_W1))
+    _add(f"or_{_c}", _or(_c), _fact(_OR6))
+    _add(f"size_{_c}", _size(_c), _SIZE_SQL.get(_c))
+for _c in ("chunk16", "lane_bp128_fixed", "wah"):
+    _add(f"tree_{_c}", lambda spark, sf_dir, c=_c: workloads.run(spark, sf_dir, "ssb_q41", c), _fact(_FACT_SQL["ssb_q41"]))
+for _c in ("plain_list", "bitset", "chunk16", "vb", "quad_bytes", "patched_full", "lane_bp128_fixed", "wah"):
+    _add(f"formula_{_c}", lambda spark, sf_dir, c=_c: native.size_by_formula(event_lists(spark, sf_dir), c), _SIZE_SQL[_c])
+for _w, _where in _FACT_SQL.items():
+    _add(_w, lambda spark, sf_dir, w=_w: workloads.run(spark, sf_dir, w), _fact(_where))
+
+
+@query(_fact(_W1))
+def and_auto(spark, sf_dir):
+    """A layout chosen for each (list, segment)."""
+    return workloads.run(spark, sf_dir, "ssb_q11", "auto", segment_bits=16)
+
+
+@query(_fact(_W1))
+def and_without_skips(spark, sf_dir):
+    return workloads.run(spark, sf_dir, "ssb_q11", "lane_bp128_fixed", skips=False)
+
+
+# -- documents, pages, graph, logs, attributes -----------------------------------------------------------------------
+
+
+@query(f"WITH {_TERMS}, {_LOG} SELECT query_id, rid FROM (SELECT query_id, rid, count(*) AS k FROM log JOIN t USING (term) GROUP BY ALL) JOIN (SELECT query_id, count(*) AS n FROM log GROUP BY ALL) USING (query_id) WHERE k = n")
+def web_and(spark, sf_dir):
+    return workloads.run_log(workloads.document_terms(spark, sf_dir), workloads.benchmark_log(spark, sf_dir), "and", "chunk16")
+
+
+@query(f"WITH {_TERMS}, {_LOG} SELECT query_id, count(DISTINCT rid) AS n FROM log JOIN t USING (term) GROUP BY query_id")
+def web_or(spark, sf_dir):
+    return workloads.run_log(workloads.document_terms(spark, sf_dir), workloads.benchmark_log(spark, sf_dir), "or", "lane_bp128_fixed", counts=True)
+
+
+_PAGE_TEXT = "regexp_replace(regexp_replace(regexp_replace(html, '(?is)<(?:script\\b[^>]*>.*?</script|style\\b[^>]*>.*?</style)\\s*>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'), '&[#a-zA-Z0-9]+;', ' ', 'g')"
+_PAGE_TERMS = f"t AS (SELECT DISTINCT page_id AS rid, unnest(regexp_extract_all(lower({_PAGE_TEXT}), '[a-z0-9]+')) AS term FROM pages)"
+
+
+@query(f"WITH {_PAGE_TERMS}, {_LOG} SELECT query_id, rid FROM (SELECT query_id, rid, count(*) AS k FROM log JOIN t USING (term) GROUP BY ALL) JOIN (SELECT query_id, count(*) AS n FROM log GROUP BY ALL) USING (query_id) WHERE k = n")
+def pages_and(spark, sf_dir):
+    return workloads.run_log(workloads.page_terms(spark, sf_dir), workloads.benchmark_log(spark, sf_dir), "and")
+
+
+def _adjacency(spark, sf_dir):
+    return build.lists_from_edges(tables.load(spark, sf_dir, "lineitem"), "l_suppkey", "l_partkey")
+
+
+@query("SELECT DISTINCT l_partkey AS rid FROM lineitem WHERE l_suppkey = 0 AND l_partkey IN (SELECT l_partkey FROM lineitem WHERE l_suppkey = 1)")
+def graph_common(spark, sf_dir):
+    return ops.intersect(ops.encode_lists(_adjacency(spark, sf_dir), "chunk16"), ["0", "1"])
+
+
+@query("SELECT DISTINCT l_partkey AS rid FROM lineitem WHERE l_suppkey BETWEEN 0 AND 9")
+def graph_joint(spark, sf_dir):
+    return ops.union(ops.encode_lists(_adjacency(spark, sf_dir), "lane_bp128_fixed"), [str(k) for k in range(10)])
+
+
+@query("SELECT event_id AS rid FROM events WHERE event_type = 'click' AND json_extract_string(props, '$.k')::INT BETWEEN 10 AND 39")
+def netlog_and(spark, sf_dir):
+    e = events(spark, sf_dir)
+    by_key = build.lists_from_column(e.withColumn("k", F.get_json_object("props", "$.k")), "k", "event_id")
+    lists = build.lists_from_column(e, "event_type", "event_id").unionByName(by_key)
+    return ops.evaluate(ops.encode_lists(lists, "chunk16"), And(Leaf("event_type=click"), Or(*[Leaf(f"k={k}") for k in range(10, 40)])))
+
+
+@query("SELECT event_id AS rid FROM events WHERE hour(ts) BETWEEN 6 AND 11 AND value >= 20 AND value < 40")
+def climate_range(spark, sf_dir):
+    e = events(spark, sf_dir)
+    hours = build.lists_from_column(e.withColumn("hour", F.hour("ts")), "hour", "event_id")
+    bins = build.lists_from_bins(e, "value", 0, 100, 10, "event_id")
+    return ops.evaluate(ops.encode_lists(hours.unionByName(bins), "lane_bp128_fixed"), And(Or(*[Leaf(f"hour={h}") for h in range(6, 12)]), Or(Leaf("value=3"), Leaf("value=4"))))
+
+
+def _bin(x: str) -> str:
+    return f"least(11, greatest(0, floor(({x} + 0.5) / 0.1)::INT + 1))"
+
+
+@query(f"SELECT vec_id AS rid FROM embeddings WHERE {_bin('embedding[1]::DOUBLE')} = 5 AND {_bin('embedding[2]::DOUBLE')} IN (5, 6)")
+def physics_and(spark, sf_dir):
+    e = tables.load(spark, sf_dir, "embeddings")
+    cut = e.select("vec_id", *[F.least(F.lit(11), F.greatest(F.lit(0), F.floor((F.col("embedding")[k].cast("double") + 0.5) / 0.1) + 1)).cast("int").alias(f"d{k}") for k in range(2)])
+    lists = build.lists_from_column(cut, "d0", "vec_id").unionByName(build.lists_from_column(cut, "d1", "vec_id"))
+    return ops.evaluate(ops.encode_lists(lists, "chunk16"), parse("d0=5 & (d1=5 | d1=6)"))
+
+
+@query("SELECT doc_id AS rid FROM documents WHERE lang = 'en' AND doc_id IN (SELECT doc_id FROM labels WHERE quality = 1) AND doc_id IN (SELECT doc_id FROM labels WHERE toxic = 0)")
+def gene_and(spark, sf_dir):
+    d, y = tables.load(spark, sf_dir, "documents"), tables.load(spark, sf_dir, "labels")
+    lists = build.lists_from_column(d, "lang", "doc_id").unionByName(build.lists_from_column(y, "quality", "doc_id")).unionByName(build.lists_from_column(y, "toxic", "doc_id"))
+    return ops.intersect(ops.encode_lists(lists, "chunk16"), ["lang=en", "quality=1", "toxic=0"])
+
+
+# -- query-level methods ---------------------------------------------------------------------------------------------
+
+
+@query("SELECT event_id AS rid FROM events WHERE event_type = 'click' AND value < 20 AND user_id % 2 = 0")
+def conjunctive(spark, sf_dir):
+    e = events(spark, sf_dir).withColumn("rid", F.col("event_id"))
+    return q.conjunctive(e, {"click": F.col("event_type") == "click", "low": F.col("value") < 20, "even": F.col("user_id") % 2 == 0})
+
+
+@query("SELECT event_id AS rid FROM events WHERE event_type = 'click' OR value < 5")
+def disjunctive(spark, sf_dir):
+    e = events(spark, sf_dir).withColumn("rid", F.col("event_id"))
+    return q.disjunctive(e, {"click": F.col("event_type") == "click", "low": F.col("value") < 5})
+
+
+@query("SELECT event_id AS rid FROM events WHERE user_id BETWEEN 3 AND 9")
+def range_query(spark, sf_dir):
+    lists = build.lists_from_column(events(spark, sf_dir), "user_id", "event_id")
+    return q.range_query(ops.encode_lists(lists, q.OR_CODEC), build.catalog(lists), "user_id", 3, 9)
+
+
+@query("SELECT event_id AS rid FROM events WHERE value >= 12.5 AND value < 47.5")
+def binned_range(spark, sf_dir):
+    return q.binned_range(events(spark, sf_dir), "value", 12.5, 47.5, (0, 100, 10), rid="event_id")
+
+
+@query(_fact(_FACT_SQL["ssb_q21"]))
+def star_join(spark, sf_dir):
+    fact = tables.lineitem(spark, sf_dir)
+    dims = [
+        (tables.load(spark, sf_dir, "part"), "l_partkey", "p_partkey", {"brand": F.col("p_brand") == "Brand#12"}),
+        (tables.suppliers(spark, sf_dir), "l_suppkey", "s_suppkey", {"america": F.col("r_name") == "AMERICA"}),
+    ]
+    return q.star_join(fact, dims, And(Leaf("brand"), Leaf("america")))
+
+
+@query(
+    "WITH t AS (SELECT doc_id, unnest(regexp_extract_all(lower(text), '[a-z0-9]+')) AS term FROM documents), h AS (SELECT doc_id, term, count(*) AS tf FROM t WHERE term IN ('the', 'and') GROUP BY ALL), "
+    "f AS (SELECT term, count(*) AS df FROM h GROUP BY term) SELECT doc_id, round(sum(tf * ln((SELECT count(*) FROM documents) / df::DOUBLE)), 6) AS score FROM h JOIN f USING (term) GROUP BY doc_id HAVING count(*) = 2 ORDER BY score DESC, doc_id LIMIT 10"
+)
+def topk_docs(spark, sf_dir):
+    return q.topk_docs(tables.load(spark, sf_dir, "documents"), "doc_id", "text", ["the", "and"], 10)
+
+
+# -- baselines in the JVM --------------------------------------------------------------------------------------------
+
+_AND2 = "SELECT event_id AS rid FROM events WHERE event_type = 'click' AND user_id % 3 = 0"
+_OR2 = "SELECT event_id AS rid FROM events WHERE event_type = 'click' OR user_id % 3 = 0"
+
+
+def _two(spark, sf_dir):
+    return build.lists_from_predicates(events(spark, sf_dir), {"click": F.col("event_type") == "click", "third": F.col("user_id") % 3 == 0}, "event_id")
+
+
+_add("native_bitmap_and", lambda s, d: native.native_and(native.bitmap_index(_two(s, d)), ["click", "third"]), _AND2)
+_add("native_bitmap_or", lambda s, d: native.native_or(native.bitmap_index(_two(s, d)), ["click", "third"]), _OR2)
+_add("native_bitmap_count", lambda s, d: native.native_count(native.bitmap_index(event_lists(s, d))), f"WITH {_P} SELECT list_id, count(*) AS n FROM p GROUP BY list_id")
+_add("relational_and", lambda s, d: native.relational_and(_two(s, d), ["click", "third"]), _AND2)
+_add("relational_and_chain", lambda s, d: native.relational_and_chain(_two(s, d), ["click", "third"]), _AND2)
+_add("relational_or", lambda s, d: native.relational_or(_two(s, d), ["click", "third"]), _OR2)
+_add("array_and", lambda s, d: native.array_and(native.array_index(_two(s, d)), "click", "third"), _AND2)
+_add("array_or", lambda s, d: native.array_or(native.array_index(_two(s, d)), "click", "third"), _OR2)
+_add("difference", lambda s, d: ops.difference(ops.encode_lists(_two(s, d), "chunk16"), "click", "third"), "SELECT event_id AS rid FROM events WHERE event_type = 'click' AND user_id % 3 <> 0")
+_add("symmetric_difference", lambda s, d: ops.symmetric_difference(ops.encode_lists(_two(s, d), "vb"), "click", "third"), "SELECT event_id AS rid FROM events WHERE (event_type = 'click') <> (user_id % 3 = 0)")
+_add("cardinality", lambda s, d: ops.cardinality(ops.encode_lists(_two(s, d), "chunk16"), parse("click & third")), "SELECT count(*) AS n FROM events WHERE event_type = 'click' AND user_id % 3 = 0")
+_add("bucketed_and", lambda s, d: ops.intersect(ops.encode_lists(_two(s, d), "chunk16", 16).repartition("seg"), ["click", "third"], segment_bits=16, prune=False), _AND2)
+
+
+# -- relational operators around lists -------------------------------------------------------------------------------
+
+
+@query(f"WITH {_GAPS} SELECT list_id, rid, gap FROM g")
+def dgaps(spark, sf_dir):
+    return native.with_gaps(event_lists(spark, sf_dir)).select("list_id", "rid", "gap")
+
+
+@query(f"WITH {_GAPS} SELECT list_id, block, min(rid) AS start, max(rid) AS last, count(*) AS n FROM g GROUP BY ALL")
+def blocks_minmax(spark, sf_dir):
+    x = native.with_gaps(event_lists(spark, sf_dir))
+    return x.groupBy("list_id", "block").agg(F.min("rid").alias("start"), F.max("rid").alias("last"), F.count("*").alias("n"))
+
+
+@query(f"WITH {_P}, r AS (SELECT list_id, rid - row_number() OVER (PARTITION BY list_id ORDER BY rid) AS island, rid FROM p) SELECT list_id, min(rid) AS first, count(*) AS length FROM r GROUP BY list_id, island HAVING count(*) > 1")
+def run_islands(spark, sf_dir):
+    w = Window.partitionBy("list_id").orderBy("rid")
+    x = event_lists(spark, sf_dir).withColumn("island", F.col("rid") - F.row_number().over(w))
+    return x.groupBy("list_id", "island").agg(F.min("rid").alias("first"), F.count("*").alias("length")).where("length > 1").drop("island")
+
+
+@query(f"WITH {_TERMS} SELECT term AS list_id, count(*) AS df FROM t GROUP BY term")
+def term_df(spark, sf_dir):
+    return workloads.document_terms(spark, sf_dir).groupBy("list_id").agg(F.count("*").alias("df"))
+
+
+@query(
+    f"WITH {_P}, r AS (SELECT list_id, rid, rid - coalesce(lag(rid) OVER (PARTITION BY list_id ORDER BY rid), rid - 2) > 1 AS head FROM p) "
+    "SELECT list_id, 'event_type' AS attr, substr(list_id, 12) AS val, count(*) AS n, count(DISTINCT rid // 1048576)::INT AS n_segs, max(rid) + 1 AS domain, count(*) / (max(rid) + 1) AS density, count(*) / count(*) FILTER (head) AS mean_run FROM r GROUP BY list_id"
+)
+def list_catalog(spark, sf_dir):
+    return build.catalog(event_lists(spark, sf_dir))
+
+
+_SPACE = ("plain_list", "bitset", "vb", "chunk16")
+_SPACE_SQL = "s AS (" + " UNION ALL ".join(f"SELECT '{c}' AS codec, list_id, bytes FROM ({_SIZE_SQL[c]})" for c in _SPACE) + ")"
+
+
+def _space(spark, sf_dir) -> DataFrame:
+    postings, out = event_lists(spark, sf_dir), None
+    for c in _SPACE:
+        part = measure.space(ops.encode_lists(postings, c, WHOLE)).select("codec", "list_id", "bytes")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+_TOTAL = [F.sum("bytes").alias("bytes"), F.count("*").alias("lists")]
+_TOTAL_SQL = "sum(bytes)::BIGINT AS bytes, count(*) AS lists"
+_add("cube_space", lambda s, d: _space(s, d).cube("codec", "list_id").agg(*_TOTAL), f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY CUBE (codec, list_id)")
+_add("rollup_space", lambda s, d: _space(s, d).rollup("codec", "list_id").agg(*_TOTAL), f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY ROLLUP (codec, list_id)")
+_add(
+    "grouping_sets_space",
+    lambda s, d: _space(s, d).groupingSets([[F.col("codec")], [F.col("list_id")]], F.col("codec"), F.col("list_id")).agg(*_TOTAL),
+    f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY GROUPING SETS ((codec), (list_id))",
+)
+_add(
+    "pivot_space",
+    lambda s, d: _space(s, d).groupBy("list_id").pivot("codec", list(_SPACE)).agg(F.sum("bytes")),
+    f"WITH {_SPACE_SQL} SELECT list_id, " + ", ".join(f"sum(bytes) FILTER (codec = '{c}')::BIGINT AS {c}" for c in _SPACE) + " FROM s GROUP BY list_id",
+)
+_add(
+    "rank_codecs",
+    lambda s, d: _space(s, d).select("codec", "list_id", "bytes", F.rank().over(Window.partitionBy("list_id").orderBy("bytes")).alias("rank")),
+    f"WITH {_SPACE_SQL} SELECT codec, list_id, bytes, rank() OVER (PARTITION BY list_id ORDER BY bytes)::INT AS rank FROM s",
+)
+_add(
+    "best_codec",
+    lambda s, d: _space(s, d).groupBy("list_id").agg(F.min_by("codec", F.struct("bytes", "codec")).alias("codec"), F.min("bytes").alias("bytes")),
+    f"WITH {_SPACE_SQL} SELECT list_id, arg_min(codec, (bytes, codec)) AS codec, min(bytes) AS bytes FROM s GROUP BY list_id",
+)
+
+
+@query("SELECT o_orderkey AS rid FROM orders WHERE o_custkey IN (SELECT c_custkey FROM customer WHERE c_mktsegment = (SELECT min(c_mktsegment) FROM customer))")
+def semi_join(spark, sf_dir):
+    c = tables.load(spark, sf_dir, "customer")
+    first = c.agg(F.min("c_mktsegment").alias("c_mktsegment"))
+    keys = c.join(F.broadcast(first), "c_mktsegment", "left_semi").select(F.col("c_custkey").alias("o_custkey"))
+    return tables.load(spark, sf_dir, "orders").join(keys, "o_custkey", "left_semi").select(F.col("o_orderkey").alias("rid"))
+
+
+@query("SELECT c_custkey AS rid FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)")
+def anti_join(spark, sf_dir):
+    orders = tables.load(spark, sf_dir, "orders").select(F.col("o_custkey").alias("c_custkey"))
+    return tables.load(spark, sf_dir, "customer").join(orders, "c_custkey", "left_anti").select(F.col("c_custkey").alias("rid"))
+
+
+@query(f"WITH {_GAPS}, b AS (SELECT list_id, block, min(rid) AS lo, max(rid) AS hi FROM g GROUP BY ALL) SELECT b.list_id, b.block, count(*) AS n FROM b JOIN events e ON e.event_id BETWEEN b.lo AND b.hi WHERE e.event_id % 100 = 0 GROUP BY ALL")
+def range_join(spark, sf_dir):
+    """Ids to the blocks whose range holds them: equality on a cell of 4096 ids, then the bounds."""
+    blocks = blocks_minmax(spark, sf_dir)
+    cells = blocks.select("list_id", "block", "start", "last", F.explode(F.sequence(F.floor(F.col("start") / 4096), F.floor(F.col("last") / 4096))).alias("cell"))
+    ids = events(spark, sf_dir).where("event_id % 100 = 0").select("event_id", F.floor(F.col("event_id") / 4096).alias("cell"))
+    return cells.join(ids, "cell").where("event_id between start and last").groupBy("list_id", "block").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {_GAPS}, b AS (SELECT list_id, min(rid) AS start FROM g GROUP BY list_id, block) SELECT list_id, event_id AS rid, max(start) AS start FROM events JOIN b ON start <= event_id WHERE event_id % 500 = 0 GROUP BY ALL")
+def asof_skip(spark, sf_dir):
+    """The last block start at or before each candidate: both sides in one ordered window."""
+    starts = blocks_minmax(spark, sf_dir).select("list_id", F.col("start").alias("rid"), F.col("start"), F.lit(0).alias("kind"))
+    names = starts.select("list_id").distinct()
+    wanted = events(spark, sf_dir).where("event_id % 500 = 0").select(F.col("event_id").alias("rid"))
+    asked = wanted.crossJoin(F.broadcast(names)).select("list_id", "rid", F.lit(None).cast("long").alias("start"), F.lit(1).alias("kind"))
+    w = Window.partitionBy("list_id").orderBy("rid", "kind").rowsBetween(Window.unboundedPreceding, 0)
+    both = starts.unionByName(asked).withColumn("start", F.last("start", ignorenulls=True).over(w))
+    return both.where("kind = 1 and start is not null").select("list_id", "rid", "start")
+
+
+@query("SELECT user_id, event_id, lag(event_id) OVER w AS previous, lead(event_id) OVER w AS following, sum(1) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN 127 PRECEDING AND CURRENT ROW)::BIGINT AS recent FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)")
+def window_lag(spark, sf_dir):
+    w = Window.partitionBy("user_id").orderBy("event_id")
+    return events(spark, sf_dir).select("user_id", "event_id", F.lag("event_id").over(w).alias("previous"), F.lead("event_id").over(w).alias("following"), F.sum(F.lit(1)).over(w.rowsBetween(-127, 0)).alias("recent"))
+
+
+_A, _B = "SELECT user_id AS rid FROM events WHERE event_type = 'click'", "SELECT user_id AS rid FROM events WHERE event_type = 'error' AND value < 20"
+
+
+def _sides(spark, sf_dir):
+    e = events(spark, sf_dir)
+    return e.where("event_type = 'click'").select(F.col("user_id").alias("rid")), e.where("event_type = 'error' and value < 20").select(F.col("user_id").alias("rid"))
+
+
+_add("setop_union", lambda s, d: _sides(s, d)[0].union(_sides(s, d)[1]).distinct(), f"{_A} UNION {_B}")
+_add("setop_union_all", lambda s, d: _sides(s, d)[0].unionAll(_sides(s, d)[1]), f"{_A} UNION ALL {_B}")
+_add("setop_intersect", lambda s, d: _sides(s, d)[0].intersect(_sides(s, d)[1]), f"{_A} INTERSECT {_B}")
+_add("setop_intersect_all", lambda s, d: _sides(s, d)[0].intersectAll(_sides(s, d)[1]), f"{_A} INTERSECT ALL {_B}")
+_add("setop_except", lambda s, d: _sides(s, d)[0].subtract(_sides(s, d)[1]), f"{_A} EXCEPT {_B}")
+_add("setop_except_all", lambda s, d: _sides(s, d)[0].exceptAll(_sides(s, d)[1]), f"{_A} EXCEPT ALL {_B}")
+
+
+@query(f"WITH {_TERMS} SELECT term AS list_id, count(*) AS df FROM t GROUP BY term ORDER BY df DESC, term LIMIT 20")
+def topn_lists(spark, sf_dir):
+    return term_df(spark, sf_dir).orderBy(F.desc("df"), "list_id").limit(20)
+
+
+@query("SELECT 'k=' || json_extract_string(props, '$.k') AS list_id, count(*) AS n FROM events GROUP BY ALL")
+def json_lists(spark, sf_dir):
+    keys = events(spark, sf_dir).withColumn("k", F.from_json("props", "k int")["k"])
+    return build.lists_from_column(keys, "k", "event_id").groupBy("list_id").agg(F.count("*").alias("n"))
+
+
+@query("WITH a AS (SELECT user_id, list_sort(list(event_id)) AS ids FROM events GROUP BY user_id) SELECT user_id, len(ids) AS n, ids[1] AS first, ids[-1] AS last, len([x for x in ids if x % 2 = 0]) AS even, list_sum([x % 7 for x in ids])::BIGINT AS checksum FROM a")
+def array_funcs(spark, sf_dir):
+    a = events(spark, sf_dir).groupBy("user_id").agg(F.array_sort(F.collect_list("event_id")).alias("ids"))
+    return a.select(
+        "user_id", F.size("ids").cast("long").alias("n"), F.element_at("ids", 1).alias("first"), F.element_at("ids", -1).alias("last"), F.size(F.filter("ids", lambda x: x % 2 == 0)).cast("long").alias("even"),
+        F.aggregate(F.transform("ids", lambda x: x % 7), F.lit(0).cast("long"), lambda s, x: s + x).alias("checksum"),
+    )
+
+
+@query("SELECT user_id, count(*) FILTER (event_type = 'click') AS clicks, count(DISTINCT event_type) AS kinds FROM events GROUP BY user_id")
+def map_funcs(spark, sf_dir):
+    counts = events(spark, sf_dir).groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    m = counts.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
+    return m.select("user_id", F.coalesce(F.element_at("m", "click"), F.lit(0)).alias("clicks"), F.size(F.map_keys("m")).cast("long").alias("kinds"))
+
+
+@query("SELECT year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, count(*) AS n, min(o_orderkey) AS first FROM orders GROUP BY ALL")
+def date_bins(spark, sf_dir):
+    o = tables.load(spark, sf_dir, "orders")
+    return o.groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m")).agg(F.count("*").alias("n"), F.min("o_orderkey").alias("first"))
+
+
+def _shown(c: str):
+    return F.date_format(c, "yyyy-MM-dd HH:mm:ss")
+
+
+@query("SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, 'event_type=' || event_type AS list_id, count(*) AS n FROM events GROUP BY ALL")
+def tumbling_lists(spark, sf_dir):
+    x = streaming.window_lists(events(spark, sf_dir), "event_type")
+    return x.groupBy(_shown("start").alias("start"), "list_id").agg(F.sum("n").alias("n"))
+
+
+@query("SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, list_id, count(*) AS n FROM (SELECT 'event_type=' || event_type AS list_id, unnest([time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '1970-01-01') - INTERVAL 6 HOURS * k FOR k IN range(4)]) AS s FROM events) GROUP BY ALL")
+def sliding_lists(spark, sf_dir):
+    x = streaming.window_lists(events(spark, sf_dir), "event_type", slide="6 hours")
+    return x.groupBy(_shown("start").alias("start"), "list_id").agg(F.sum("n").alias("n"))
+
+
+@query(
+    "WITH a AS (SELECT user_id, ts, coalesce(ts - lag(ts) OVER w >= INTERVAL 30 MINUTES, true) AS head FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), b AS (SELECT *, sum(head::INT) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM a) "
+    "SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM b GROUP BY user_id, s"
+)
+def session_lists(spark, sf_dir):
+    x = streaming.session_lists(events(spark, sf_dir))
+    return x.select("user_id", _shown("start").alias("start"), "n")
+
+
+@query("SELECT a.user_id, a.event_id AS view, b.event_id AS click FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'view' AND b.event_type = 'click'")
+def interval_join(spark, sf_dir):
+    e = events(spark, sf_dir)
+    views = e.where("event_type = 'view'").select("user_id", F.col("event_id").alias("view"), F.col("ts").alias("vt"))
+    clicks = e.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click"), F.col("ts").alias("ct"))
+    return streaming.interval_pairs(views, clicks, "user_id", "vt", "ct").select("a.user_id", "view", "click")
+
+
+@query(f"WITH {_P} SELECT list_id, count(*) AS n, CASE WHEN count(*) >= 0.2 * (max(rid) + 1) THEN 'chunk16' ELSE 'lane_patched_full' END AS codec FROM p GROUP BY list_id")
+def recommend_lists(spark, sf_dir):
+    c = build.catalog(event_lists(spark, sf_dir))
+    return c.select("list_id", "n", advisor.recommend_column(F.col("n"), F.col("domain")).alias("codec"))
+
+
+@query(f"WITH {_GAPS} SELECT list_id, quantile_disc(gap, 0.9)::BIGINT AS gap90, {_bitlen('quantile_disc(gap, 0.9)')} AS width FROM g GROUP BY list_id")
+def gap_widths(spark, sf_dir):
+    x = native.with_gaps(event_lists(spark, sf_dir)).groupBy("list_id").agg(F.expr("percentile_disc(0.9) within group (order by gap)").cast("long").alias("gap90"))
+    return x.select("list_id", "gap90", native.bit_length(F.col("gap90")).cast("long").alias("width"))
+
+
+@query(f"WITH {_P} SELECT list_id, count(*) AS n FROM p GROUP BY list_id")
+def sql_functions(spark, sf_dir):
+    """Encoding, aggregation and counting through the SQL surface."""
+    sqlfuncs.register(spark)
+    event_lists(spark, sf_dir).createOrReplaceTempView("ridsets_postings")
+    return spark.sql(
+        "select list_id, sum(n) as n from (select list_id, rl_count(rl_encode(array_sort(collect_set(cast(rid % 65536 as int))), 'chunk16')) as n from ridsets_postings group by list_id, rid div 65536) group by list_id"
+    )
+
+
+@query(_AND2)
+def sql_and_agg(spark, sf_dir):
+    sqlfuncs.register(spark)
+    _two(spark, sf_dir).createOrReplaceTempView("ridsets_two")
+    both = spark.sql(
+        "select seg, rl_and_agg(s, 'vb') as s from (select rid div 65536 as seg, list_id, rl_encode(array_sort(collect_set(cast(rid % 65536 as int))), 'vb') as s from ridsets_two group by 1, 2) group by seg having count(*) = 2"
+    )
+    local = both.select("seg", F.explode(F.call_function("rl_decode", "s", F.lit("vb"))).alias("local"))
+    return local.select((F.col("seg") * 65536 + F.col("local")).alias("rid"))
+
+
+# -- generated sets and measures (rows only) -------------------------------------------------------------------------
+
+_D = 1 << 20
+for _law in synth.LAWS:
+    _add(f"synth_{_law}", lambda spark, sf_dir, law=_law: synth.generate(spark, law, round(0.0466 * _D), _D))
+
+
+@query()
+def report_synthetic(spark, sf_dir):
+    """Space and kernel times of all codecs on the three laws and four densities, ratio 1000."""
+    grid = [{"law": law, "density": p, "d": 1 << 18} for law in synth.LAWS for p in synth.DENSITIES]
+    return measure.synthetic_costs(spark, grid, repeats=1)
+
+
+@query()
+def report_size_ratio(spark, sf_dir):
+    return measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": 1 << 18, "ratio": r} for r in (1, 10, 100, 1000)], repeats=1)
+
+
+@query()
+def report_skips(spark, sf_dir):
+    return measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": 1 << 18, "skips": s} for s in (True, False)], codecs.LISTS, repeats=1)
+
+
+@query()
+def report_workload_space(spark, sf_dir):
+    """Bits per member of the ship-date and discount lists under all codecs."""
+    postings, _ = workloads.ssb_q11(spark, sf_dir)
+    out = None
+    for c in codecs.CODECS:
+        part = measure.space_ratios(ops.encode_lists(postings, c))
+        out = part if out is None else out.unionByName(part)
+    return out
+
 
 def queries() -> dict:
-    return {}
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
