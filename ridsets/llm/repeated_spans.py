@@ -20,6 +20,7 @@ from itertools import compress
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -43,7 +44,7 @@ def _chunk_of(key: Column, cuts: list[int]) -> Column:
 
 def _ordered(table: pa.Table) -> pa.Table:
     table = table.select(["doc_id", "text"])
-    return table.sort_by([("doc_id", "ascending"), ("text", "ascending")]) if table.num_rows > 1 else table
+    return table.take(pc.sort_indices(table, [("doc_id", "ascending"), ("text", "ascending")], null_placement="at_start"))
 
 
 def _chunk_windows(texts: pa.Array, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
