@@ -514,7 +514,8 @@ def sql_and_agg(spark, sf_dir):
     sqlfuncs.register(spark)
     _two(spark, sf_dir).createOrReplaceTempView("ridsets_two")
     both = spark.sql(
-        "select seg, rl_and_agg(s, 'vb') as s from (select rid div 65536 as seg, list_id, rl_encode(array_sort(collect_set(cast(rid % 65536 as int))), 'vb') as s from ridsets_two group by 1, 2) group by seg having count(*) = 2"
+        """with s as (select rid div 65536 as seg, list_id, rl_encode(array_sort(collect_set(cast(rid % 65536 as int))), 'vb') as s from ridsets_two group by 1, 2)
+        select seg, rl_and_agg(s, 'vb') as s from s where seg in (select seg from s group by seg having count(*) = 2) group by seg"""
     )
     local = both.select("seg", F.explode(F.call_function("rl_decode", "s", F.lit("vb"))).alias("local"))
     return local.select((F.col("seg") * 65536 + F.col("local")).alias("rid"))
