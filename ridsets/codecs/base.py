@@ -115,10 +115,40 @@ def widths_of(v: np.ndarray) -> np.ndarray:
     return np.ceil(np.log2(v.astype(np.float64) + 1)).astype(np.int64)
 
 
+def _into_words(slots: np.ndarray, b: int) -> np.ndarray:
+    """(slot, stream) values of b bits to (word, stream) 32-bit words: slot s of every stream at once."""
+    out = np.zeros((-(-len(slots) * b // 32), slots.shape[1]), np.uint32)
+    slots = slots.astype(np.uint32)
+    for s in range(len(slots)):
+        word, shift = divmod(s * b, 32)
+        out[word] |= slots[s] << np.uint32(shift)
+        if shift + b > 32:
+            out[word + 1] |= slots[s] >> np.uint32(32 - shift)
+    return out
+
+
+def _from_words(words: np.ndarray, count: int, b: int) -> np.ndarray:
+    """The reverse of _into_words."""
+    out = np.empty((count, words.shape[1]), np.uint32)
+    mask = np.uint32((1 << b) - 1)
+    for s in range(count):
+        word, shift = divmod(s * b, 32)
+        np.right_shift(words[word], np.uint32(shift), out=out[s])
+        if shift + b > 32:
+            out[s] |= words[word + 1] << np.uint32(32 - shift)
+        out[s] &= mask
+    return out
+
+
+FEW_ROWS = 24
+
+
 def pack_rows(rows: np.ndarray, b: int) -> np.ndarray:
     """Rows of values, b bits each, to rows of bytes; least significant bits first."""
     if b == 0:
         return np.zeros((len(rows), 0), np.uint8)
+    if rows.shape[1] % 32 == 0 and len(rows) > FEW_ROWS:
+        return np.ascontiguousarray(_into_words(np.ascontiguousarray(rows.T), b).T).view(np.uint8)
     bits = ((rows[:, :, None] >> np.arange(b)) & 1).astype(np.uint8)
     return np.packbits(bits.reshape(len(rows), -1), axis=1, bitorder="little")
 
@@ -127,8 +157,11 @@ def unpack_rows(data: np.ndarray, count: int, b: int) -> np.ndarray:
     """The reverse of pack_rows."""
     if b == 0:
         return np.zeros((len(data), count), np.int64)
+    if count % 32 == 0 and len(data) > FEW_ROWS:
+        words = np.ascontiguousarray(np.ascontiguousarray(data).view("<u4").T)
+        return _from_words(words, count, b).T.astype(np.int64)
     bits = np.unpackbits(data, axis=1, bitorder="little")[:, : count * b].reshape(len(data), count, b)
-    return bits.astype(np.float64) @ (2.0 ** np.arange(b)) if b > 53 else (bits @ (np.int64(1) << np.arange(b))).astype(np.int64)
+    return (bits @ (np.int64(1) << np.arange(b))).astype(np.int64)
 
 
 def lanes(rows: np.ndarray) -> np.ndarray:
@@ -140,12 +173,17 @@ def pack_lanes(rows: np.ndarray, b: int) -> np.ndarray:
     """Blocks of 128 values to bytes: the 32-bit words of the four lanes interleaved."""
     if b == 0:
         return np.zeros((len(rows), 0), np.uint8)
-    lane = pack_rows(lanes(rows).reshape(-1, BLOCK // 4), b)
-    return np.ascontiguousarray(lane.reshape(len(rows), 4, b, 4).transpose(0, 2, 1, 3)).reshape(len(rows), -1)
+    slots = np.ascontiguousarray(rows.reshape(len(rows), BLOCK // 4, 4).transpose(1, 0, 2)).reshape(BLOCK // 4, -1)
+    words = _into_words(slots, b).reshape(b, len(rows), 4)
+    return np.ascontiguousarray(words.transpose(1, 0, 2)).reshape(len(rows), -1).view(np.uint8)
 
 
 def unpack_lanes(data: np.ndarray, b: int) -> np.ndarray:
     if b == 0:
         return np.zeros((len(data), BLOCK), np.int64)
-    lane = np.ascontiguousarray(data.reshape(len(data), b, 4, 4).transpose(0, 2, 1, 3)).reshape(-1, 4 * b)
-    return unpack_rows(lane, BLOCK // 4, b).reshape(len(data), 4, BLOCK // 4).transpose(0, 2, 1).reshape(len(data), BLOCK)
+    if 4 * len(data) <= FEW_ROWS:
+        lane = np.ascontiguousarray(data.reshape(len(data), b, 4, 4).transpose(0, 2, 1, 3)).reshape(-1, 4 * b)
+        return unpack_rows(lane, BLOCK // 4, b).reshape(len(data), 4, BLOCK // 4).transpose(0, 2, 1).reshape(len(data), BLOCK)
+    words = np.ascontiguousarray(np.ascontiguousarray(data).view("<u4").reshape(len(data), b, 4).transpose(1, 0, 2)).reshape(b, -1)
+    slots = _from_words(words, BLOCK // 4, b).reshape(BLOCK // 4, len(data), 4)
+    return slots.transpose(1, 0, 2).reshape(len(data), BLOCK).astype(np.int64)

@@ -159,17 +159,17 @@ class MarkerRle(RunCodec):
         return words(np.concatenate(out)) if out else b""
 
     def unpack(self, payload, n_bits):
-        w, at, kinds, args = as_words(payload), 0, [], []
-        while at < len(w):
-            m = int(w[at])
-            p, q = (m >> 15) & self.most_fills, m & self.most_literals
-            if p:
-                kinds.append(np.array([m >> 31]))
-                args.append(np.array([p]))
-            kinds.append(np.full(q, LITERAL))
-            args.append(w[at + 1 : at + 1 + q])
-            at += 1 + q
-        return (np.concatenate(kinds), np.concatenate(args)) if kinds else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+        """A marker tells where the next one is; all else is done for all of them at once."""
+        w = as_words(payload)
+        literals, at, markers = (w & self.most_literals).tolist(), 0, []
+        while at < len(literals):
+            markers.append(at)
+            at += 1 + literals[at]
+        markers = np.array(markers, dtype=np.int64)
+        kind, arg = np.full(len(w), LITERAL), w.copy()
+        kind[markers], arg[markers] = w[markers] >> 31, (w[markers] >> 15) & self.most_fills
+        keep = (kind == LITERAL) | (arg > 0)
+        return kind[keep], arg[keep]
 
 
 class Chunk16(Codec):

@@ -10,7 +10,7 @@ from __future__ import annotations
 import numpy as np
 
 from ridsets.codecs.base import Codec, pack_lanes, pack_rows, unpack_lanes, unpack_rows, widths_of
-from ridsets.codecs.wordpack import LAYOUTS_16, pack_words, unpack_words
+from ridsets.codecs.wordpack import LAYOUTS_16, pack_words, spread
 from ridsets.kernels.runs import ramp
 from ridsets.model import BLOCK, Encoded, as_set
 
@@ -409,19 +409,27 @@ class PatchedSplit(WidthCodec):
         for b in np.unique(width).tolist():
             which = np.flatnonzero(width == b)
             rows[which] = self._unpack(_gather(payload, at[which] + 4, 16 * b), b)
-        for i in np.flatnonzero(exceptions).tolist():
-            begin = int(at[i] + 4 + 16 * width[i])
-            middle = begin + 4 * int(payload[at[i] + 2])
-            end = middle + 4 * int(payload[at[i] + 3])
-            n = int(exceptions[i])
-            places = np.cumsum(unpack_words(payload[begin:middle].tobytes(), n, LAYOUTS_16)) - 1
-            rows[i, places] |= unpack_words(payload[middle:end].tobytes(), n, LAYOUTS_16) << width[i]
+        live = np.flatnonzero(exceptions)
+        if len(live):
+            begin, first, second, n = at[live] + 4 + 16 * width[live], payload[at[live] + 2].astype(np.int64), payload[at[live] + 3].astype(np.int64), exceptions[live]
+            places = _spread_blocks(payload, begin, first, n)
+            ends = np.cumsum(n)
+            sums = np.cumsum(places)
+            places = sums - np.repeat(np.concatenate([[0], sums[ends[:-1] - 1]]), n) - 1
+            rows[np.repeat(live, n), places] |= _spread_blocks(payload, begin + 4 * first, second, n) << np.repeat(width[live], n)
         return rows[np.arange(BLOCK) < counts[:, None]]
 
     def size_at(self, payload, at, count):
         return 4 + 16 * int(payload[at]) + 4 * (int(payload[at + 2]) + int(payload[at + 3]))
 
 
+def _spread_blocks(payload: np.ndarray, at: np.ndarray, words: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Values of the packed words that begin at some offsets, block by block."""
+    byte = (np.repeat(at, words) + 4 * ramp(words))[:, None] + np.arange(4)
+    packed = np.ascontiguousarray(payload[byte]).view("<u4").ravel().astype(np.uint64)
+    return spread(packed, counts, np.cumsum(words) - words, LAYOUTS_16, 32)
+
+
 class PatchedOpt(PatchedSplit):
     """The same layout; each block has the width of least size, the larger of two that tie."""
 
