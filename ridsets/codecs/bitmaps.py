@@ -33,8 +33,8 @@ class Bitset(Codec):
 def members(bits: np.ndarray) -> np.ndarray:
     """Members of a bit array, looking only at non-zero bytes."""
     at = np.flatnonzero(bits)
-    row, bit = np.nonzero(np.unpackbits(bits[at][:, None], axis=1, bitorder="little"))
-    return at[row] * 8 + bit
+    flat = np.flatnonzero(np.unpackbits(bits[at], bitorder="little"))
+    return at[flat >> 3] * 8 + (flat & 7)
 
 
 class Wah(RunCodec):

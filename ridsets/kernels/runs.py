@@ -102,9 +102,11 @@ def to_values(x: Runs) -> np.ndarray:
     w = x.width
     out = []
     if len(x.no):
-        spread = ((x.bits[:, None] >> np.arange(w - 1, -1, -1)) & 1).astype(bool)
-        row, column = np.nonzero(spread)
-        out.append(x.no[row] * w + column)
+        size = 8 if w <= 8 else 32
+        aligned = (x.bits << (size - w)).astype(np.uint8 if size == 8 else ">u4")
+        flat = np.flatnonzero(np.unpackbits(aligned.view(np.uint8)))
+        row = flat // size
+        out.append(x.no[row] * w + flat - row * size)
     if len(x.first):
         counts = (x.last - x.first) * w
         out.append(np.repeat(x.first * w, counts) + ramp(counts))
