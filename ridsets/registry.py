@@ -338,13 +338,18 @@ def _space(spark, sf_dir) -> DataFrame:
     return out
 
 
-_TOTAL = [F.sum("bytes").alias("bytes"), F.count("*").alias("lists")]
+
+
+def _total() -> list:
+    return [F.sum("bytes").alias("bytes"), F.count("*").alias("lists")]
+
+
 _TOTAL_SQL = "sum(bytes)::BIGINT AS bytes, count(*) AS lists"
-_add("cube_space", lambda s, d: _space(s, d).cube("codec", "list_id").agg(*_TOTAL), f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY CUBE (codec, list_id)")
-_add("rollup_space", lambda s, d: _space(s, d).rollup("codec", "list_id").agg(*_TOTAL), f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY ROLLUP (codec, list_id)")
+_add("cube_space", lambda s, d: _space(s, d).cube("codec", "list_id").agg(*_total()), f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY CUBE (codec, list_id)")
+_add("rollup_space", lambda s, d: _space(s, d).rollup("codec", "list_id").agg(*_total()), f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY ROLLUP (codec, list_id)")
 _add(
     "grouping_sets_space",
-    lambda s, d: _space(s, d).groupingSets([[F.col("codec")], [F.col("list_id")]], F.col("codec"), F.col("list_id")).agg(*_TOTAL),
+    lambda s, d: _space(s, d).groupingSets([[F.col("codec")], [F.col("list_id")]], F.col("codec"), F.col("list_id")).agg(*_total()),
     f"WITH {_SPACE_SQL} SELECT codec, list_id, {_TOTAL_SQL} FROM s GROUP BY GROUPING SETS ((codec), (list_id))",
 )
 _add(
