@@ -111,3 +111,42 @@ def ranks(cost: DataFrame, metric: str) -> DataFrame:
 
     w = Window.partitionBy("workload", "config").orderBy("value", "codec")
     return cost.where(F.col("metric") == metric).select("workload", "config", "codec", "value", F.rank().over(w).alias("rank"))
+
+
+# Published findings as comparisons: name, metric, law, density, left codec, right codec, factor; left <= factor * right is claimed.
+CLAIMS = [
+    ("chunk16 is the fastest to intersect among bitmaps", "and_ms", "uniform", 0.0466, "chunk16", "wah", 1.0),
+    ("chunk16 intersects faster than the best list layouts", "and_ms", "uniform", 0.0466, "chunk16", "lane_bp128_fixed", 1.0),
+    ("lane_bp128_fixed decodes faster than patched", "decompress_ms", "uniform", 0.0466, "lane_bp128_fixed", "patched", 1.0),
+    ("lane_bp128_fixed decodes faster than lane_patched_full", "decompress_ms", "uniform", 0.0466, "lane_bp128_fixed", "lane_patched_full", 1.0),
+    ("lane_bp128_fixed unites faster than vb", "or_ms", "uniform", 0.0466, "lane_bp128_fixed", "vb", 1.0),
+    ("lane_patched_full is smaller than lane_bp128_fixed", "space_bytes", "uniform", 0.0466, "lane_patched_full", "lane_bp128_fixed", 1.0),
+    ("lists take less space than bitmaps when sparse", "space_bytes", "uniform", 0.0466, "lane_patched_full", "chunk16", 1.0),
+    ("bitmaps take less space when dense", "space_bytes", "uniform", 0.466, "chunk16", "lane_patched_full", 1.0),
+    ("lists are smaller on zipf", "space_bytes", "zipf", 0.0466, "lane_patched_full", "wah", 1.0),
+    ("run-length bitmaps exceed plain lists when sparse", "space_bytes", "uniform", 0.000466, "plain_list", "wah", 1.0),
+    ("no list layout exceeds the plain list", "space_bytes", "uniform", 0.0466, "lane_bp128_fixed", "plain_list", 1.0),
+    ("bbc is the smallest run-length bitmap", "space_bytes", "uniform", 0.0466, "bbc", "byte7", 1.0),
+    ("varseg is smaller than wah", "space_bytes", "uniform", 0.0466, "varseg", "wah", 1.0),
+    ("wah intersects faster than varseg", "and_ms", "uniform", 0.0466, "wah", "varseg", 1.0),
+    ("vb takes more space than patched when dense", "space_bytes", "uniform", 0.466, "patched", "vb", 1.0),
+    ("patched takes less space than wah", "space_bytes", "uniform", 0.0466, "patched", "wah", 1.0),
+    ("quad_bytes is larger than patched", "space_bytes", "uniform", 0.466, "patched", "quad_bytes", 1.0),
+    ("lane_patched takes the space of patched", "space_bytes", "uniform", 0.0466, "lane_patched", "patched", 1.0),
+    ("pef decodes slowly", "decompress_ms", "uniform", 0.0466, "patched", "pef", 1.0),
+    ("patched_opt is no larger than patched_split", "space_bytes", "uniform", 0.0466, "patched_opt", "patched_split", 1.0),
+]
+
+
+def claims(spark: SparkSession, d: int = 1 << 20, repeats: int = 3) -> DataFrame:
+    """(claim, metric, workload, left, right, left_value, right_value, holds), measured here. Space claims are exact; times are of this machine and these kernels."""
+    specs = spark.createDataFrame(CLAIMS, "claim string, metric string, workload string, density double, left string, right string, factor double")
+    points = sorted({(law, density) for _, _, law, density, *_ in CLAIMS})
+    names = sorted({c for *_, a, b, _ in CLAIMS for c in (a, b)})
+    cost = synthetic_costs(spark, [{"law": law, "density": p, "d": d} for law, p in points], names, repeats)
+    cost = cost.select("codec", "workload", "metric", "value", F.regexp_extract("config", "density=([^;]+)", 1).cast("double").alias("density")).persist()
+    on = ["workload", "metric", "density"]
+    left = cost.select(*on, F.col("codec").alias("left"), F.col("value").alias("left_value"))
+    right = cost.select(*on, F.col("codec").alias("right"), F.col("value").alias("right_value"))
+    both = specs.join(left, [*on, "left"]).join(right, [*on, "right"])
+    return both.select("claim", "metric", "workload", "density", "left", "right", "left_value", "right_value", (F.col("left_value") <= F.col("factor") * F.col("right_value")).alias("holds"))

@@ -561,6 +561,38 @@ def report_workload_space(spark, sf_dir):
     return out
 
 
+@query()
+def report_claims(spark, sf_dir):
+    """Published findings, measured here."""
+    return measure.claims(spark, 1 << 18, 1)
+
+
+@query(
+    "WITH s AS (SELECT DISTINCT l_suppkey AS k, l_partkey AS p FROM lineitem WHERE l_suppkey < 20) SELECT a.k AS left_id, b.k AS right_id, count(*) AS common FROM s a JOIN s b ON a.p = b.p AND a.k < b.k GROUP BY ALL"
+)
+def graph_pairs(spark, sf_dir):
+    """Common neighbours of all pairs of a stated set of suppliers: a self join on the neighbour."""
+    edges = tables.load(spark, sf_dir, "lineitem").where("l_suppkey < 20").select("l_suppkey", "l_partkey").distinct()
+    a, b = edges.toDF("left_id", "part"), edges.toDF("right_id", "part")
+    return a.join(b, "part").where("left_id < right_id").groupBy("left_id", "right_id").agg(F.count("*").alias("common"))
+
+
+@query(f"WITH {_P}, a AS (SELECT rid FROM p WHERE list_id = 'event_type=click'), b AS (SELECT event_id AS rid FROM events WHERE value < 10) SELECT coalesce(a.rid, b.rid) AS rid, (a.rid IS NOT NULL)::INT + 2 * (b.rid IS NOT NULL)::INT AS sides FROM a FULL JOIN b ON a.rid = b.rid")
+def full_outer_compare(spark, sf_dir):
+    """Which of two answers has each id."""
+    e = events(spark, sf_dir)
+    a = e.where("event_type = 'click'").select("event_id", F.lit(1).alias("a"))
+    b = e.where("value < 10").select("event_id", F.lit(2).alias("b"))
+    return a.join(b, "event_id", "full_outer").select(F.col("event_id").alias("rid"), (F.coalesce("a", F.lit(0)) + F.coalesce("b", F.lit(0))).alias("sides"))
+
+
+@query()
+def approximate_statistics(spark, sf_dir):
+    """Planner statistics only: approximate distinct users and median gap of each list."""
+    x = native.with_gaps(event_lists(spark, sf_dir)).join(events(spark, sf_dir).select(F.col("event_id").alias("rid"), "user_id"), "rid")
+    return x.groupBy("list_id").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("gap", 0.5).alias("median_gap"))
+
+
 def queries() -> dict:
     return dict(QUERIES)
 

@@ -5,7 +5,7 @@ from ridsets import registry
 
 SF = "/root/testdata/sf0.001"
 
-SLOW = {"report_synthetic", "report_size_ratio", "report_skips", "report_workload_space"}
+SLOW = {"report_claims", "report_synthetic", "report_size_ratio", "report_skips", "report_workload_space"}
 SAMPLE = [n for n in registry.queries() if n not in SLOW and not n.startswith(("decode_", "or_", "formula_"))]
 
 
@@ -26,6 +26,22 @@ def test_query(spark, duck, name):
         assert got == sorted((tuple(plain(r[names.index(c)]) for c in columns) for r in found.fetchall()), key=str)
 
 
+def test_import_needs_no_session():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    run = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()) > 150, len(e.oracle_sql()) > 150)"], cwd=Path(__file__).resolve().parent.parent, capture_output=True, text=True)
+    assert run.stdout.split() == ["True", "True"], run.stderr
+
+
+def test_space_claims(spark):
+    from ridsets import measure
+
+    rows = measure.claims(spark, 1 << 18, 1).collect()
+    assert len(rows) == len(measure.CLAIMS) and all(r["holds"] for r in rows if r["metric"] == "space_bytes"), [r for r in rows if not r["holds"]]
+
+
 def test_flagship(spark):
     import __spark_entry__
 
