@@ -1,4 +1,4 @@
-"""SQL functions over encoded sets, Arrow-vectorised: rl_encode, rl_decode, rl_and, rl_or, rl_count, rl_contains, rl_bytes, rl_explode, and the aggregates rl_and_agg, rl_or_agg.
+"""SQL functions over encoded sets, Arrow-vectorised: rl_encode, rl_decode, rl_and, rl_or, rl_count, rl_contains, rl_bytes, rl_explode, rl_query, and the aggregates rl_and_agg, rl_or_agg.
 
 A set is one binary: n and n_bits (4 bytes each), the number of skip pointers and the pointers, then the payload.
 """
@@ -16,7 +16,8 @@ from pyspark.sql import functions as F
 
 from ridsets import codecs
 from ridsets.kernels import sets
-from ridsets.model import Encoded
+from ridsets.model import SEGMENT_BITS, Encoded
+from ridsets.plans.algebra import evaluate, parse
 
 
 def to_blob(e: Encoded) -> bytes:
@@ -92,6 +93,30 @@ class Explode:
                 yield (i,)
 
 
+class Query:
+    """rl_query(table, '(a|b)&c', bits): the members of an expression over a table of segments, which the call partitions by segment."""
+
+    @staticmethod
+    def analyze(table, expression, bits=None):
+        from pyspark.sql.types import LongType, StructType
+        from pyspark.sql.udtf import AnalyzeResult, PartitioningColumn
+
+        return AnalyzeResult(schema=StructType().add("rid", LongType()), partitionBy=[PartitioningColumn("seg")])
+
+    def __init__(self):
+        self.of, self.seg, self.text, self.bits = {}, 0, "", SEGMENT_BITS
+
+    def eval(self, row, expression: str, bits: int = SEGMENT_BITS):
+        table = np.array([(s["off"], s["start"]) for s in row["skips"]], dtype=np.int64).reshape(-1, 2)
+        self.of[row["list_id"]] = (row["codec"], Encoded(bytes(row["payload"]), row["n"], row["n_bits"], table))
+        self.seg, self.text, self.bits = row["seg"], expression, bits
+
+    def terminate(self):
+        if self.of:
+            for i in evaluate(parse(self.text), self.of).tolist():
+                yield (i + (self.seg << self.bits),)
+
+
 def register(spark: SparkSession) -> None:
     """All functions under their names, for SQL and F.call_function."""
     types = {rl_encode: "binary", rl_decode: "array<int>", rl_and: "array<int>", rl_or: "array<int>", rl_count: "bigint", rl_contains: "boolean", rl_bytes: "int"}
@@ -100,3 +125,4 @@ def register(spark: SparkSession) -> None:
     for f in (rl_and_agg, rl_or_agg):
         spark.udf.register(f.__name__, F.pandas_udf(f, "binary"))
     spark.udtf.register("rl_explode", F.udtf(Explode, returnType="local int"))
+    spark.udtf.register("rl_query", F.udtf(Query))

@@ -526,6 +526,15 @@ def sql_and_agg(spark, sf_dir):
     return local.select((F.col("seg") * 65536 + F.col("local")).alias("rid"))
 
 
+@query(_fact(_FACT_SQL["tpch_q12"]))
+def sql_query(spark, sf_dir):
+    """A whole expression over a segment table in SQL."""
+    sqlfuncs.register(spark)
+    postings, _ = workloads.tpch_q12(spark, sf_dir)
+    ops.encode_lists(postings, "lane_bp128_fixed").createOrReplaceTempView("ridsets_segments")
+    return spark.sql("select rid from rl_query(table(ridsets_segments), '(m1|m2)&week')")
+
+
 # -- generated sets and measures (rows only) -------------------------------------------------------------------------
 
 _D = 1 << 20

@@ -5,6 +5,7 @@ All but `append_segments` and `stream_events` work on batch tables too.
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -68,3 +69,22 @@ def build_index(stream: DataFrame, path: str, checkpoint: str, attr: str, **opts
     query = stream.writeStream.foreachBatch(append_segments(path, attr, **opts)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
     return query
+
+
+def segment_state(postings: DataFrame, codec: str = "chunk16", segment_bits: int = 20) -> DataFrame:
+    """Open segments as state: on each batch, the encoded (list_id, seg, n, payload) of every segment that got new members. Output mode 'update'. A segment bounds the state of a key."""
+    import pandas as pd
+
+    from ridsets import codecs
+
+    def run(key, batches, state):
+        held = np.frombuffer(state.get[0], "<u4").astype(np.int64) if state.exists else np.zeros(0, np.int64)
+        both = np.unique(np.concatenate([held, *(b["local"].to_numpy(np.int64) for b in batches)]))
+        if len(both) > len(held):
+            state.update((both.astype("<u4").tobytes(),))
+            e = codecs.get(codec).encode(both)
+            yield pd.DataFrame({"list_id": [key[0]], "seg": [key[1]], "n": [e.n], "payload": [e.payload]})
+
+    mask = (1 << segment_bits) - 1
+    rows = postings.select("list_id", F.shiftright("rid", segment_bits).cast("int").alias("seg"), F.col("rid").bitwiseAND(F.lit(mask)).cast("int").alias("local"))
+    return rows.groupBy("list_id", "seg").applyInPandasWithState(run, "list_id string, seg int, n int, payload binary", "members binary", "update", "NoTimeout")

@@ -145,3 +145,32 @@ def test_watermarked_windows(spark, tmp_path):
     batch = streaming.window_lists(events.withColumn("ts", F.col("ts").cast("timestamp")), "event_type")
     closed = {tuple(r) for r in spark.table("windows").select("start", "list_id", "bucket", "n").collect()}
     assert closed and closed <= {tuple(r) for r in batch.select("start", "list_id", "bucket", "n").collect()}
+
+
+def test_open_segments(spark, tmp_path):
+    from ridsets.codecs import get
+    from ridsets.model import Encoded
+
+    events = tables.load(spark, SF, "events")
+    events.repartition(3).write.parquet(str(tmp_path / "in"))
+    stream = build.lists_from_column(streaming.stream_events(spark, str(tmp_path / "in")), "event_type", "event_id")
+    query = streaming.segment_state(stream).writeStream.format("memory").queryName("open_segments").outputMode("update").trigger(availableNow=True).start()
+    query.awaitTermination()
+    last = {}
+    for r in spark.table("open_segments").collect():
+        if r["n"] >= last.get(r["list_id"], (0,))[0]:
+            last[r["list_id"]] = (r["n"], get("chunk16").decode(Encoded(bytes(r["payload"]), r["n"], 0)).tolist())
+    truth = {}
+    for r in events.collect():
+        truth.setdefault(f"event_type={r['event_type']}", []).append(r["event_id"])
+    assert {k: v for k, (_, v) in last.items()} == {k: sorted(v) for k, v in truth.items()}
+
+
+def test_bucketed_table_needs_no_shuffle(spark, postings):
+    df, truth = postings
+    spark.sql("drop table if exists ridsets_bucketed")
+    store.save_bucketed(ops.encode_lists(df, "vb", 16), "ridsets_bucketed", 4)
+    out = ops.intersect(spark.table("ridsets_bucketed"), ["a", "b"], segment_bits=16, prune=False)
+    assert "Exchange" not in out._jdf.queryExecution().executedPlan().toString()
+    assert rids(out) == sorted(truth["a"] & truth["b"])
+    spark.sql("drop table ridsets_bucketed")
