@@ -1,43 +1,5 @@
-"""Shared working storage: tables that every executor and the driver can see."""
+"""Shared working storage of the library, under the names used here."""
 
-from __future__ import annotations
+from ridsets.sources.shared import fresh, shared_dir, written
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_KEY = "spark.checkpoint.dir"
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder the cluster names for checkpoints. Where none is named, as in tests on one machine, a temporary one."""
-    found = spark.conf.get(_KEY, None)
-    if not found:
-        sc = spark.sparkContext
-        held = sc._jsc.sc().getCheckpointDir()
-        if held.isDefined():
-            found = held.get()
-        else:
-            found = tempfile.mkdtemp(prefix="ridsets_")
-            sc.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
-def fresh(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}_{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, name: str) -> DataFrame:
-    """df as a table in shared storage, which cuts its lineage."""
-    spark = df.sparkSession
-    path = fresh(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    """Deletes a working table that nothing reads any more."""
-    jvm = spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+__all__ = ["fresh", "shared_dir", "written"]
