@@ -474,47 +474,56 @@ class PartitionedEliasFano(BlockCodec):
             out.append(bytes([n - 1, b]) + len(packed).to_bytes(2, "little") + low + packed)
         return out
 
-    def _parts(self, payload, at):
-        n, b = int(payload[at]) + 1, int(payload[at + 1])
-        low = at + 4
-        high = low + (n * b + 7) // 8
-        end = high + int(payload[at + 2]) + 256 * int(payload[at + 3])
-        return n, b, payload[low:high], payload[high:end]
+    @staticmethod
+    def _heads(payload: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, ...]:
+        """Members, low width, bytes of high bits, places of low and of high bits of the blocks at some offsets."""
+        n, b = payload[at].astype(np.int64) + 1, payload[at + 1].astype(np.int64)
+        high = payload[at + 2].astype(np.int64) | (payload[at + 3].astype(np.int64) << 8)
+        return n, b, high, at + 4, at + 4 + (n * b + 7) // 8
+
+    @staticmethod
+    def _tops(payload: np.ndarray, at: np.ndarray, size: np.ndarray, n: np.ndarray) -> np.ndarray:
+        """High parts of the members of all blocks: a block's i-th set bit less i."""
+        bits = np.unpackbits(payload[np.repeat(at, size) + ramp(size)], bitorder="little")
+        return np.flatnonzero(bits) - np.repeat(8 * (np.cumsum(size) - size), n) - ramp(n)
+
+    @staticmethod
+    def _lows(payload: np.ndarray, at: np.ndarray, b: np.ndarray, element: np.ndarray) -> np.ndarray:
+        """Low parts of chosen members: eight bytes around each, shifted and masked."""
+        bit = 8 * at + element * b
+        padded = np.concatenate([payload, np.zeros(8, np.uint8)])
+        word = np.ascontiguousarray(padded[(bit >> 3)[:, None] + np.arange(8)]).view("<u8").ravel().astype(np.uint64)
+        return ((word >> (bit & 7).astype(np.uint64)) & ((np.uint64(1) << b.astype(np.uint64)) - np.uint64(1))).astype(np.int64)
 
     def unpack(self, payload, at, counts):
-        out = []
-        for a in at.tolist():
-            n, b, low, high = self._parts(payload, a)
-            top = np.flatnonzero(np.unpackbits(high, bitorder="little"))[:n] - np.arange(n)
-            rest = np.unpackbits(low, bitorder="little")[: n * b].reshape(n, b) @ (np.int64(1) << np.arange(b)) if b else 0
-            out.append((top << b) | rest)
-        return np.concatenate(out) if out else np.zeros(0, np.int64)
+        n, b, size, low, high = self._heads(payload, at)
+        tops = self._tops(payload, high, size, n)
+        width = np.repeat(b, n)
+        return (tops << width) | self._lows(payload, np.repeat(low, n), width, ramp(n))
 
     def size_at(self, payload, at, count):
-        n, b, low, high = self._parts(payload, at)
-        return 4 + len(low) + len(high)
+        n, b, size, low, high = self._heads(payload, np.array([at]))
+        return int(high[0] + size[0]) - at
 
     def seek(self, e: Encoded, candidates: np.ndarray) -> np.ndarray:
-        """Which candidates are members: high bits are selected, low bits are read for the matching members only."""
+        """Which candidates are members: high bits of the blocks that may hold them are selected, low bits are read for the matching members only."""
+        found = np.zeros(len(candidates), dtype=bool)
         at, starts, _ = self._layout(e)
         payload = np.frombuffer(e.payload, np.uint8)
         block = np.searchsorted(starts, candidates, side="right") - 1
-        found = np.zeros(len(candidates), dtype=bool)
-        for k in np.unique(block[block >= 0]).tolist():
-            mine = np.flatnonzero(block == k)
-            n, b, low, high = self._parts(payload, int(at[k]))
-            top = np.flatnonzero(np.unpackbits(high, bitorder="little"))[:n] - np.arange(n)
-            want = candidates[mine] - starts[k]
-            first, last = np.searchsorted(top, want >> b), np.searchsorted(top, want >> b, side="right")
-            counts = last - first
-            element, owner = np.repeat(first, counts) + ramp(counts), np.repeat(np.arange(len(mine)), counts)
-            if b:
-                bit = element[:, None] * b + np.arange(b)
-                rest = (((low[bit >> 3] >> (bit & 7)) & 1).astype(np.int64) << np.arange(b)).sum(1)
-            else:
-                rest = np.zeros(len(element), np.int64)
-            hit = rest == (want[owner] & ((1 << b) - 1))
-            found[mine[owner[hit]]] = True
+        asked = np.flatnonzero(block >= 0)
+        touched, own = np.unique(block[asked], return_inverse=True)
+        n, b, size, low, high = self._heads(payload, at[touched])
+        tops = self._tops(payload, high, size, n)
+        want = candidates[asked] - starts[block[asked]]
+        keys, key = (np.repeat(np.arange(len(touched)), n) << 32) | tops, (own << 32) | (want >> b[own])
+        first = np.searchsorted(keys, key)
+        counts = np.searchsorted(keys, key, side="right") - first
+        row = np.repeat(np.arange(len(asked)), counts)
+        mine = own[row]
+        element = np.repeat(first, counts) + ramp(counts) - (np.cumsum(n) - n)[mine]
+        hit = self._lows(payload, low[mine], b[mine], element) == (want[row] & ((np.int64(1) << b[mine]) - 1))
+        found[asked[row[hit]]] = True
         return found
 
 
