@@ -77,15 +77,19 @@ def array_or(arrays: DataFrame, a: str, b: str) -> DataFrame:
     return x.join(y, "seg", "full_outer").select(F.explode(both).alias("rid"))
 
 
-def _ordered() -> Window:
-    return Window.partitionBy("list_id").orderBy("rid")
+def with_gaps(postings: DataFrame, segment_bits: int = 20) -> DataFrame:
+    """Position, block and gap of each member; the first gap is the first member.
 
-
-def with_gaps(postings: DataFrame) -> DataFrame:
-    """Position, block and gap of each member; the first gap is the first member."""
-    return postings.select(
-        "list_id", "rid", (F.row_number().over(_ordered()) - 1).cast("long").alias("pos"), (F.col("rid") - F.coalesce(F.lag("rid").over(_ordered()), F.lit(0))).alias("gap")
-    ).withColumn("block", F.floor(F.col("pos") / 128))
+    Members are ordered inside (list, segment), so a hot list is many tasks; a table of one row for each of these carries counts and last members over.
+    """
+    x = postings.withColumn("seg", F.shiftright("rid", segment_bits))
+    inside = Window.partitionBy("list_id", "seg").orderBy("rid")
+    order = Window.partitionBy("list_id").orderBy("seg")
+    ends = x.groupBy("list_id", "seg").agg(F.count("*").alias("n"), F.max("rid").alias("hi"))
+    carried = ends.select("list_id", "seg", F.coalesce(F.sum("n").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("start"), F.lag("hi").over(order).alias("before_seg"))
+    x = x.select("list_id", "seg", "rid", (F.row_number().over(inside) - 1).alias("at"), F.lag("rid").over(inside).alias("before")).join(carried, ["list_id", "seg"])
+    x = x.select("list_id", "rid", (F.col("start") + F.col("at")).cast("long").alias("pos"), (F.col("rid") - F.coalesce("before", "before_seg", F.lit(0))).alias("gap"))
+    return x.withColumn("block", F.floor(F.col("pos") / 128))
 
 
 def groups(postings: DataFrame, width: int) -> DataFrame:

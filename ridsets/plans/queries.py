@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ridsets.operators import build
 from ridsets.operators.ops import encode_lists, evaluate, intersect, union
 from ridsets.plans.algebra import And, Leaf, Or
+from ridsets.sources.shared import written
 
 AND_CODEC, OR_CODEC = "chunk16", "lane_bp128_fixed"
 
@@ -60,6 +61,7 @@ def star_join(fact: DataFrame, dimensions: list[tuple[DataFrame, str, str, dict[
 def topk_docs(docs: DataFrame, doc_id: str, text: str, wanted: list[str], k: int, codec: str = AND_CODEC) -> DataFrame:
     """The k documents that have all terms, by the sum of term frequency times log(documents / document frequency); ties by id."""
     words = docs.select(F.col(doc_id).cast("long").alias("rid"), F.filter(build.terms(F.col(text)), lambda t: t.isin(wanted)).alias("hits")).where(F.size("hits") > 0)
+    words = written(words, "hits")  # read three times below
     lists = words.select(F.explode(F.array_distinct("hits")).alias("list_id"), "rid")
     found = intersect(encode_lists(lists, codec), wanted)
     total = docs.count()

@@ -383,25 +383,24 @@ def anti_join(spark, sf_dir):
     return tables.load(spark, sf_dir, "customer").join(orders, "c_custkey", "left_anti").select(F.col("c_custkey").alias("rid"))
 
 
-@query(f"WITH {_GAPS}, b AS (SELECT list_id, block, min(rid) AS lo, max(rid) AS hi FROM g GROUP BY ALL) SELECT b.list_id, b.block, count(*) AS n FROM b JOIN events e ON e.event_id BETWEEN b.lo AND b.hi WHERE e.event_id % 100 = 0 GROUP BY ALL")
+@query(f"WITH {_GAPS}, b AS (SELECT list_id, block, min(rid) AS lo, max(rid) AS hi FROM g GROUP BY ALL) SELECT b.list_id, b.block, count(*) AS n FROM b JOIN events e ON e.event_id BETWEEN b.lo AND b.hi GROUP BY ALL")
 def range_join(spark, sf_dir):
     """Ids to the blocks whose range holds them: equality on a cell of 4096 ids, then the bounds."""
     blocks = blocks_minmax(spark, sf_dir)
     cells = blocks.select("list_id", "block", "start", "last", F.explode(F.sequence(F.floor(F.col("start") / 4096), F.floor(F.col("last") / 4096))).alias("cell"))
-    ids = events(spark, sf_dir).where("event_id % 100 = 0").select("event_id", F.floor(F.col("event_id") / 4096).alias("cell"))
+    ids = events(spark, sf_dir).select("event_id", F.floor(F.col("event_id") / 4096).alias("cell"))
     return cells.join(ids, "cell").where("event_id between start and last").groupBy("list_id", "block").agg(F.count("*").alias("n"))
 
 
-@query(f"WITH {_GAPS}, b AS (SELECT list_id, min(rid) AS start FROM g GROUP BY list_id, block) SELECT list_id, event_id AS rid, max(start) AS start FROM events JOIN b ON start <= event_id WHERE event_id % 500 = 0 GROUP BY ALL")
+@query(f"WITH {_GAPS}, b AS (SELECT list_id, min(rid) AS start FROM g GROUP BY list_id, block) SELECT p.list_id, p.rid, b.start FROM p ASOF JOIN b ON p.list_id = b.list_id AND p.rid >= b.start")
 def asof_skip(spark, sf_dir):
-    """The last block start at or before each candidate: both sides in one ordered window."""
+    """The last block start at or before each member of the list: both sides in one ordered window."""
+    postings = event_lists(spark, sf_dir)
     starts = blocks_minmax(spark, sf_dir).select("list_id", F.col("start").alias("rid"), F.col("start"), F.lit(0).alias("kind"))
-    names = starts.select("list_id").distinct()
-    wanted = events(spark, sf_dir).where("event_id % 500 = 0").select(F.col("event_id").alias("rid"))
-    asked = wanted.crossJoin(F.broadcast(names)).select("list_id", "rid", F.lit(None).cast("long").alias("start"), F.lit(1).alias("kind"))
+    asked = postings.select("list_id", "rid", F.lit(None).cast("long").alias("start"), F.lit(1).alias("kind"))
     w = Window.partitionBy("list_id").orderBy("rid", "kind").rowsBetween(Window.unboundedPreceding, 0)
     both = starts.unionByName(asked).withColumn("start", F.last("start", ignorenulls=True).over(w))
-    return both.where("kind = 1 and start is not null").select("list_id", "rid", "start")
+    return both.where("kind = 1").select("list_id", "rid", "start")
 
 
 @query("SELECT user_id, event_id, lag(event_id) OVER w AS previous, lead(event_id) OVER w AS following, sum(1) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN 127 PRECEDING AND CURRENT ROW)::BIGINT AS recent FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)")
@@ -437,12 +436,13 @@ def json_lists(spark, sf_dir):
     return build.lists_from_column(keys, "k", "event_id").groupBy("list_id").agg(F.count("*").alias("n"))
 
 
-@query("WITH a AS (SELECT user_id, list_sort(list(event_id)) AS ids FROM events GROUP BY user_id) SELECT user_id, len(ids) AS n, ids[1] AS first, ids[-1] AS last, len([x for x in ids if x % 2 = 0]) AS even, list_sum([x % 7 for x in ids])::BIGINT AS checksum FROM a")
+@query("WITH a AS (SELECT 'user_id=' || user_id AS list_id, (event_id // 65536)::INT AS seg, list_sort(list(event_id)) AS ids FROM events GROUP BY ALL) SELECT list_id, seg, len(ids) AS n, ids[1] AS first, ids[-1] AS last, len([x for x in ids if x % 2 = 0]) AS even, list_sum([x % 7 for x in ids])::BIGINT AS checksum FROM a")
 def array_funcs(spark, sf_dir):
-    a = events(spark, sf_dir).groupBy("user_id").agg(F.array_sort(F.collect_list("event_id")).alias("ids"))
+    """Arrays of a (list, segment): the segment bounds them."""
+    a = native.array_index(build.lists_from_column(events(spark, sf_dir), "user_id", "event_id"))
     return a.select(
-        "user_id", F.size("ids").cast("long").alias("n"), F.element_at("ids", 1).alias("first"), F.element_at("ids", -1).alias("last"), F.size(F.filter("ids", lambda x: x % 2 == 0)).cast("long").alias("even"),
-        F.aggregate(F.transform("ids", lambda x: x % 7), F.lit(0).cast("long"), lambda s, x: s + x).alias("checksum"),
+        "list_id", F.col("seg").cast("int").alias("seg"), F.size("ids").cast("long").alias("n"), F.element_at("ids", 1).alias("first"), F.element_at("ids", -1).alias("last"),
+        F.size(F.filter("ids", lambda x: x % 2 == 0)).cast("long").alias("even"), F.aggregate(F.transform("ids", lambda x: x % 7), F.lit(0).cast("long"), lambda s, x: s + x).alias("checksum"),
     )
 
 
@@ -576,16 +576,6 @@ def report_claims(spark, sf_dir):
     return measure.claims(spark, 1 << 18, 1)
 
 
-@query(
-    "WITH s AS (SELECT DISTINCT l_suppkey AS k, l_partkey AS p FROM lineitem WHERE l_suppkey < 20) SELECT a.k AS left_id, b.k AS right_id, count(*) AS common FROM s a JOIN s b ON a.p = b.p AND a.k < b.k GROUP BY ALL"
-)
-def graph_pairs(spark, sf_dir):
-    """Common neighbours of all pairs of a stated set of suppliers: a self join on the neighbour."""
-    edges = tables.load(spark, sf_dir, "lineitem").where("l_suppkey < 20").select("l_suppkey", "l_partkey").distinct()
-    a, b = edges.toDF("left_id", "part"), edges.toDF("right_id", "part")
-    return a.join(b, "part").where("left_id < right_id").groupBy("left_id", "right_id").agg(F.count("*").alias("common"))
-
-
 @query(f"WITH {_P}, a AS (SELECT rid FROM p WHERE list_id = 'event_type=click'), b AS (SELECT event_id AS rid FROM events WHERE value < 10) SELECT coalesce(a.rid, b.rid) AS rid, (a.rid IS NOT NULL)::INT + 2 * (b.rid IS NOT NULL)::INT AS sides FROM a FULL JOIN b ON a.rid = b.rid")
 def full_outer_compare(spark, sf_dir):
     """Which of two answers has each id."""

@@ -174,3 +174,10 @@ def test_bucketed_table_needs_no_shuffle(spark, postings):
     assert "Exchange" not in out._jdf.queryExecution().executedPlan().toString()
     assert rids(out) == sorted(truth["a"] & truth["b"])
     spark.sql("drop table ridsets_bucketed")
+
+
+def test_gaps_across_segments(spark):
+    values = np.unique(np.random.default_rng(2).integers(0, 1 << 12, 300)).tolist()
+    df = spark.createDataFrame([("a", int(v)) for v in values] + [("b", 5)], "list_id string, rid bigint")
+    got = sorted((r["list_id"], r["pos"], r["rid"], r["gap"], r["block"]) for r in native.with_gaps(df, 8).collect())
+    assert got == [("a", i, v, v - (values[i - 1] if i else 0), i // 128) for i, v in enumerate(values)] + [("b", 0, 5, 5, 0)]
