@@ -436,13 +436,16 @@ class PatchedOpt(PatchedSplit):
     name = "patched_opt"
 
     def _widths_of(self, rows):
-        most = widths_of(rows.max(1))
+        most, need = widths_of(rows.max(1)), widths_of(rows)
         out = most.copy()
         for i, row in enumerate(rows):
             best = 16 * int(most[i])
             for b in range(int(most[i]) - 1, max(-1, int(most[i]) - 29), -1):
-                exceptions = int(np.count_nonzero(row >> b))
-                if 16 * b + 8 * max(1, exceptions // 28) >= best:  # two arrays of words, 28 values each at best
+                over = need[i] - b
+                places = np.flatnonzero(over > 0)
+                # Two arrays of words, 28 bits each at best; a gap between places has one bit at least.
+                least = -(-int(over[places].sum()) // 28) + -(-len(places) // 28)
+                if 16 * b + 4 * least >= best:
                     continue
                 size = 16 * b + len(self._block(row, b)[1])
                 if size < best:

@@ -37,9 +37,30 @@ def _choices(v: np.ndarray, layouts, edge: np.ndarray) -> np.ndarray:
     return best
 
 
+FEW = 48
+
+
+def _few(need: list[int], layouts) -> tuple[np.ndarray, np.ndarray]:
+    """The same choice value by value, which is quicker for short arrays."""
+    slots = [(_widths(x).tolist(), sum(c for c, _ in x)) for x in layouts]
+    places, chosen, at = [], [], 0
+    while at < len(need):
+        for k, (widths, count) in enumerate(slots):
+            if all(a <= b for a, b in zip(need[at : at + count], widths, strict=False)):
+                places.append(at)
+                chosen.append(k)
+                at += count
+                break
+        else:
+            raise ValueError("a value is too wide for a word")
+    return np.array(places, dtype=np.int64), np.array(chosen, dtype=np.int64)
+
+
 def greedy_words(v: np.ndarray, layouts, block: int | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Place and layout of each word. Words do not cross blocks."""
     n = len(v)
+    if n <= FEW and block is None:
+        return _few(widths_of(v).tolist(), layouts)
     edge = np.full(n, n) if block is None else np.minimum((np.arange(n) // block + 1) * block, n)
     best = _choices(v, layouts, edge)
     step = np.minimum(np.array([len(_widths(x)) for x in layouts])[best], edge - np.arange(n)).tolist()
