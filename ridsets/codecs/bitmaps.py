@@ -209,11 +209,28 @@ class Chunk16(Codec):
             bodies.append((marked, np.frombuffer(e.payload, np.uint8 if marked else "<u2", end - at if marked else (end - at) // 2, at)))
         return entries["key"].astype(np.int64), bodies
 
-    def decode(self, e: Encoded) -> np.ndarray:
+    def parts(self, e: Encoded) -> tuple[np.ndarray, np.ndarray, list[tuple[int, np.ndarray]]]:
+        """All keys; the members of all array chunks at once; (key, bits) of the bitmap chunks."""
         if not e.n:
-            return np.zeros(0, np.int64)
-        keys, bodies = self.directory(e)
-        return np.concatenate([(members(b) if is_map else b.astype(np.int64)) + (int(k) << CHUNK_BITS) for k, (is_map, b) in zip(keys, bodies, strict=True)])
+            return np.zeros(0, np.int64), np.zeros(0, np.int64), []
+        entries = np.frombuffer(e.payload, _ENTRY, int.from_bytes(e.payload[:4], "little"), 4)
+        keys, counts, at = entries["key"].astype(np.int64), entries["less"].astype(np.int64) + 1, (entries["at"] & np.uint32(_MAP - 1)).astype(np.int64)
+        marked = entries["at"] >= _MAP
+        half = np.frombuffer(e.payload, "<u2")  # every body begins at an even byte
+        if marked.any():
+            n = counts[~marked]
+            low = half[np.repeat(at[~marked] // 2, n) + ramp(n)]
+        else:
+            n, low = counts, half[at[0] // 2 :]
+        maps = [(k, np.frombuffer(e.payload, np.uint8, 1 << (CHUNK_BITS - 3), a)) for k, a in zip(keys[marked].tolist(), at[marked].tolist(), strict=True)]
+        return keys, np.repeat(keys[~marked] << CHUNK_BITS, n) | low, maps
+
+    def decode(self, e: Encoded) -> np.ndarray:
+        _, arrays, maps = self.parts(e)
+        if not maps:
+            return arrays
+        out = [arrays, *(members(bits) + (key << CHUNK_BITS) for key, bits in maps)]
+        return np.sort(np.concatenate(out), kind="stable")
 
 
 _MAP = 2**31  # offset bit of a bitmap chunk

@@ -67,62 +67,53 @@ def narrow(codec, e: Encoded, candidates: np.ndarray, counters: Counter, merge_r
     return merge_and(candidates, codec.decode(e))
 
 
-def _narrow_chunks(codec: Chunk16, e: Encoded, candidates: np.ndarray, counters: Counter) -> np.ndarray:
-    keys, bodies = codec.directory(e)
-    high = candidates >> CHUNK_BITS
-    low, up = np.searchsorted(high, keys), np.searchsorted(high, keys, side="right")
-    counters["chunks_skipped"] += int((low == up).sum())
+def _sorted(parts: list[np.ndarray]) -> np.ndarray:
+    parts = [p for p in parts if len(p)]
+    return np.sort(np.concatenate(parts), kind="stable") if len(parts) > 1 else parts[0] if parts else _EMPTY
+
+
+def _in_maps(values: np.ndarray, maps: list[tuple[int, np.ndarray]]) -> list[np.ndarray]:
+    """Sorted values that are set in bitmap chunks, chunk by chunk."""
     out = []
-    for key, (is_map, body), a, b in zip(keys.tolist(), bodies, low.tolist(), up.tolist(), strict=True):
+    for key, bits in maps:
+        a, b = np.searchsorted(values, [key << CHUNK_BITS, (key + 1) << CHUNK_BITS])
+        if a < b:
+            local = values[a:b] & ((1 << CHUNK_BITS) - 1)
+            out.append(values[a:b][(bits[local >> 3] >> (local & 7).astype(np.uint8)) & 1 == 1])
+    return out
+
+
+def _narrow_chunks(codec: Chunk16, e: Encoded, candidates: np.ndarray, counters: Counter) -> np.ndarray:
+    keys, arrays, maps = codec.parts(e)
+    counters["chunks_skipped"] += len(keys) - len(np.intersect1d(keys, candidates >> CHUNK_BITS))
+    return _sorted([merge_and(candidates, arrays), *_in_maps(candidates, maps)])
+
+
+def _and_chunks(codec: Chunk16, x: Encoded, y: Encoded, counters: Counter) -> np.ndarray:
+    """Chunks with equal keys meet: arrays of all chunks at once, array with bitmap by probing, bitmaps by AND."""
+    (kx, ax, mx), (ky, ay, my) = codec.parts(x), codec.parts(y)
+    counters["chunks_skipped"] += len(kx) + len(ky) - 2 * len(np.intersect1d(kx, ky, assume_unique=True))
+    of = dict(my)
+    both = [members(bits & of[key]) + (key << CHUNK_BITS) for key, bits in mx if key in of]
+    return _sorted([merge_and(ax, ay), *_in_maps(ax, my), *_in_maps(ay, mx), *both])
+
+
+def _or_chunks(codec: Chunk16, sets: list[Encoded]) -> np.ndarray:
+    """Bitmaps of a chunk are united, arrays that meet one are set in it, all other arrays merge."""
+    arrays, maps = [], {}
+    for e in sets:
+        _, values, own = codec.parts(e)
+        arrays.append(values)
+        for key, bits in own:
+            maps[key] = maps[key] | bits if key in maps else bits
+    merged = merge_or(arrays)
+    for key in sorted(maps):
+        a, b = np.searchsorted(merged, [key << CHUNK_BITS, (key + 1) << CHUNK_BITS])
         if a < b:
-            local = candidates[a:b] & ((1 << CHUNK_BITS) - 1)
-            found = local[(body[local >> 3] >> (local & 7).astype(np.uint8)) & 1 == 1] if is_map else merge_and(local, body.astype(np.int64))
-            out.append(found + (key << CHUNK_BITS))
-    return np.concatenate(out) if out else _EMPTY
-
-
-def _and_chunks(codec: Chunk16, x: Encoded, y: Encoded, counters: Counter) -> Encoded:
-    """Chunks with equal keys meet; all others are skipped."""
-    (kx, bx), (ky, by) = codec.directory(x), codec.directory(y)
-    keys, i, j = np.intersect1d(kx, ky, assume_unique=True, return_indices=True)
-    counters["chunks_skipped"] += len(kx) + len(ky) - 2 * len(keys)
-    out_keys, parts = [], []
-    for key, a, b in zip(keys.tolist(), i.tolist(), j.tolist(), strict=True):
-        (map_a, body_a), (map_b, body_b) = bx[a], by[b]
-        if map_a and map_b:
-            found = members(body_a & body_b)
-        elif map_a or map_b:
-            bits, array = (body_a, body_b) if map_a else (body_b, body_a)
-            array = array.astype(np.int64)
-            found = array[(bits[array >> 3] >> (array & 7).astype(np.uint8)) & 1 == 1]
-        else:
-            found = merge_and(body_a.astype(np.int64), body_b.astype(np.int64))
-        if len(found):
-            out_keys.append(key)
-            parts.append(found)
-    return codec.from_chunks(np.array(out_keys, np.int64), parts, max(x.n_bits, y.n_bits))
-
-
-def _or_chunks(codec: Chunk16, x: Encoded, y: Encoded) -> Encoded:
-    chunks: dict[int, np.ndarray] = {}
-    for keys, bodies in (codec.directory(x), codec.directory(y)):
-        for key, (is_map, body) in zip(keys.tolist(), bodies, strict=True):
-            mine = (is_map, body)
-            chunks[key] = _or_bodies(chunks[key], mine) if key in chunks else mine
-    keys = sorted(chunks)
-    return codec.from_chunks(np.array(keys, np.int64), [members(b) if m else b.astype(np.int64) for m, b in (chunks[k] for k in keys)], max(x.n_bits, y.n_bits))
-
-
-def _or_bodies(a, b):
-    (map_a, x), (map_b, y) = a, b
-    if map_a and map_b:
-        return True, x | y
-    if map_a or map_b:
-        bits, array = (x.copy(), y) if map_a else (y.copy(), x)
-        array = array.astype(np.int64)
-        np.bitwise_or.at(bits, array >> 3, (1 << (array & 7)).astype(np.uint8))
-        return True, bits
-    return False, merge_or([x.astype(np.int64), y.astype(np.int64)])
+            local, bits = merged[a:b] & ((1 << CHUNK_BITS) - 1), maps[key].copy()
+            np.bitwise_or.at(bits, local >> 3, (1 << (local & 7)).astype(np.uint8))
+            maps[key], merged = bits, np.concatenate([merged[:a], merged[b:]])
+    return _sorted([merged, *(members(bits) + (key << CHUNK_BITS) for key, bits in maps.items())])
 
 
 def _common_runs(codec: RunCodec, sets: list[Encoded]) -> list[runs.Runs]:
@@ -143,8 +134,10 @@ def intersect(codec_name: str, sets: list[Encoded], counters: Counter | None = N
         size = min(len(e.payload) for e in sets)
         return members(reduce(np.bitwise_and, (codec.bits(e)[:size] for e in sets)))
     if isinstance(codec, Chunk16):
-        found = reduce(lambda x, y: _and_chunks(codec, x, y, counters) if x.n else x, sets)
-        return codec.decode(found)
+        if len(sets) == 1:
+            return codec.decode(sets[0])
+        found = _and_chunks(codec, sets[0], sets[1], counters)
+        return reduce(lambda f, e: _narrow_chunks(codec, e, f, counters), sets[2:], found)
     if isinstance(codec, RunCodec):
         return runs.to_values(reduce(runs.and_runs, _common_runs(codec, sets)))
     found = codec.decode(sets[0])
@@ -168,7 +161,7 @@ def union(codec_name: str, sets: list[Encoded]) -> np.ndarray:
             out[: len(e.payload)] |= codec.bits(e)
         return members(out)
     if isinstance(codec, Chunk16):
-        return codec.decode(reduce(lambda x, y: _or_chunks(codec, x, y), sets))
+        return _or_chunks(codec, sets)
     if isinstance(codec, RunCodec):
         return runs.to_values(reduce(runs.or_runs, _common_runs(codec, sets)))
     return merge_or([codec.decode(e) for e in sets])
