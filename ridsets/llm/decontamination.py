@@ -1,16 +1,16 @@
-"""Benchmark decontamination: rare n-gram seeds find passages, Smith-Waterman alignment scores them.
+"""Benchmark decontamination: n-gram seeds find passages, Smith-Waterman alignment scores them.
 
-Seeds are the SEED-word n-grams of the test items. A first pass over the corpus counts every one of them; each item
-keeps its rarer half (at least LEAST_SEEDS, as far as it has them), so common phrases start nothing, while a passage that leaked into very many documents
-still keeps half of its n-grams. A second pass joins the seeds to all documents; hits less than GAP words apart form a
+Seeds are the SEED-word n-grams of the test items, all of them: those that occur nowhere meet nothing, and none is left out for being
+common, so an edited copy is found if one n-gram of its item is whole in it. Hits less than GAP words apart form a
 passage, widened by PAD words, which is aligned with each item it shares a seed with: match +2, mismatch -1, gap -1. The score is the best local alignment divided by
-that of a perfect copy; THRESHOLD or more is contamination. Edits, insertions and cuts lower the score little by little.
+that of a perfect copy; THRESHOLD or more is contamination. Edits, insertions and cuts lower the score little by little. A pair is not
+aligned if fewer words of the passage than the threshold asks for are words of the item: no alignment of it can reach the threshold.
 
 Test items go to the tasks in blocks of at most BLOCK_WORDS words, so what is broadcast is bounded however many items there are; each
 block is a pass over the corpus without a shuffle.
 
 Words are compared in lower case and with ASCII punctuation taken as white space. Edge cases: null and empty texts and
-items match nothing; items of fewer than SEED words have no seed and are not searched; equal items each report; repeated rows each
+items match nothing; items of fewer than SEED words have no seed and are not searched, nor are copies edited so densely that no SEED words in a row are left; equal items each report; repeated rows each
 report; a null id is reported as null; texts are scanned whole; an empty table on either side gives no rows; other columns are not
 looked at.
 """
@@ -21,11 +21,10 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from ridsets.llm.textops import Words, slices, window_hashes
 
-SEED, LEAST_SEEDS, GAP, PAD = 3, 8, 32, 64
+SEED, GAP, PAD = 3, 32, 64
 THRESHOLD = 0.5
 BLOCK_WORDS = 2_000_000
 SEED_BASE = 0xA0761D6478BD642F
@@ -69,14 +68,11 @@ def _best_end(item: np.ndarray, passage: np.ndarray) -> tuple[int, int]:
 class SeedTable:
     """Seeds of a block of items: sorted hashes, and for each the items that have it."""
 
-    def __init__(self, ids: list, words: list[np.ndarray], counts: dict[int, int] | None = None):
-        self.ids, self.words = ids, words
+    def __init__(self, ids: list, words: list[np.ndarray]):
+        self.ids, self.words, self.distinct = ids, words, [np.unique(w) for w in words]
         seeds, owners = [], []
         for i, w in enumerate(words):
             own = np.unique(window_hashes(w, np.array([0, len(w)]), SEED, SEED_BASE)[0])
-            if counts is not None and len(own):
-                often = np.array([counts.get(int(s), 0) for s in own])
-                own = own[np.lexsort((own, often))][: max(LEAST_SEEDS, (len(own) + 1) // 2)]
             seeds.append(own)
             owners.append(np.full(len(own), i))
         flat, own = (np.concatenate(seeds), np.concatenate(owners)) if seeds else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
@@ -96,6 +92,11 @@ class SeedTable:
         return maybe[sure], which[sure]
 
 
+def known(distinct: np.ndarray, passage: np.ndarray) -> np.ndarray:
+    """Which words of a passage are among some sorted ones."""
+    return distinct[np.minimum(np.searchsorted(distinct, passage), len(distinct) - 1)] == passage
+
+
 def _scan(texts: pa.Array):
     for at, _, buf, offsets in slices(pc.utf8_lower(texts)):
         words = Words(folded(buf), offsets)
@@ -123,6 +124,8 @@ def matches(texts: pa.Array, table: SeedTable, threshold: float):
                 for i in table.owners[table.bounds[s] : table.bounds[s + 1]]:
                     shared[int(i)] = shared.get(int(i), 0) + 1
             for i, n in shared.items():
+                if known(table.distinct[i], passage).sum() < threshold * len(table.words[i]):
+                    continue
                 best, begin, end = align(table.words[i], passage)
                 score = best / (2 * len(table.words[i]))
                 if score >= threshold and score > found.get((d, i), (0,))[0]:
@@ -142,25 +145,11 @@ def item_words(items: list[tuple]) -> tuple[list, list[np.ndarray]]:
 
 
 def seed_tables(docs: DataFrame, items: DataFrame):
-    """A broadcast seed table for each block of items; `docs` is (anything, text), `items` (id, text)."""
+    """A broadcast seed table for each block of items; `items` is (id, text)."""
     spark = docs.sparkSession
 
     def build(block: list[tuple]):
-        ids, words = item_words(block)
-        every = spark.sparkContext.broadcast(SeedTable(ids, words))
-
-        def count(batches):
-            table = every.value
-            total = np.zeros(len(table.seeds), np.int64)
-            for batch in batches:
-                for _, _, _, windows, _ in _scan(batch.column(0)):
-                    total += np.bincount(table.hits(windows)[1], minlength=len(total))
-            seen = np.flatnonzero(total)
-            yield pa.RecordBatch.from_arrays([pa.array(table.seeds[seen].view(np.int64)), pa.array(total[seen])], ["seed", "n"])
-
-        counted = docs.select("text").mapInArrow(count, "seed long, n long").groupBy("seed").agg(F.sum("n").alias("n"))
-        counts = {seed & (2**64 - 1): n for seed, n in counted.collect()}  # no more rows than the block has seeds
-        return spark.sparkContext.broadcast(SeedTable(ids, words, counts))
+        return spark.sparkContext.broadcast(SeedTable(*item_words(block)))
 
     block, size = [], 0
     for row in items.toLocalIterator():  # one partition at a time; blocks are cut by their words
@@ -207,7 +196,7 @@ def op1_rare_seed_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame
 def clean_of(docs: DataFrame, items: DataFrame, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """Pipeline stage: the documents without a contaminated passage, with their own columns."""
     out, at = docs, docs.columns.index(text_col)
-    for shared in seed_tables(docs.select(F.col(text_col).alias("text")), items):
+    for shared in seed_tables(docs, items):
 
         def run(batches, shared=shared):
             table = shared.value

@@ -102,6 +102,32 @@ def test_decontamination(spark, odd, none):
     assert clean_of(odd, items).count() == odd.count()
 
 
+def edited(item: list[str], places, seed: int) -> list[str]:
+    r = np.random.default_rng(seed)
+    return [f"new{r.integers(10**9)}" if i in places else w for i, w in enumerate(item)]
+
+
+def test_edited_copies_are_found(spark):
+    """15 to 30 % of the words changed: as brute-force alignment with the whole document, if three words in a row are left."""
+    from ridsets.llm.decontamination import THRESHOLD, contaminated_pairs
+
+    r = np.random.default_rng(5)
+    items = {i: [f"w{x}" for x in r.integers(0, 3000, 40)] for i in range(61)}
+    docs = {1000: edited(items[60], range(2, 40, 5), 1)}
+    docs |= {k: [f"w{x}" for x in r.integers(0, 3000, 30)] + edited(items[k], set(r.choice(40, 6 + k % 7, replace=False).tolist()), k) + [f"w{x}" for x in r.integers(0, 3000, 30)] for k in range(60)}
+    expected = {}
+    for d, doc in docs.items():
+        grams = set(zip(doc, doc[1:], doc[2:], strict=False))
+        for i, item in items.items():
+            score = smith_waterman(item, doc) / (2 * len(item))
+            if score >= THRESHOLD and grams & set(zip(item, item[1:], item[2:], strict=False)):
+                expected[d, i] = score
+    assert len(expected) > 40
+    df = spark.createDataFrame([(d, " ".join(x)) for d, x in docs.items()], "doc_id long, text string")
+    found = contaminated_pairs(df, "doc_id", "text", spark.createDataFrame([(i, " ".join(x)) for i, x in items.items()], "item_id long, text string"))
+    assert {(x["doc_id"], x["item_id"]): x["score"] for x in found.collect()} == expected
+
+
 def test_leaks_in_documents(spark):
     from ridsets.llm.decontamination import op1_rare_seed_decontamination
 
