@@ -1,10 +1,11 @@
 """Benchmark decontamination: n-gram seeds find passages, Smith-Waterman alignment scores them.
 
 Seeds are the SEED-word n-grams of the test items, all of them: those that occur nowhere meet nothing, and none is left out for being
-common, so an edited copy is found if one n-gram of its item is whole in it. Hits less than GAP words apart form a
-passage, widened by PAD words, which is aligned with each item it shares a seed with: match +2, mismatch -1, gap -1. The score is the best local alignment divided by
-that of a perfect copy; THRESHOLD or more is contamination. Edits, insertions and cuts lower the score little by little. A pair is not
-aligned if fewer words of the passage than the threshold asks for are words of the item: no alignment of it can reach the threshold.
+common, so an edited copy is found if one n-gram of its item is whole in it. An alignment that reaches the
+threshold spans at most reach() words of a document, which grows with the item: each hit of an item is widened by that much on either side, what then overlaps is one
+passage, and in it the stretches that hold enough words of the item for the threshold are aligned with the item: match +2, mismatch -1, gap -1. Neither step can lose
+an alignment through a hit. The score is the best local alignment divided by
+that of a perfect copy; THRESHOLD or more is contamination. Edits, insertions and cuts lower the score little by little.
 
 Test items go to the tasks in blocks of at most BLOCK_WORDS words, so what is broadcast is bounded however many items there are; each
 block is a pass over the corpus without a shuffle.
@@ -17,6 +18,8 @@ looked at.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -24,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ridsets.llm.textops import Words, slices, window_hashes
 
-SEED, GAP, PAD = 3, 32, 64
+SEED = 3
 THRESHOLD = 0.5
 BLOCK_WORDS = 2_000_000
 SEED_BASE = 0xA0761D6478BD642F
@@ -105,34 +108,53 @@ def _scan(texts: pa.Array):
         yield at, hashes, words.first, windows, bounds
 
 
+def reach(n: int, threshold: float) -> int:
+    """Most words of a document that an alignment with an item of n words spans: matches m and mismatches are n at most, extra words 2 m - 2 threshold n."""
+    return max(n, math.ceil(n * (3 - 2 * threshold)))
+
+
+def stretches(distinct: np.ndarray, passage: np.ndarray, width: int, least: float) -> list[tuple[int, int]]:
+    """Parts of a passage that hold all its windows of `width` words with at least `least` words among the distinct ones."""
+    sums = np.concatenate([[0], np.cumsum(known(distinct, passage))])
+    if len(passage) <= width:
+        return [(0, len(passage))] if sums[-1] >= least else []
+    at = np.flatnonzero(sums[width:] - sums[:-width] >= least)
+    if not len(at):
+        return []
+    cut = np.flatnonzero(np.diff(at) > width) + 1
+    return list(zip(at[np.append(0, cut)].tolist(), (at[np.append(cut - 1, len(at) - 1)] + width).tolist(), strict=True))
+
+
 def matches(texts: pa.Array, table: SeedTable, threshold: float):
     """(row, item, score, seeds, first word, word after the last) of each contaminated pair; the best passage of a pair counts."""
+    reaches = np.array([reach(len(w), threshold) for w in table.words], np.int64)
     for at, hashes, first, windows, bounds in _scan(texts):
         places, which = table.hits(windows)
         if not len(places):
             continue
         docs = np.searchsorted(bounds, places, side="right") - 1
-        words = places - bounds[docs] + first[docs]
-        cut = np.flatnonzero((np.diff(docs) != 0) | (np.diff(words) > GAP)) + 1
+        owners = np.diff(table.bounds)[which]
+        hit = np.repeat(np.arange(len(places)), owners)
+        item = table.owners[np.repeat(table.bounds[which] - np.cumsum(owners) + owners, owners) + np.arange(len(hit))]
+        order = np.lexsort((hit, item, docs[hit]))
+        hit, item = hit[order], item[order]
+        doc, seed = docs[hit], which[hit]
+        words = places[hit] - bounds[doc] + first[doc]
+        cut = np.flatnonzero((np.diff(doc) != 0) | (np.diff(item) != 0) | (np.diff(words) > 2 * reaches[item[1:]] + SEED)) + 1
         found: dict[tuple[int, int], tuple] = {}
-        for a, b in zip([0, *cut], [*cut, len(places)], strict=True):
-            d = int(docs[a])
-            low = max(int(first[d]), int(words[a]) - PAD)
-            passage = hashes[low : min(int(first[d + 1]), int(words[b - 1]) + SEED + PAD)]
-            shared: dict[int, int] = {}
-            for s in np.unique(which[a:b]):
-                for i in table.owners[table.bounds[s] : table.bounds[s + 1]]:
-                    shared[int(i)] = shared.get(int(i), 0) + 1
-            for i, n in shared.items():
-                if known(table.distinct[i], passage).sum() < threshold * len(table.words[i]):
-                    continue
-                best, begin, end = align(table.words[i], passage)
-                score = best / (2 * len(table.words[i]))
+        for a, b in zip([0, *cut], [*cut, len(hit)], strict=True):
+            d, i = int(doc[a]), int(item[a])
+            n, width = len(table.words[i]), int(reaches[i])
+            low = max(int(first[d]), int(words[a]) - width)
+            passage = hashes[low : min(int(first[d + 1]), int(words[b - 1]) + SEED + width)]
+            for x, y in stretches(table.distinct[i], passage, width, threshold * n):
+                best, begin, end = align(table.words[i], passage[x:y])
+                score = best / (2 * n)
                 if score >= threshold and score > found.get((d, i), (0,))[0]:
-                    offset = low - int(first[d])
-                    found[d, i] = (score, n, begin + offset, end + offset)
-        for (d, i), hit in sorted(found.items()):
-            yield (at + d, i, *hit)
+                    offset = low + x - int(first[d])
+                    found[d, i] = (score, len(np.unique(seed[a:b])), begin + offset, end + offset)
+        for (d, i), pair in sorted(found.items()):
+            yield (at + d, i, *pair)
 
 
 def item_words(items: list[tuple]) -> tuple[list, list[np.ndarray]]:

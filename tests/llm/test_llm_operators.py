@@ -128,6 +128,24 @@ def test_edited_copies_are_found(spark):
     assert {(x["doc_id"], x["item_id"]): x["score"] for x in found.collect()} == expected
 
 
+def test_long_items_are_aligned_whole(spark):
+    """A 400-word item whose n-grams lie apart in the document, or outside its middle: the passage is as long as the item needs."""
+    from ridsets.llm.decontamination import contaminated_pairs
+
+    r = np.random.default_rng(8)
+    item = [f"w{x}" for x in r.integers(0, 10**6, 400)]
+    middle = edited(item, set(range(100, 300, 3)), 1)  # no n-gram of the middle 200 words is left, two thirds of its words are
+    apart = edited(item, set(range(2, 360, 3)) | set(range(360, 397)), 2)
+    other = [f"x{x}" for x in r.integers(0, 10**6, 3000)]
+    docs = {1: other[:500] + middle + other[500:], 2: other[:70] + apart + other[70:], 3: other, 4: other[:900] + item[:90] + other[900:]}
+    df = spark.createDataFrame([(d, " ".join(x)) for d, x in docs.items()], "doc_id long, text string")
+    items = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    scores = {x["doc_id"]: x["score"] for x in contaminated_pairs(df, "doc_id", "text", items, 0.4).collect()}
+    brute = {d: smith_waterman(item, x) / 800 for d, x in docs.items()}
+    assert brute[1] > 0.7 and brute[2] > 0.4
+    assert scores == {d: x for d, x in brute.items() if x >= 0.4}
+
+
 def test_leaks_in_documents(spark):
     from ridsets.llm.decontamination import op1_rare_seed_decontamination
 
