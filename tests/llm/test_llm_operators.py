@@ -384,6 +384,27 @@ def test_scores(spark, odd, none):
     assert lm.scores(none, "doc_id", "text", definition, F.lit(False)).count() == 0
 
 
+def byte_bpe() -> tuple[str, str]:
+    from ridsets import _tokenizer_assets
+
+    with open(_tokenizer_assets.path("byte_bpe_50k.tiktoken"), encoding="ascii") as f:
+        return _tokenizer_assets.PATTERN, f.read()
+
+
+def test_rare_words_enter_the_score(spark, monkeypatch):
+    """Which words are broadcast changes no score: all, or those of a thousandth of the words and more."""
+    from ridsets.llm import lm_scores as lm
+
+    got = []
+    for share in (0, 1e-3):
+        monkeypatch.setattr(lm, "FREQUENT", share)
+        out = lm.scores(documents(spark), "doc_id", "text", byte_bpe(), F.crc32(F.col("doc_id").cast("string")) % 10 == 0).collect()
+        got.append(sorted((r["doc_id"], r["n_known"], round(r["base_score"], 4), round(r["score"], 4)) for r in out))
+    assert len(got[0]) == len(got[1]) > 100
+    for a, b in zip(*got, strict=True):
+        assert a[:2] == b[:2] and np.allclose(a[2:], b[2:], atol=2e-3)
+
+
 # -- 5 repeated spans ------------------------------------------------------------------------------------------------
 
 
