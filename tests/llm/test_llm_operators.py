@@ -405,6 +405,16 @@ def test_rare_words_enter_the_score(spark, monkeypatch):
         assert a[:2] == b[:2] and np.allclose(a[2:], b[2:], atol=2e-3)
 
 
+def test_weight_is_fitted_on_the_whole_sample(spark, monkeypatch):
+    from ridsets.llm import lm_scores as lm
+
+    seen = []
+    monkeypatch.setattr(lm.Scorer, "fit_weight", lambda self, texts, *_: seen.append(len(texts)))
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", F.lit(False).alias("held_out"), "text")
+    lm.fit(docs, spark.sparkContext.broadcast(byte_bpe()), sample=300)
+    assert seen == [300]
+
+
 # -- 5 repeated spans ------------------------------------------------------------------------------------------------
 
 
