@@ -3,9 +3,10 @@
 Replacements come from a keyed Feistel permutation over the strings of the entity's format, so one value has one surrogate in
 the whole corpus (coreference) and different values of a format get different ones (distinctness). Digits stay digits, letters keep
 case, punctuation its place; cards keep their first digit and whether their check digit holds, IBANs their country and a valid checksum,
-addresses their shape and octet range, mail addresses one surrogate for each domain. Person names are read after a title:
-the given name comes from a list of the title's gender and the name's script, the surname swaps vowels for vowels and consonants for consonants of its script,
-token by token, so that a surname alone refers to the same person as the full name does.
+addresses their shape and octet range, mail addresses one surrogate for each domain. Person names are read after a title: any number of tokens in the letters of any script, with initials, apostrophes,
+inner capitals and lower-case particles; further mentions of a name or of a part of it in the same text are replaced too, title or not.
+A given name comes from a list of the title's gender and the name's script, the surname swaps vowels for vowels and consonants for consonants of its script,
+token by token, so that a surname alone refers to the same person as the full name does; particles stay, initials become others.
 
 Collision check: distinct entities of the corpus are gathered in a table; an entity whose surrogate equals another one's, or any real entity of the corpus, gets
 the next attempt's surrogate, until none is left. Attempts above 0 are rare; they travel by broadcast up to EXCEPTIONS entries and by a
@@ -20,6 +21,7 @@ from __future__ import annotations
 
 import hmac
 import re
+import unicodedata
 
 import numpy as np
 import pyarrow as pa
@@ -50,6 +52,16 @@ GIVEN = {
 VOWELS = {"latin": "aeiou", "cyrillic": "аеиоуя"}
 CONSONANTS = {"latin": "bcdfghjklmnpqrstvwxyz", "cyrillic": "бвгджзклмнпрстфхцчшщ"}
 
+
+
+def _runs(numbers) -> list[tuple[int, int]]:
+    """First and last of each run of consecutive numbers."""
+    out: list[tuple[int, int]] = []
+    for n in numbers:
+        out[-1:] = [(out[-1][0], n)] if out and n == out[-1][1] + 1 else [*out[-1:], (n, n)]
+    return out
+
+
 _OCTET = r"(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)"
 _TITLE_GENDER = {t: g for g, titles in TITLES.items() for t in titles}
 # In order of precedence. A pattern's group 1, where it has one, is the entity.
@@ -63,8 +75,15 @@ PATTERNS = [
     ("ssn", re.compile(r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])")),
     ("phone", re.compile(r"(?<![\w+])(?:(?:\+\d{1,3}[ .-]?)?\(\d{2,4}\)[ .-]?\d{3,4}[ .-]?\d{3,4}|\+\d{1,3}(?:[ .-]?\d{2,4}){2,5}|\d{3}[-.]\d{3}[-.]\d{4})(?!\d)")),
 ]
-_NAME = r"[A-ZÀ-ÖØ-ÞА-ЯЁ][a-zà-öø-ÿа-яё]+(?:-[A-ZÀ-ÖØ-ÞА-ЯЁ][a-zà-öø-ÿа-яё]+)?"
-PERSON = re.compile(r"\b(" + "|".join(sorted(_TITLE_GENDER, key=len, reverse=True)) + rf")\.?[ ]({_NAME}(?:[ ]{_NAME}){{0,2}})")
+PARTICLES = frozenset("af al av bin bint da das de degli dei del della den der di do dos du el ibn la las le los st ten ter van ver vom von y zu zum zur".split())
+_UPPER = "".join(c if a == b else f"{c}-{chr(b)}" for a, b in _runs(i for i in range(0x110000) if unicodedata.category(chr(i)) in ("Lu", "Lt")) for c in [chr(a)])
+_INNER = "[^\\W\\d_\u0300-\u036f]|[\u0300-\u036f]"
+_PARTICLE = rf"(?:{'|'.join(sorted(PARTICLES, key=len, reverse=True))})"
+_INITIAL = rf"[{_UPPER}]\.(?:-?[{_UPPER}]\.)*"
+_TITLE = "|".join(sorted(_TITLE_GENDER, key=len, reverse=True))
+_NAME = rf"(?!(?:{_TITLE})\.?[ ][{_UPPER}])(?:[dlDL]['’]|[ae]l-)?[{_UPPER}](?:['’](?!s\b))?(?:{_INNER})+(?:['’](?!s\b)(?:{_INNER})+|-[{_UPPER}](?:{_INNER})+)*"
+_BEFORE = rf"(?:(?:{_PARTICLE}|{_INITIAL}|[{_UPPER}])[ ])*"
+PERSON = re.compile(rf"\b({_TITLE})\.?[ ]({_BEFORE}{_NAME}(?:[ ]{_BEFORE}{_NAME})*)")
 _DIGIT = re.compile(r"[0-9@]|(?i:token|secret|password|passwd|api_?key)")
 
 
@@ -110,9 +129,55 @@ def detect(text: str) -> list[tuple[int, int, str, str]]:
         a, b = m.span(2)
         if all(b <= x or y <= a for x, y, _, _ in found):
             found.append((a, b, "person", f"{_TITLE_GENDER[m.group(1)]}:{m.group(2)}"))
+    if found and any(kind == "person" for _, _, kind, _ in found):
+        found += _mentions(text, found)
     return sorted(found)
 
 
+def _is_word(token: str) -> bool:
+    return token not in PARTICLES and "." not in token and len(token) > 1
+
+
+def _mentions(text: str, found: list[tuple[int, int, str, str]]) -> list[tuple[int, int, str, str]]:
+    """Other places where names of the text stand, whole or in part: runs of a name's tokens with a word among them, the longest first."""
+    taken = bytearray(len(text))
+    for a, b, _, _ in found:
+        taken[a:b] = b"\1" * (b - a)
+    names = [(v, v[2:].split(" ")) for v in dict.fromkeys(v for _, _, k, v in found if k == "person")]
+    places: dict[str, list[tuple[str, list[str], int]]] = {}
+    for value, tokens in names:
+        for i, token in enumerate(tokens):
+            if _is_word(token):
+                places.setdefault(token, []).append((value, tokens, i))
+    runs = set()
+    for word, uses in places.items():
+        at = text.find(word)
+        while at >= 0:
+            if _apart(text, at, at + len(word)):
+                for value, tokens, i in uses:
+                    a, b, j = at, at + len(word), i
+                    while j and text.endswith(f"{tokens[j - 1]} ", 0, a) and _apart(text, a - len(tokens[j - 1]) - 1, a - 1):
+                        j -= 1
+                        a -= len(tokens[j]) + 1
+                    j = i
+                    while j + 1 < len(tokens) and text.startswith(f" {tokens[j + 1]}", b) and _apart(text, b + 1, b + len(tokens[j + 1]) + 1):
+                        j += 1
+                        b += len(tokens[j]) + 1
+                    runs.add((a - b, a, b, value))
+            at = text.find(word, at + len(word))
+    out = []
+    for _, a, b, value in sorted(runs):
+        if not any(taken[a:b]):
+            taken[a:b] = b"\1" * (b - a)
+            out.append((a, b, "person", value))
+    return out
+
+
+def _apart(text: str, a: int, b: int) -> bool:
+    """No letter, digit or mark goes on at either side of a word."""
+    return not (a and (text[a - 1].isalnum() or text[a - 1] == "_")) and not (b < len(text) and (text[b].isalnum() or text[b] == "_" or "\u0300" <= text[b] <= "\u036f"))
+
+
 class Surrogates:
     """Keyed replacements; `attempts` has the entities that need another than the first."""
 
@@ -191,20 +256,34 @@ class Surrogates:
         gender, _, name = value.partition(":")
         tokens = name.split(" ")
         script = "cyrillic" if re.search("[А-яЁё]", name) else "latin"
+        words = [i for i, token in enumerate(tokens) if _is_word(token)]
+        pool, given = GIVEN[script, gender], set(words[:-1])
+        extra = attempt // len(pool) if given else attempt
         out = []
-        if len(tokens) > 1:
-            pool = GIVEN[script, gender]
-            for i, given in enumerate(tokens[:-1]):
-                out.append(pool[(self._prf("given", script, gender, given) + attempt + i) % len(pool)])
-        extra = attempt if len(tokens) == 1 else attempt // len(GIVEN[script, gender])
-        out.append("-".join(self._surname(part, script, extra) for part in tokens[-1].split("-")))
+        for i, token in enumerate(tokens):
+            if i in given:
+                out.append(pool[(self._prf("given", script, gender, token) + attempt + i) % len(pool)])
+            elif i == words[-1]:
+                out.append("-".join(self._surname(part, script, extra) for part in token.split("-")))
+            elif token in PARTICLES:
+                out.append(token)
+            else:
+                out.append("".join(self._initial(c, script) if c.isalpha() else c for c in token))
         return " ".join(out)
 
+    def _initial(self, letter: str, script: str) -> str:
+        alphabet = (VOWELS[script] + CONSONANTS[script]).upper()
+        known = letter if letter in alphabet else alphabet[ord(letter) % len(alphabet)]
+        return self.permute(f"initial|{script}", [alphabet], [known])
+
     def _surname(self, name: str, script: str, attempt: int) -> str:
+        """Letters for letters of the same case; apostrophes stay, combining marks go."""
         vowels, consonants = VOWELS[script], CONSONANTS[script]
-        base = [c if c in vowels or c in consonants else (vowels if ord(c) % 2 else consonants)[ord(c) % 5] for c in name.lower()]
+        letters = [c.lower()[0] for c in name if c.isalpha()]
+        base = [c if c in vowels or c in consonants else (vowels if ord(c) % 2 else consonants)[ord(c) % 5] for c in letters]
         new = self.permute(f"surname|{script}|{attempt}|{''.join('v' if c in vowels else 'c' for c in base)}", [vowels if c in vowels else consonants for c in base], base)
-        return new[:1].upper() + new[1:]
+        fresh = iter(new)
+        return "".join((next(fresh).upper() if c.isupper() or c.istitle() else next(fresh)) if c.isalpha() else c for c in name if c.isalpha() or c in "'’")
 
     def shown(self, kind: str, value: str, original: str) -> str:
         """The surrogate in the format of one occurrence."""
@@ -215,6 +294,10 @@ class Surrogates:
             memo = self.memo[kind, value] = self.surrogate(kind, value)
         if kind == "email" and original.isupper():
             return memo.upper()
+        if kind == "person" and original != value[2:]:  # a part of the name
+            tokens, part = value[2:].split(" "), original.split(" ")
+            at = next(i for i in range(len(tokens)) if tokens[i : i + len(part)] == part)
+            return " ".join(memo.split(" ")[at : at + len(part)])
         if kind in ("card", "iban", "phone") and memo != original:
             fill = iter(memo.removeprefix("+"))
             return "".join(next(fill) if c.isalnum() else c for c in original)

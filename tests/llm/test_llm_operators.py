@@ -271,6 +271,29 @@ def test_surrogates_are_distinct():
         assert len({s.surrogate(kind, v) for v in values}) == len(values)
 
 
+NAMES = [
+    ("Señor", "Gabriel José García Márquez"), ("Dr.", "Sean O'Brien"), ("Mr", "McDonald"), ("Mr", "John F. Kennedy"), ("Mr", "Łukasz Kowalski"), ("Herr", "Ludwig van der Berg"), ("Mr", "J.R.R. Tolkien"),
+    ("Madame", "Anne-Marie d'Ormesson"), ("господин", "Иван Петрович Сидоров"), ("Mr", "Ştefan Ionuț Popescu"), ("Miss", "Zoe\u0301 Nun\u0303ez"), ("Sir", "Arthur Ignatius Conan Doyle Smythe Ward"),
+]
+
+
+@pytest.mark.parametrize(("title", "name"), NAMES)
+def test_whole_names_and_their_mentions_are_replaced(title, name):
+    from ridsets.llm.pii_surrogates import Surrogates
+
+    surname = name.split(" ")[-1]
+    text = f"{surname} came. Then {title} {name} said that {name} knew {surname}'s house."
+    out, n = Surrogates(b"k").replace(text)
+    assert n == 4
+    kept = {"van", "der"}
+    assert not any(w in out for w in name.split(" ") if w not in kept)
+    first, rest = out.split(" came. Then ")
+    shown = rest.removeprefix(f"{title} ").split(" said that ")[0]
+    assert out == f"{first} came. Then {title} {shown} said that {shown} knew {first}'s house."
+    assert shown.split(" ")[-1] == first and len(shown.split(" ")) == len(name.split(" "))
+    assert Surrogates(b"k").replace(f"{title} Smith's house")[0].endswith("'s house")
+
+
 def test_collisions_are_resolved(spark):
     from ridsets.llm.pii_surrogates import Surrogates, resolved_attempts
 
