@@ -10,7 +10,7 @@ token by token, so that a surname alone refers to the same person as the full na
 
 Collision check: distinct entities of the corpus are gathered in a table; an entity whose surrogate equals another one's, or any real entity of the corpus, gets
 the next attempt's surrogate, until none is left. Attempts above 0 are rare; they travel by broadcast up to EXCEPTIONS entries and by a
-join on the document beyond that.
+join on the document beyond that, which is known by its id or, without one, by its text.
 
 Edge cases: null text stays null and empty text empty; texts without entities are returned byte for byte; repeated rows get equal
 results; texts are read whole; an empty table gives an empty one; columns beside id and text are passed through by the pipeline stage and
@@ -381,8 +381,9 @@ def replace_entities(df: DataFrame, id_col: str, text_col: str, key: bytes = DEF
     few = bumped.limit(EXCEPTIONS + 1).collect()
     rows, extra = df, "__attempts"
     if len(few) > EXCEPTIONS:
-        of_row = entities(df, text_col, id_col).join(bumped, ["kind", "value"]).groupBy("id").agg(F.collect_set(F.struct("kind", "value", "attempt")).alias(extra))
-        rows = df.join(of_row, df[id_col].cast("long") == of_row["id"], "left").select(*df.columns, extra)
+        key_of = F.coalesce(df[id_col].cast("long"), F.xxhash64(text_col))  # rows that share a key get each other's attempts too, which hold everywhere
+        of_row = entities(df.select(text_col, key_of.alias("__key")), text_col, "__key").join(bumped, ["kind", "value"]).groupBy("id").agg(F.collect_set(F.struct("kind", "value", "attempt")).alias(extra))
+        rows = df.join(of_row, key_of == of_row["id"], "left").select(*(df[c] for c in df.columns), extra)
         few = []
     shared = spark.sparkContext.broadcast({(r["kind"], r["value"]): r["attempt"] for r in few})
     names, at = df.columns, df.columns.index(text_col)

@@ -294,6 +294,19 @@ def test_whole_names_and_their_mentions_are_replaced(title, name):
     assert Surrogates(b"k").replace(f"{title} Smith's house")[0].endswith("'s house")
 
 
+def test_attempts_reach_rows_without_an_id(spark, monkeypatch):
+    """By the join for many bumped entities as by broadcast."""
+    from ridsets.llm import pii_surrogates as pii
+
+    monkeypatch.setattr(pii, "resolved_attempts", lambda distinct, key: distinct.select("kind", "value", F.lit(3).alias("attempt")))
+    df = spark.createDataFrame([(None if i % 2 else i, f"Mr John Smith{'abcdefgh'[i]} has 10.0.0.{i}") for i in range(8)] + [(None, None)], "doc_id long, text string")
+    got = []
+    for most in (100, 0):
+        monkeypatch.setattr(pii, "EXCEPTIONS", most)
+        got.append(sorted(pii.replace_entities(df, "doc_id", "text").collect(), key=str))
+    assert got[0] == got[1]
+
+
 def test_collisions_are_resolved(spark):
     from ridsets.llm.pii_surrogates import Surrogates, resolved_attempts
 
