@@ -54,17 +54,16 @@ def kernel_costs(short: np.ndarray, long: np.ndarray, codec: str, repeats: int =
 
 
 def synthetic_costs(spark: SparkSession, grid: list[dict], names: list[str] | None = None, repeats: int = 3) -> DataFrame:
-    """Cost rows (see model.COST) over a grid of {law, density, d, ratio, seed, skips}: one task for each point and codec, lists drawn in the task by NumPy."""
+    """Cost rows (see model.COST) over a grid of {law, density, d, ratio, seed, skips}: one task for each point and codec, lists drawn in the task by NumPy. The ratio in config is that of the lists drawn."""
     points = [(c, g["law"], float(g["density"]), int(g["d"]), int(g.get("ratio", 1000)), int(g.get("seed", 42)), bool(g.get("skips", True))) for g in grid for c in names or list(codecs.CODECS)]
     df = spark.createDataFrame(points, "codec string, law string, density double, d long, ratio int, seed int, skips boolean").repartition(max(1, min(len(points), 64)))
 
     def run(batches):
         for batch in batches:
             for p in batch.to_pylist():
-                n = max(1, round(p["density"] * p["d"]))
-                long, short = draw(p["law"], n, p["d"], p["seed"]), draw(p["law"], max(1, n // p["ratio"]), p["d"], p["seed"] + 7)
+                long, short = pair(p["law"], max(1, round(p["density"] * p["d"])), p["d"], p["ratio"], p["seed"])
                 cost = kernel_costs(short, long, p["codec"], repeats, skips=p["skips"])
-                config = f"d={p['d']};ratio={p['ratio']};density={p['density']:g};skips={p['skips']}"
+                config = f"d={p['d']};ratio={len(long) / len(short):g};density={p['density']:g};skips={p['skips']}"
                 yield pa.RecordBatch.from_pylist([{"codec": p["codec"], "workload": p["law"], "metric": k, "value": v, "config": config} for k, v in cost.items()], schema=_SCHEMA)
 
     return df.mapInArrow(run, COST)
@@ -73,6 +72,19 @@ def synthetic_costs(spark: SparkSession, grid: list[dict], names: list[str] | No
 _SCHEMA = pa.schema([("codec", pa.string()), ("workload", pa.string()), ("metric", pa.string()), ("value", pa.float64()), ("config", pa.string())])
 
 
+def pair(law: str, n: int, d: int, ratio: int, seed: int = 42) -> tuple[np.ndarray, np.ndarray]:
+    """A list of about n members, and one that is exactly `ratio` times shorter; if n is below half the ratio, n members and one."""
+    k = max(1, round(n / ratio))
+    return exactly(law, k * ratio if 2 * n >= ratio else n, d, seed), exactly(law, k, d, seed + 7)
+
+
+def exactly(law: str, n: int, d: int, seed: int) -> np.ndarray:
+    """n members: a law with a random count is drawn again until it has them, and cut after them."""
+    while len(out := draw(law, n, d, seed)) < n:
+        seed += 1000
+    return out[:n]
+
+
 def draw(law: str, n: int, d: int, seed: int = 42, f: float = 8.0) -> np.ndarray:
     """A set by the laws of sources.synth, on one machine."""
     rng = np.random.default_rng(seed)

@@ -542,21 +542,24 @@ for _law in synth.LAWS:
     _add(f"synth_{_law}", lambda spark, sf_dir, law=_law: synth.generate(spark, law, round(0.0466 * _D), _D))
 
 
+_GRID_D = 1 << 22  # the survey's scaled grid
+
+
 @query()
 def report_synthetic(spark, sf_dir):
     """Space and kernel times of all codecs on the three laws and four densities, ratio 1000."""
-    grid = [{"law": law, "density": p, "d": 1 << 18} for law in synth.LAWS for p in synth.DENSITIES]
-    return measure.synthetic_costs(spark, grid, repeats=1)
+    grid = [{"law": law, "density": p, "d": _GRID_D} for law in synth.LAWS for p in synth.DENSITIES]
+    return measure.synthetic_costs(spark, grid)
 
 
 @query()
 def report_size_ratio(spark, sf_dir):
-    return measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": 1 << 18, "ratio": r} for r in (1, 10, 100, 1000)], repeats=1)
+    return measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": _GRID_D, "ratio": r} for r in (1, 10, 100, 1000)])
 
 
 @query()
 def report_skips(spark, sf_dir):
-    return measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": 1 << 18, "skips": s} for s in (True, False)], codecs.LISTS, repeats=1)
+    return measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": _GRID_D, "skips": s} for s in (True, False)], codecs.LISTS)
 
 
 @query()
@@ -573,7 +576,7 @@ def report_workload_space(spark, sf_dir):
 @query()
 def report_claims(spark, sf_dir):
     """Published findings, measured here."""
-    return measure.claims(spark, 1 << 18, 1)
+    return measure.claims(spark, _GRID_D)
 
 
 @query(f"WITH {_P}, a AS (SELECT rid FROM p WHERE list_id = 'event_type=click'), b AS (SELECT event_id AS rid FROM events WHERE value < 10) SELECT coalesce(a.rid, b.rid) AS rid, (a.rid IS NOT NULL)::INT + 2 * (b.rid IS NOT NULL)::INT AS sides FROM a FULL JOIN b ON a.rid = b.rid")
