@@ -7,14 +7,15 @@ and half over maxima, name buckets; two sets at the least linked similarity miss
 
 Documents with equal sets are folded into the one with the least id before banding. In a bucket every member is paired with
 one centre only, the member whose buckets hold most (in a group of edited copies, one near the original); pairs are confirmed by exact set sizes, and components
-formed. Members that are in different components even then are paired only if the overlaps with their centre allow a
+formed. Members that are in different components even then are matched by their rarest shingles outside the centre, as far as their sizes and overlaps with it allow a
 link (see `across`); no link a bucket shows is lost, while a large group of edited copies costs a
 few pairs for each member instead of all its pairs.
 
 Shingles are WIDTH consecutive words of the text with A-Z lowered, as 64-bit hashes; a shorter text is one shingle; sets are
 distinct shingles of whole texts.
 
-Edge cases: null and empty texts have an empty set and are linked with nothing; repeated rows of one id are one node; a row with a null id
+Edge cases: null and empty texts have an empty set and are linked with nothing; repeated rows of one id are one node; of several texts of one id the one with the least set key stands for the id, and a row
+with another of them has the component of its own set if another id stands for that, else its own id; the pipeline stage keeps the row with the least text; a row with a null id
 is linked with nothing and has a null component, its `kept` is true; an empty table gives an empty table; other columns are
 not looked at.
 """
@@ -34,6 +35,7 @@ WIDTH, ROWS, BANDS = 5, 5, 40
 PERMUTATIONS = ROWS * BANDS // 2
 SHARE = 75  # per cent of the union that the intersection of linked sets has at least
 SHINGLE_BASE = 0xE7037ED1A0B428DB
+SIZE_STEP = 0.04  # size classes of partners, in steps of the natural logarithm
 
 
 def shingle_sets(texts: pa.Array, width: int = WIDTH):
@@ -99,15 +101,11 @@ def sketches(docs: DataFrame) -> DataFrame:
             for hashes, bounds in shingle_sets(batch.column(1)):
                 sizes = np.diff(bounds)
                 n, full = len(sizes), sizes > 0
-                k1, k2 = np.zeros(n, np.uint64), np.zeros(n, np.uint64)
-                starts = bounds[:-1][full]
-                if len(starts):
-                    k1[full] = np.add.reduceat(hashes, starts)
-                    k2[full] = np.add.reduceat(mix(hashes), starts)
+                k1, k2 = set_keys(hashes, bounds)
                 keys = band_keys(*signatures(hashes, bounds))
                 edges = np.concatenate([[0], np.cumsum(np.where(full, keys.shape[1], 0))]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(at, n), pa.array(sizes.astype(np.int32)), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), pa.ListArray.from_arrays(pa.array(edges), pa.array(keys.ravel()))],
+                    [batch.column(0).slice(at, n), pa.array(sizes.astype(np.int32)), pa.array(k1), pa.array(k2), pa.ListArray.from_arrays(pa.array(edges), pa.array(keys.ravel()))],
                     ["doc_id", "n", "k1", "k2", "bands"],
                 )
                 at += n
@@ -115,18 +113,29 @@ def sketches(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, SKETCH_DDL)
 
 
+def set_keys(hashes: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A 128-bit key of each set; 0 of an empty one."""
+    full = np.diff(bounds) > 0
+    k1, k2 = np.zeros(len(full), np.uint64), np.zeros(len(full), np.uint64)
+    if full.any():
+        k1[full] = np.add.reduceat(hashes, bounds[:-1][full])
+        k2[full] = np.add.reduceat(mix(hashes), bounds[:-1][full])
+    return k1.view(np.int64), k2.view(np.int64)
+
+
 def full_sets(docs: DataFrame) -> DataFrame:
-    """(doc_id, shingles): the distinct shingle hashes themselves."""
+    """(doc_id, k1, k2, shingles): the distinct shingle hashes themselves, and their set key."""
 
     def run(batches):
         for batch in batches:
             at = 0
             for hashes, bounds in shingle_sets(batch.column(1)):
                 n = len(bounds) - 1
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(hashes.view(np.int64)))], ["doc_id", "shingles"])
+                keys = map(pa.array, set_keys(hashes, bounds))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, n), *keys, pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(hashes.view(np.int64)))], ["doc_id", "k1", "k2", "shingles"])
                 at += n
 
-    return docs.mapInArrow(run, "doc_id long, shingles array<long>")
+    return docs.mapInArrow(run, "doc_id long, k1 long, k2 long, shingles array<long>")
 
 
 def _close(a: str, b: str, share: int):
@@ -147,7 +156,8 @@ def near_duplicates(df: DataFrame, id_col: str, text_col: str, share: int = SHAR
     docs = df.select(df[id_col].cast("long").alias("doc_id"), df[text_col].alias("text"))
     sketch = written(sketches(docs), "sketches")
     rows = sketch.select("doc_id", "n", "k1", "k2")
-    folded = rows.where("n > 0 and doc_id is not null").groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"))
+    chosen = rows.where("n > 0 and doc_id is not null").groupBy("doc_id").agg(F.min(F.struct("k1", "k2")).alias("k"))
+    folded = chosen.groupBy("k.k1", "k.k2").agg(F.min("doc_id").alias("rep"))
     banded = sketch.join(folded.select(F.col("rep").alias("doc_id"), "k1", "k2"), ["doc_id", "k1", "k2"], "left_semi").select("doc_id", "n", F.explode("bands").alias("key"))
     sizes = banded.groupBy("key").agg(F.count("*").alias("size"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("key", "size")
     buckets = written(banded.join(sizes, "key"), "buckets")
@@ -157,7 +167,8 @@ def near_duplicates(df: DataFrame, id_col: str, text_col: str, share: int = SHAR
     tested = starred.where((F.col("doc_id") != F.col("hub")) & _close("n", "hub_n", share))
     tested = written(tested.select(F.least("doc_id", "hub").alias("a"), F.greatest("doc_id", "hub").alias("b")).distinct(), "pairs")
     ids = starred.select("doc_id").distinct()
-    sets = written(full_sets(docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])), "sets")
+    sets = full_sets(docs.join(ids, "doc_id", "left_semi")).where(F.size("shingles") > 0)
+    sets = written(sets.groupBy("doc_id").agg(F.min_by("shingles", F.struct("k1", "k2")).alias("shingles")), "sets")
     links = written(confirmed(tested, sets, share), "links")
     labels = components(links)
     open_pairs = written(across(starred, labels, sets, share).join(tested, ["a", "b"], "left_anti"), "pairs")
@@ -168,37 +179,57 @@ def near_duplicates(df: DataFrame, id_col: str, text_col: str, share: int = SHAR
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
+def _need(n, other, share: int):
+    """Shingles that linked sets of some sizes share at least."""
+    return F.ceil(share * (n + other) / (100 + share)).cast("int")
+
+
+def _prefixes(members: DataFrame, classes: DataFrame, own: str, other: str) -> DataFrame:
+    """For each member and each size class of partners: its first n - need + 1 tokens, with their places; those that no other member has are left out."""
+    x = members.join(classes, "hub").withColumn("c", F.explode("classes")).where(F.col("c.most") * 100 >= F.col("least") * F.col("n")).where(F.col("n") * 100 >= F.col("least") * F.col("c.least"))
+    need = _need(F.col("n"), F.greatest(F.col("c.least"), F.ceil(F.col("least") * F.col("n") / 100)), F.col("least"))
+    x = x.withColumn("room", (F.col("n") - need + 1 - F.col("lone")).cast("int")).where("room > 0")
+    x = x.select("hub", "doc_id", "n", "component", "outside", "common", "lone", F.col("c.class").alias(other), F.col("class").alias(own), F.posexplode(F.slice("tokens", F.lit(1), F.col("room"))).alias("at", "token"))
+    return x.withColumn("at", F.col("at") + F.col("lone")).drop("lone")
+
+
 def across(starred: DataFrame, labels: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     """The pairs of bucket members in different components that can be links, given the sets' overlaps with the bucket's hub.
 
-    Of two members in different components one at least, u, is outside the hub's component. Linked sets u and v share need = share / (100 + share) of their
-    total size at least; so they share a shingle outside the hub, and more exactly need - |u & hub| of them, unless what
-    both share with the hub is enough by itself. Shingles outside the hub are matched by prefix: of those of u, ordered by how few members have
-    them, all but the last share * |u| / 100 - |u & hub| - 1 suffice to meet every v.
+    Of two members in different components one at least, u, is outside the hub's component. Linked sets share need = share / (100 + share) of their total size, so
+    under any common order of tokens they share one among the first n - need + 1 of either. The order here is that of the hub: tokens outside it first, the rarest among its
+    members before others, then its own. What two members share of the hub is at most the lesser of their overlaps with it, so a token outside the hub counts only where enough of them
+    are still to come. Far members thus meet on their few rare tokens only, and members near the hub meet none of those. Partners are
+    taken by size class, so that need is nearly exact before the join. Nothing is joined on the hub alone.
     """
     marked = starred.join(labels.select(F.col("id").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     mixed = marked.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
     marked = written(marked.join(mixed, "key", "left_semi").select("hub", "doc_id", "n", "component").distinct(), "mixed")
     hubs = marked.where("hub = doc_id").select("hub", F.col("component").alias("hub_component"))
     with_hub = marked.where("hub <> doc_id").join(hubs, "hub").join(sets.select(F.col("doc_id").alias("hub"), F.col("shingles").alias("of_hub")), "hub")
-    both = with_hub.join(sets, "doc_id")
-    extra = F.array_except("shingles", "of_hub")
-    members = written(both.select("hub", "doc_id", "n", "component", (F.col("component") != F.col("hub_component")).alias("outside"), extra.alias("extra")).withColumn("common", F.col("n") - F.size("extra")), "members")
-    v = members.select("hub", F.col("doc_id").alias("other"), F.col("n").alias("other_n"), F.col("component").alias("other_component"), F.col("common").alias("other_common"), F.col("extra").alias("other_extra"))
-    u = members.where("outside")
-    far = (F.col("doc_id") != F.col("other")) & (F.col("component") != F.col("other_component")) & _close("n", "other_n", share)
-    enough = share * (F.col("n") + F.col("other_n")) <= (100 + share) * F.least("common", "other_common")
-    inside = u.join(v.drop("other_extra"), "hub").where(far & enough)
-    tokens = members.select("hub", F.explode("extra").alias("token")).groupBy("hub", "token").agg(F.count("*").alias("often")).where("often > 1")
-    spread = u.select("hub", "doc_id", "n", "component", "common", F.explode("extra").alias("token")).join(tokens, ["hub", "token"])
-    unique = F.size("extra") - F.col("matched")
-    met = spread.groupBy("hub", "doc_id").agg(F.array_sort(F.collect_list(F.struct("often", "token"))).alias("ranked"), F.count("*").alias("matched"))
-    keep = F.size("extra") - F.greatest(F.lit(1), F.ceil((share * F.col("n") - 100 * F.col("common")) / 100)) + 1 - unique
-    prefix = u.join(met, ["hub", "doc_id"]).withColumn("keep", keep.cast("int")).where("keep > 0").select("hub", "doc_id", "n", "component", F.explode(F.slice("ranked.token", F.lit(1), F.col("keep"))).alias("token"))
-    matching = v.drop("other_common").select("hub", "other", "other_n", "other_component", F.explode("other_extra").alias("token"))
-    outside = prefix.join(matching, ["hub", "token"]).where(far)
-    pair = [F.least("doc_id", "other").alias("a"), F.greatest("doc_id", "other").alias("b")]
-    return inside.select(*pair).unionByName(outside.select(*pair)).distinct()
+    size_class = F.floor(F.log(F.col("n").cast("double")) / F.lit(SIZE_STEP)).cast("int")
+    members = with_hub.join(sets, "doc_id").select(
+        "hub", "doc_id", "n", "component", (F.col("component") != F.col("hub_component")).alias("outside"), size_class.alias("class"),
+        F.array_except("shingles", "of_hub").alias("extra"), F.array_sort(F.array_intersect("shingles", "of_hub")).alias("held"),
+    )
+    members = written(members, "members")
+    often = members.select("hub", F.explode("extra").alias("token")).groupBy("hub", "token").agg(F.count("*").alias("often")).where("often > 1")
+    met = members.select("hub", "doc_id", F.explode("extra").alias("token")).join(often, ["hub", "token"]).groupBy("hub", "doc_id").agg(F.array_sort(F.collect_list(F.struct("often", "token"))).alias("met"))
+    ranked = members.join(met, ["hub", "doc_id"], "left").withColumn("met", F.coalesce(F.col("met.token"), F.array().cast("array<long>")))
+    ranked = ranked.select("hub", "doc_id", "n", "component", "outside", "class", F.size("held").alias("common"), (F.size("extra") - F.size("met")).alias("lone"), F.concat("met", "held").alias("tokens"), F.lit(share).alias("least"))
+    ranked = written(ranked, "ranked")
+    sizes = ranked.groupBy("hub", "class").agg(F.min("n").alias("least"), F.max("n").alias("most"), F.min(F.when(F.col("outside"), F.col("n"))).alias("least_out"), F.max(F.when(F.col("outside"), F.col("n"))).alias("most_out"))
+    of_all = sizes.groupBy("hub").agg(F.collect_list(F.struct("class", "least", "most")).alias("classes"))  # as many as there are size classes
+    of_outside = sizes.where("least_out is not null").groupBy("hub").agg(F.collect_list(F.struct("class", F.col("least_out").alias("least"), F.col("most_out").alias("most"))).alias("classes"))
+    u = _prefixes(ranked.where("outside"), of_all, "class", "other_class")
+    v = _prefixes(ranked, of_outside, "other_class", "class")
+    v = v.select("hub", "class", "other_class", "token", *(F.col(c).alias(f"other_{c}") for c in ("doc_id", "n", "component", "outside", "common", "at")))
+    extra, other_extra = F.col("n") - F.col("common"), F.col("other_n") - F.col("other_common")
+    shared = F.least("common", "other_common")
+    to_come = F.when(F.col("at") < extra, F.least(extra - F.col("at"), other_extra - F.col("other_at")) + shared).otherwise(F.least(F.col("n") - F.col("at"), F.col("other_n") - F.col("other_at")))
+    apart = (F.col("component") != F.col("other_component")) & (~F.col("other_outside") | (F.col("doc_id") < F.col("other_doc_id"))) & _close("n", "other_n", share)
+    pairs = u.join(v, ["hub", "class", "other_class", "token"]).where(apart & (to_come >= _need(F.col("n"), F.col("other_n"), share)))
+    return pairs.select(F.least("doc_id", "other_doc_id").alias("a"), F.greatest("doc_id", "other_doc_id").alias("b")).distinct()
 
 
 def op2_min_max_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -208,5 +239,7 @@ def op2_min_max_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Pipeline stage: the documents that are the least of their component, once each, with their own columns."""
     keep = near_duplicates(docs, id_col, text_col).where("kept and doc_id is not null").select(F.col("doc_id").alias(id_col)).distinct()
-    unkeyed = docs.where(F.col(id_col).isNull())
-    return docs.dropDuplicates([id_col]).join(keep, id_col, "left_semi").select(*docs.columns).unionByName(unkeyed)
+    keyed, unkeyed = docs.where(F.col(id_col).isNotNull()), docs.where(F.col(id_col).isNull())
+    order = F.struct(F.coalesce(F.col(text_col), F.lit("")), F.xxhash64(*docs.columns))
+    one = keyed.join(keep, id_col, "left_semi").groupBy(id_col).agg(F.min_by(F.struct(*docs.columns), order).alias("row"))
+    return one.select("row.*").unionByName(unkeyed)

@@ -225,6 +225,40 @@ def test_edited_group(spark):
     assert got == brute_components(rows)
 
 
+def test_far_members_of_a_group(spark):
+    """Copies so edited that most miss the share with the original, some of them linked with each other only; and excerpts of one long text, which lie inside their hub."""
+    import random
+
+    from ridsets.llm.near_duplicates import near_duplicates
+
+    r = random.Random(9)
+    base = [f"w{r.randrange(500)}" for _ in range(120)]
+    rows = []
+    for d in range(220):
+        w = list(base)
+        for at in r.sample(range(len(w)), r.randrange(1, 12)):
+            w[at] = f"new{r.randrange(6)}"
+        rows.append((d, " ".join(w)))
+        if d % 9 == 0:
+            w[r.randrange(len(w))] = "other"
+            rows.append((1000 + d, " ".join(w)))
+    long = [f"v{r.randrange(900)}" for _ in range(300)]
+    rows += [(2000 + k, " ".join(long[k : k + 190 + k % 40])) for k in range(0, 90, 3)] + [(3000, " ".join(long))]
+    got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), "doc_id", "text").collect()}
+    assert got == brute_components(rows)
+
+
+def test_several_texts_of_one_id(spark):
+    from ridsets.llm.near_duplicates import near_duplicates, one_of_each
+
+    a, b = " ".join(f"a{k}" for k in range(30)), " ".join(f"b{k}" for k in range(30))
+    df = spark.createDataFrame([(5, b, 1), (5, a, 2), (6, a, 3), (7, b, 4)], "doc_id long, text string, extra int")
+    runs = [sorted((r["doc_id"], r["component_id"]) for r in near_duplicates(x, "doc_id", "text").collect()) for x in (df, df.orderBy(F.desc("extra")))]
+    assert runs[0] == runs[1] and len(runs[0]) == 4
+    kept = [sorted(map(tuple, one_of_each(x).collect())) for x in (df, df.orderBy(F.desc("extra")))]
+    assert kept[0] == kept[1] and (5, a, 2) in kept[0]
+
+
 def test_signature_is_unbiased():
     from ridsets.llm.near_duplicates import signatures
 
