@@ -4,21 +4,23 @@ Replacements come from a keyed Feistel permutation over the strings of the entit
 the whole corpus (coreference) and different values of a format get different ones (distinctness). Digits stay digits, letters keep
 case, punctuation its place; cards keep their first digit and whether their check digit holds, IBANs their country and a valid checksum,
 addresses their shape and octet range, mail addresses one surrogate for each domain. Person names are read after a title: any number of tokens in the letters of any script, with initials, apostrophes,
-inner capitals and lower-case particles; further mentions of a name or of a part of it in the same text are replaced too, title or not.
-A given name comes from a list of the title's gender and the name's script, the surname swaps vowels for vowels and consonants for consonants of its script,
-token by token, so that a surname alone refers to the same person as the full name does; particles stay, initials become others.
+inner capitals and lower-case particles; further mentions of a name or of a part of it in the same text are replaced too, title or not. Names that no title precedes in their text are not looked for.
+A person is their name, whatever the title: the gender is the one that titles of the corpus give to the name, none if they give two. A given name comes from a list of that gender and the name's script; the
+surname swaps vowels for vowels and consonants for consonants of its script and depends on nothing else, so that a surname alone refers to the same person as the full name does; particles stay, initials become others.
 
-Collision check: distinct entities of the corpus are gathered in a table; an entity whose surrogate equals another one's, or any real entity of the corpus, gets
-the next attempt's surrogate, until none is left. Attempts above 0 are rare; they travel by broadcast up to EXCEPTIONS entries and by a
-join on the document beyond that, which is known by its id or, without one, by its text.
+Collision check: distinct entities of the corpus, among them all surnames and mail hosts by themselves, are gathered in a table; one whose surrogate equals another one's, or any real entity of its kind, gets
+the next attempt's surrogate, until none is left. The check ends: the first IN_FORMAT attempts permute inside the format, later ones add a symbol each time (a given name: one more hyphenated name of the list), so
+an entity's surrogates are longer than all real ones and all settled ones at last; at each round the least of equal ones stays. Attempts above 0, and names with titles of
+different genders, travel by broadcast up to EXCEPTIONS entries and by a join on the document beyond that, which is known by its id or, without one, by its text.
 
 Edge cases: null text stays null and empty text empty; texts without entities are returned byte for byte; repeated rows get equal
 results; texts are read whole; an empty table gives an empty one; columns beside id and text are passed through by the pipeline stage and
-not looked at by the query.
+not looked at by the query; where the table has a column of the counts' name, counts go to the first free one of name_2, name_3 and so on.
 """
 
 from __future__ import annotations
 
+import functools
 import hmac
 import re
 import unicodedata
@@ -32,6 +34,7 @@ from ridsets.llm.storage import written
 from ridsets.llm.textops import slices
 
 EXCEPTIONS = 100_000
+IN_FORMAT = 4  # attempts that keep an entity's length
 DEFAULT_KEY = b"change this key"
 _ROUNDS = 8
 
@@ -129,11 +132,33 @@ def detect(text: str) -> list[tuple[int, int, str, str]]:
         a, b = m.span(2)
         if all(b <= x or y <= a for x, y, _, _ in found):
             found.append((a, b, "person", f"{_TITLE_GENDER[m.group(1)]}:{m.group(2)}"))
-    if found and any(kind == "person" for _, _, kind, _ in found):
+    if any(kind == "person" for _, _, kind, _ in found):
+        found = _one_gender(found)
         found += _mentions(text, found)
     return sorted(found)
 
 
+def common_gender(genders) -> str:
+    """The gender of a name that titles of these genders precede."""
+    told = set(genders) & {"m", "f"}
+    return told.pop() if len(told) == 1 else "n"
+
+
+def _one_gender(found: list[tuple[int, int, str, str]]) -> list[tuple[int, int, str, str]]:
+    seen: dict[str, set[str]] = {}
+    for _, _, kind, value in found:
+        if kind == "person":
+            seen.setdefault(value[2:], set()).add(value[0])
+    return [(a, b, k, f"{common_gender(seen[v[2:]])}:{v[2:]}" if k == "person" else v) for a, b, k, v in found]
+
+
+def parts_of(kind: str, value: str) -> list[tuple[str, str]]:
+    """Entities inside an entity that have surrogates of their own: a person's surname, a mail address's host."""
+    if kind == "person":
+        return [("surname", next(t for t in reversed(value[2:].split(" ")) if _is_word(t)))]
+    return [("host", value.partition("@")[2].rpartition(".")[0])] if kind == "email" else []
+
+
 def _is_word(token: str) -> bool:
     return token not in PARTICLES and "." not in token and len(token) > 1
 
@@ -179,9 +204,9 @@ def _apart(text: str, a: int, b: int) -> bool:
 
 
 class Surrogates:
-    """Keyed replacements; `attempts` has the entities that need another than the first."""
+    """Keyed replacements; `attempts` has (attempt, gender or None) of the entities, persons by name, that need another than the first."""
 
-    def __init__(self, key: bytes, attempts: dict[tuple[str, str], int] | None = None):
+    def __init__(self, key: bytes, attempts: dict[tuple[str, str], tuple[int, str | None]] | None = None):
         self.key, self.attempts, self.memo = key, attempts or {}, {}
 
     def _prf(self, *parts) -> int:
@@ -208,12 +233,11 @@ class Surrogates:
         return "".join(reversed(out))
 
     def _shaped(self, tweak: str, text: str, hexadecimal: bool = False, keep: int = 0) -> str:
-        """Digits for digits and letters for letters of the same case, all else in place."""
-        low, high = ("abcdef", "ABCDEF") if hexadecimal else ("abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
-        kinds = {**dict.fromkeys("0123456789", "0123456789"), **dict.fromkeys(low, low), **dict.fromkeys(high, high)}
-        at = [i for i, c in enumerate(text) if i >= keep and c in kinds]
-        shape = "".join("d" if c.isdigit() else "l" if c in low else "u" if c in high else c for c in text)
-        new = self.permute(f"{tweak}|{shape}", [kinds[text[i]] for i in at], [text[i] for i in at])
+        """Digits for digits, letters for letters of the same case and, outside a-z, of the same block; all else in place."""
+        alphabets = [None if i < keep else _HEX.get(c) if hexadecimal else alphabet_of(c) for i, c in enumerate(text)]
+        at = [i for i, alphabet in enumerate(alphabets) if alphabet]
+        shape = "|".join(alphabet[:1] if alphabet else c for alphabet, c in zip(alphabets, text, strict=True))
+        new = self.permute(f"{tweak}|{shape}", [alphabets[i] for i in at], [text[i] for i in at])
         out = list(text)
         for i, c in zip(at, new, strict=True):
             out[i] = c
@@ -221,56 +245,65 @@ class Surrogates:
 
     def surrogate(self, kind: str, value: str, attempt: int | None = None) -> str:
         """The replacement of a value, in the value's canonical form."""
-        n = self.attempts.get((kind, value), 0) if attempt is None else attempt
-        tweak = f"{kind}|{n}"
+        n, gender = self.attempts.get((kind, value[2:] if kind == "person" else value), (0, None))
+        n = n if attempt is None else attempt
+        if kind == "person":
+            return self._person(value[2:], gender or value[0], n)
+        tweak, more = f"{kind}|{min(n, IN_FORMAT)}", max(0, n - IN_FORMAT + 1)
+        if kind == "surname":
+            script = script_of(value)
+            return "-".join(self._surname(part, script, min(n, IN_FORMAT)) for part in value.split("-")) + (CONSONANTS[script][13] + VOWELS[script][0]) * more
         if kind == "email":
             name, _, domain = value.partition("@")
             host, _, top = domain.rpartition(".")
-            return f"{self._word(f'{tweak}|local', name)}@{self._shaped('domain|0', host)}.{top}"
+            return f"{self._shaped(f'{tweak}|local', name)}{'x' * more}@{self.surrogate('host', host)}.{top}"
+        if kind == "host":
+            return self._shaped(tweak, value) + "x" * more
         if kind == "secret":
-            return self._shaped(tweak, value, hexadecimal=bool(re.fullmatch("[0-9a-f]+|[0-9A-F]+", value)), keep=4 if value.startswith("AKIA") else 0)
+            return self._shaped(tweak, value, hexadecimal=bool(re.fullmatch("[0-9a-f]+|[0-9A-F]+", value)), keep=4 if value.startswith("AKIA") else 0) + "0" * more
         if kind == "ip":
             a, b, c, d = map(int, value.split("."))
             number = self.permute(tweak, [_OCTETS] * 4, [_OCTETS[x] for x in (a, b, c, d)])
-            return ".".join(str(ord(x)) for x in number)
+            return ".".join(str(ord(x)) for x in number) + ".0" * more
         if kind == "card":
-            body = value[0] + self.permute(f"{tweak}|{len(value)}", ["0123456789"] * (len(value) - 2), list(value[1:-1]))
+            body = value[0] + self.permute(f"{tweak}|{len(value)}", ["0123456789"] * (len(value) - 2), list(value[1:-1])) + "0" * more
             return body + str((luhn(body) + int(value[-1]) - luhn(value[:-1])) % 10)
         if kind == "iban":
-            body = self._shaped(tweak, value[4:])
+            body = self._shaped(tweak, value[4:]) + "0" * more
             return value[:2] + iban_check(value[:2], body) + body
         if kind == "phone":
-            return self._shaped(tweak, value, keep=2 if value.startswith("+") else 0)
-        if kind == "person":
-            return self._person(value, n)
-        return self._shaped(tweak, value)
-
-    def _word(self, tweak: str, name: str) -> str:
-        """As _shaped; letters outside a-z take a keyed place among letters of their own block."""
-        plain = self._shaped(tweak, name)
-        if plain.isascii():
-            return plain
-        return "".join(c if c.isascii() else chr(0xE0 + (ord(c) + self._prf(tweak, i, len(name)) % 23) % 23) for i, c in enumerate(plain))
-
-    def _person(self, value: str, attempt: int) -> str:
-        gender, _, name = value.partition(":")
+            return self._shaped(tweak, value, keep=2 if value.startswith("+") else 0) + "0" * more
+        return self._shaped(tweak, value) + "0" * more
+
+    def _person(self, name: str, gender: str, attempt: int) -> str:
+        """The surname's own surrogate, given names by the list; an attempt changes the first given name only."""
         tokens = name.split(" ")
-        script = "cyrillic" if re.search("[А-яЁё]", name) else "latin"
-        words = [i for i, token in enumerate(tokens) if _is_word(token)]
-        pool, given = GIVEN[script, gender], set(words[:-1])
-        extra = attempt // len(pool) if given else attempt
+        script, words = script_of(name), [i for i, token in enumerate(tokens) if _is_word(token)]
         out = []
         for i, token in enumerate(tokens):
-            if i in given:
-                out.append(pool[(self._prf("given", script, gender, token) + attempt + i) % len(pool)])
-            elif i == words[-1]:
-                out.append("-".join(self._surname(part, script, extra) for part in token.split("-")))
+            if i == words[-1]:
+                out.append(self.surrogate("surname", token))
+            elif i in words:
+                out.append(self._given(token, script, gender, attempt if i == words[0] else 0))
             elif token in PARTICLES:
                 out.append(token)
             else:
                 out.append("".join(self._initial(c, script) if c.isalpha() else c for c in token))
         return " ".join(out)
 
+    def _given(self, token: str, script: str, gender: str, attempt: int) -> str:
+        """The attempt-th of the names of a list, then of its pairs, its triples and so on; all are different."""
+        pool = GIVEN[script, gender]
+        first, size, names = self._prf("given", script, gender, token), len(pool), 1
+        while attempt >= size**names:
+            attempt -= size**names
+            names += 1
+        out = []
+        for _ in range(names):
+            attempt, digit = divmod(attempt, size)
+            out.append(pool[(first + digit) % size])
+        return "-".join(out)
+
     def _initial(self, letter: str, script: str) -> str:
         alphabet = (VOWELS[script] + CONSONANTS[script]).upper()
         known = letter if letter in alphabet else alphabet[ord(letter) % len(alphabet)]
@@ -300,7 +333,7 @@ class Surrogates:
             return " ".join(memo.split(" ")[at : at + len(part)])
         if kind in ("card", "iban", "phone") and memo != original:
             fill = iter(memo.removeprefix("+"))
-            return "".join(next(fill) if c.isalnum() else c for c in original)
+            return "".join([next(fill) if c.isalnum() else c for c in original] + list(fill))
         return memo
 
     def replace(self, text: str) -> tuple[str, int]:
@@ -315,6 +348,23 @@ class Surrogates:
 
 
 _OCTETS = "".join(map(chr, range(256)))
+_HEX = {c: alphabet for alphabet in ("0123456789", "abcdef", "ABCDEF") for c in alphabet}
+
+
+def script_of(name: str) -> str:
+    return "cyrillic" if re.search("[А-яЁё]", name) else "latin"
+
+
+@functools.lru_cache(65536)
+def alphabet_of(c: str) -> str | None:
+    """The symbols that may stand for a symbol: ten digits, 26 letters, or the letters of the same kind in its stretch of 64 code points; none for other signs."""
+    if c.isascii():
+        return "0123456789" if c.isdigit() else "abcdefghijklmnopqrstuvwxyz" if c.islower() else "ABCDEFGHIJKLMNOPQRSTUVWXYZ" if c.isupper() else None
+    kind = unicodedata.category(c)
+    if kind[0] not in "LN":
+        return None
+    first = ord(c) & ~63
+    return "".join(x for x in map(chr, range(first, first + 64)) if unicodedata.category(x) == kind)
 _SUSPECT = np.zeros(256, dtype=bool)
 _SUSPECT[[*range(48, 58), 64, 61, 58]] = True  # digits, @ and the signs before a quoted secret
 _TITLED = re.compile("|".join(map(re.escape, _TITLE_GENDER)))
@@ -333,7 +383,7 @@ def _suspects(texts: pa.Array) -> np.ndarray:
 
 
 def entities(df: DataFrame, text_col: str, id_col: str | None = None) -> DataFrame:
-    """(kind, value), and the row's id if asked for, of all detected entities; once for each text."""
+    """(kind, value), and the row's id if asked for, of all detected entities and their parts; once for each text."""
     keys = [F.col(id_col).cast("long").alias("id")] if id_col else []
     rows = df.select(F.col(text_col).alias("text"), *keys)
 
@@ -342,7 +392,8 @@ def entities(df: DataFrame, text_col: str, id_col: str | None = None) -> DataFra
             texts, out = batch.column(0), []
             ids = batch.column(1).to_pylist() if keys_n else [None] * batch.num_rows
             for i in np.flatnonzero(_suspects(texts)):
-                out += [(k, v, ids[i]) for k, v in {(k, v) for _, _, k, v in detect(texts[int(i)].as_py())}]
+                here = {(k, v) for _, _, k, v in detect(texts[int(i)].as_py())}
+                out += [(k, v, ids[i]) for k, v in here.union(*(parts_of(k, v) for k, v in here))]
             if out:
                 k, v, i = zip(*out, strict=True)
                 yield pa.RecordBatch.from_arrays([pa.array(k), pa.array(v), *([pa.array(i, pa.int64())] if keys_n else [])], ["kind", "value", *(["id"] if keys_n else [])])
@@ -352,40 +403,82 @@ def entities(df: DataFrame, text_col: str, id_col: str | None = None) -> DataFra
 
 
 def resolved_attempts(distinct: DataFrame, key: bytes) -> DataFrame:
-    """(kind, value, attempt) of the entities whose first surrogate met another one's or a real entity."""
-    state = written(distinct.select("kind", "value", F.lit(0).alias("attempt")), "entities")
-
-    def name(batches):
-        maker = Surrogates(key)
+    """(kind, value, attempt, gender) of the entities, persons by name, whose first surrogate met another one's or a real entity, and of names with titles of several genders.
+
+    Surnames and hosts come first: a surname's surrogate is never a real surname, so a person's is no real person, and only persons of one surname can still meet.
+    """
+    name = F.when(F.col("kind") == "person", F.substring("value", 3, 1 << 30)).otherwise(F.col("value"))
+    told = F.when(F.col("kind") == "person", F.substring("value", 1, 1))
+    state = distinct.groupBy("kind", name.alias("value")).agg(F.array_sort(F.collect_set(told)).alias("told"))
+    one = F.when(F.array_contains("told", "m") & ~F.array_contains("told", "f"), "m").when(F.array_contains("told", "f") & ~F.array_contains("told", "m"), "f").when(F.size("told") > 0, "n")
+    state = written(state.select("kind", "value", one.alias("gender"), (F.size("told") > 1).alias("several"), F.lit(0).alias("attempt")), "entities")
+    parts = settled(state.where(F.col("kind").isin("surname", "host")), key, {})
+    found = {(r["kind"], r["value"]): (r["attempt"], None) for r in parts.where("attempt > 0").limit(EXCEPTIONS + 1).collect()}
+    if len(found) <= EXCEPTIONS:
+        whole = settled(state.where(~F.col("kind").isin("surname", "host")), key, found)
+    else:
+        whole = settled(state.where(~F.col("kind").isin("surname", "host")), key, parts.where("attempt > 0"))
+    return parts.unionByName(whole).where("attempt > 0 or several").select("kind", "value", "attempt", "gender")
+
+
+def settled(state: DataFrame, key: bytes, of_parts) -> DataFrame:
+    """(kind, value, gender, several, attempt) without collisions. `of_parts`: attempts of surnames and hosts, as a dictionary or, where they are many, a table to join by part."""
+    held = state.sparkSession.sparkContext.broadcast(of_parts if isinstance(of_parts, dict) else {})
+    extra = F.lit(None).cast("int")
+    if not isinstance(of_parts, dict):
+        part = F.when(F.col("kind") == "person", F.col("part")).otherwise(F.regexp_extract("value", r"@(.*)\.[^.]*$", 1))
+        surname = F.element_at(F.filter(F.split("value", " "), lambda t: ~t.isin(list(PARTICLES)) & ~t.contains(".") & (F.length(t) > 1)), -1)
+        keyed = state.withColumn("part", surname).withColumn("part", part).withColumn("part_kind", F.when(F.col("kind") == "person", "surname").when(F.col("kind") == "email", "host"))
+        tried = of_parts.select(F.col("kind").alias("part_kind"), F.col("value").alias("part"), F.col("attempt").alias("of_part"))
+        state, extra = keyed.join(tried, ["part_kind", "part"], "left").drop("part", "part_kind"), F.col("of_part")
+    state = state.select("kind", "value", "gender", "several", "attempt", extra.alias("of_part"))
+
+    def make(batches):
+        maker = Surrogates(key, held.value)
         for batch in batches:
-            kind, value, attempt = (c.to_pylist() for c in batch.columns)
-            made = [maker.surrogate(k, v, n) for k, v, n in zip(kind, value, attempt, strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(made, pa.string())], ["kind", "value", "attempt", "made"])
-
-    real = state.select("kind", F.regexp_replace("value", "^[mfn]:", "").alias("made"), F.lit(True).alias("real")).distinct()
+            out = []
+            for k, v, g, n, p in zip(*(batch.column(c).to_pylist() for c in ("kind", "value", "gender", "attempt", "of_part")), strict=True):
+                value = f"{g}:{v}" if k == "person" else v
+                use = Surrogates(key, dict.fromkeys(parts_of(k, value), (p, None))) if p else maker
+                out.append(use.surrogate(k, value, n))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.string())], names)
+
+    names = [*state.columns, "made"]
+    real = state.where("kind <> 'person'").select("kind", F.col("value").alias("made"), F.lit(True).alias("real"))
     while True:
-        made = written(state.mapInArrow(name, "kind string, value string, attempt int, made string"), "surrogates")
-        made = made.withColumn("name", F.regexp_replace("value", "^[mfn]:", ""))  # one name under two titles may share its surrogate
-        first = made.groupBy("kind", "made").agg(F.min("name").alias("first"), F.max("name").alias("last")).where("first < last")
+        made = written(state.mapInArrow(make, "kind string, value string, gender string, several boolean, attempt int, of_part int, made string"), "surrogates")
+        first = made.groupBy("kind", "made").agg(F.min("value").alias("first"), F.max("value").alias("last")).where("first < last").select("kind", "made", "first")
         clash = made.join(first, ["kind", "made"], "left").join(real, ["kind", "made"], "left")
-        clash = written(clash.select("kind", "value", "attempt", (F.coalesce(F.col("real"), F.lit(False)) | F.coalesce(F.col("name") != F.col("first"), F.lit(False))).alias("bad")), "clashes")
+        bad = F.coalesce(F.col("real"), F.lit(False)) | F.coalesce(F.col("value") != F.col("first"), F.lit(False))
+        clash = written(clash.select("kind", "value", "gender", "several", "attempt", "of_part", bad.alias("bad")), "clashes")
         if clash.where("bad").isEmpty():
-            return clash.where("attempt > 0").select("kind", "value", "attempt")
-        state = clash.select("kind", "value", (F.col("attempt") + F.col("bad").cast("int")).alias("attempt"))
+            return clash.drop("bad", "of_part")
+        state = clash.select("kind", "value", "gender", "several", (F.col("attempt") + F.col("bad").cast("int")).alias("attempt"), "of_part")
+
+
+def _free(name: str, taken: list[str]) -> str:
+    k, out, known = 1, name, {c.lower() for c in taken}
+    while out.lower() in known:
+        k += 1
+        out = f"{name}_{k}"
+    return out
 
 
 def replace_entities(df: DataFrame, id_col: str, text_col: str, key: bytes = DEFAULT_KEY, count_col: str | None = "n_entities") -> DataFrame:
-    """df with surrogates in its text, and the number of entities of each row in a further column."""
+    """df with surrogates in its text, and the number of entities of each row in a further column, named so that it meets no other."""
     spark = df.sparkSession
+    count_col = count_col and _free(count_col, df.columns)
     bumped = written(resolved_attempts(entities(df, text_col).distinct(), key), "attempts")
     few = bumped.limit(EXCEPTIONS + 1).collect()
-    rows, extra = df, "__attempts"
+    rows, extra, row_key = df, _free("attempts", df.columns), _free("row_key", df.columns)
     if len(few) > EXCEPTIONS:
         key_of = F.coalesce(df[id_col].cast("long"), F.xxhash64(text_col))  # rows that share a key get each other's attempts too, which hold everywhere
-        of_row = entities(df.select(text_col, key_of.alias("__key")), text_col, "__key").join(bumped, ["kind", "value"]).groupBy("id").agg(F.collect_set(F.struct("kind", "value", "attempt")).alias(extra))
-        rows = df.join(of_row, key_of == of_row["id"], "left").select(*(df[c] for c in df.columns), extra)
+        name = F.when(F.col("kind") == "person", F.substring("value", 3, 1 << 30)).otherwise(F.col("value"))
+        named = entities(df.select(text_col, key_of.alias(row_key)), text_col, row_key).select("id", "kind", name.alias("value"))
+        of_row = named.join(bumped, ["kind", "value"]).groupBy(F.col("id").alias(row_key)).agg(F.collect_set(F.struct("kind", "value", "attempt", "gender")).alias(extra))
+        rows = df.join(of_row, key_of == of_row[row_key], "left").select(*(df[c] for c in df.columns), extra)
         few = []
-    shared = spark.sparkContext.broadcast({(r["kind"], r["value"]): r["attempt"] for r in few})
+    shared = spark.sparkContext.broadcast({(r["kind"], r["value"]): (r["attempt"], r["gender"]) for r in few})
     names, at = df.columns, df.columns.index(text_col)
     schema = df.select(*names, *([F.lit(0).alias(count_col)] if count_col else [])).schema
     out_names, own = schema.names, len(rows.columns) > len(df.columns)
@@ -398,7 +491,7 @@ def replace_entities(df: DataFrame, id_col: str, text_col: str, key: bytes = DEF
             for i in np.flatnonzero(_suspects(texts)).tolist():
                 use = maker
                 if own and batch.column(len(names))[i].is_valid:
-                    use = Surrogates(key, {(r["kind"], r["value"]): r["attempt"] for r in batch.column(len(names))[i].as_py()})
+                    use = Surrogates(key, {(r["kind"], r["value"]): (r["attempt"], r["gender"]) for r in batch.column(len(names))[i].as_py()})
                 changed[i], counts[i] = use.replace(changed[i])
             columns = [batch.column(i) for i in range(len(names))]
             columns[at] = pa.array(changed, pa.string())

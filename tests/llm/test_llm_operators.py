@@ -332,7 +332,7 @@ def test_attempts_reach_rows_without_an_id(spark, monkeypatch):
     """By the join for many bumped entities as by broadcast."""
     from ridsets.llm import pii_surrogates as pii
 
-    monkeypatch.setattr(pii, "resolved_attempts", lambda distinct, key: distinct.select("kind", "value", F.lit(3).alias("attempt")))
+    monkeypatch.setattr(pii, "resolved_attempts", lambda distinct, key: distinct.select("kind", F.regexp_replace("value", "^[mfn]:", "").alias("value"), F.lit(3).alias("attempt"), F.lit("m").alias("gender")).distinct())
     df = spark.createDataFrame([(None if i % 2 else i, f"Mr John Smith{'abcdefgh'[i]} has 10.0.0.{i}") for i in range(8)] + [(None, None)], "doc_id long, text string")
     got = []
     for most in (100, 0):
@@ -346,19 +346,76 @@ def test_collisions_are_resolved(spark):
 
     s = Surrogates(b"k")
     first = s.surrogate("ssn", "123-45-6789")
-    entities = [("ssn", "123-45-6789"), ("ssn", first)] + [("person", f"m:{g} Klein") for g in ("Otto", "Karl", "Ernst", "Jonas", "Lukas", "Moritz", "Emil")]
-    bumped = {(r["kind"], r["value"]): r["attempt"] for r in resolved_attempts(spark.createDataFrame(entities, "kind string, value string"), b"k").collect()}
-    assert bumped[("ssn", "123-45-6789")] > 0
+    entities = [("ssn", "123-45-6789"), ("ssn", first)] + [("person", f"m:{g} Klein") for g in ("Otto", "Karl", "Ernst", "Jonas", "Lukas", "Moritz", "Emil")] + [("surname", "Klein")]
+    bumped = {(r["kind"], r["value"]): (r["attempt"], r["gender"]) for r in resolved_attempts(spark.createDataFrame(entities, "kind string, value string"), b"k").collect()}
+    assert bumped[("ssn", "123-45-6789")][0] > 0
     made = [Surrogates(b"k", bumped).surrogate(k, v) for k, v in entities]
     assert len(set(made)) == len(made) and not set(made) & {v.split(":")[-1] for _, v in entities}
 
 
+def shown_names(texts: list[str], pattern: str) -> list[str]:
+    return [re.fullmatch(pattern, t).group(1) for t in texts]
+
+
+@pytest.mark.parametrize("most", [100_000, 0])
+def test_full_formats_end(spark, monkeypatch, most):
+    """All 105 names of one consonant and one vowel occur, and every mail host of one letter: surrogates leave the format, stay distinct and meet no real one."""
+    from ridsets.llm import pii_surrogates as p
+
+    monkeypatch.setattr(p, "EXCEPTIONS", most)
+    names = [c.upper() + v for c in p.CONSONANTS["latin"] for v in p.VOWELS["latin"]]
+    hosts = [chr(97 + k) for k in range(26)]
+    rows = [f"Mr {n} came" for n in names] + [f"write a@{h}.org now" for h in hosts]
+    out = p.replace_entities(spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string"), "doc_id", "text", b"k").orderBy("doc_id").collect()
+    texts = [r["text"] for r in out]
+    new = shown_names(texts[: len(names)], r"Mr (\w+) came")
+    assert len(set(new)) == len(names) and not set(new) & set(names)
+    mails = shown_names(texts[len(names) :], r"write (\w+@\w+\.org) now")
+    assert len(set(mails)) == len(hosts) and not {m.split("@")[1] for m in mails} & {f"{h}.org" for h in hosts}
+
+
+def test_one_person_under_any_title(spark):
+    """The person is the name: titles differ inside a text and between texts, one of them tells the gender."""
+    from ridsets.llm import pii_surrogates as p
+
+    rows = ["Mrs Anna Schmidt met Dr Anna Schmidt", "Dr Anna Schmidt spoke", "Prof Kim Berg and Mr Kim Berg", "Ms Kim Berg", "Schmidt is no title, Dr Schmidt is"]
+    texts = [r["text"] for r in p.replace_entities(spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string"), "doc_id", "text", b"k").orderBy("doc_id").collect()]
+    a, b = re.fullmatch(r"Mrs (\w+ \w+) met Dr (\w+ \w+)", texts[0]).groups()
+    assert a == b == re.fullmatch(r"Dr (\w+ \w+) spoke", texts[1]).group(1) and a.split()[0] in p.GIVEN["latin", "f"]
+    c, d = re.fullmatch(r"Prof (\w+ \w+) and Mr (\w+ \w+)", texts[2]).groups()
+    assert c == d == texts[3].removeprefix("Ms ") and c.split()[0] in p.GIVEN["latin", "n"]
+    assert texts[4] == f"{a.split()[1]} is no title, Dr {a.split()[1]} is"
+
+
+def test_many_given_names_of_one_surname(spark):
+    """More given names than the list has: all stay distinct, and the surname alone still refers to each."""
+    from ridsets.llm import pii_surrogates as p
+
+    given = [f"G{c}{v}n" for c in "bdfgklmnprst" for v in "aeiou"]
+    rows = [f"Mr {g} Klein and Klein" for g in given]
+    texts = [r["text"] for r in p.replace_entities(spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string"), "doc_id", "text", b"k").collect()]
+    found = [re.fullmatch(r"Mr ([\w-]+) (\w+) and (\w+)", t).groups() for t in texts]
+    assert len({f[0] for f in found}) == len(given) and len({f[1:] for f in found}) == 1 and found[0][1] == found[0][2] != "Klein"
+    assert all(x in p.GIVEN["latin", "m"] for f in found for x in f[0].split("-"))
+
+
+def test_letters_of_any_script_stay_in_it():
+    import unicodedata
+
+    from ridsets.llm.pii_surrogates import Surrogates
+
+    s = Surrogates(b"k")
+    for name in ("иван", "μαρία", "jürgen", "李明", "łukasz"):
+        new = s.surrogate("email", f"{name}@host.org").split("@")[0]
+        assert new != name and [unicodedata.name(c).split()[0] for c in new] == [unicodedata.name(c).split()[0] for c in name]
+
+
 def test_replacing_in_tables(spark, odd, none, monkeypatch):
     from ridsets.llm import pii_surrogates as p
 
     rows = [(1, PERSONAL), (2, "see +1 (017) 555-7713 again"), (3, None), (4, ""), (2, "see +1 (017) 555-7713 again")]
-    df = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, n_entities_before string")
-    out = [(r["doc_id"], r["text"], r["n_entities"]) for r in p.replace_entities(df, "doc_id", "text", b"k").collect()]
+    df = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, N_entities string")
+    out = [(r["doc_id"], r["text"], r["n_entities_2"]) for r in p.replace_entities(df, "doc_id", "text", b"k").collect()]
     s = p.Surrogates(b"k")
     assert sorted(out, key=str) == sorted([(i, *(s.replace(t) if t is not None else (None, 0))) for i, t in rows], key=str)
     same = p.replace_entities(odd, "doc_id", "text", b"k", None)
