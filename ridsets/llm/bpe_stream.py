@@ -8,7 +8,8 @@ are always made before it). Encoding what follows a final token starts afresh, s
 keeps `window` symbols at most, however long a word is.
 
 Pieces of text come from the tokenizer's own definition: special strings, NFC, white space, lower case, then the split
-pattern. Pieces seen lately are answered from a bounded memo.
+pattern. No piece or special string has white space in it, so a text is read in blocks that end at white space: memory is that of a block, or of the longest run without white
+space, and ids leave block by block, into the decoder and both digests. Short pieces seen lately are answered from a bounded memo.
 
 Edge cases: null and empty texts give no ids and an empty decoded text; special strings inside texts become their special ids, as the
 library does by default; bytes of any text can be encoded, so there is no unknown token; texts are never cut.
@@ -27,7 +28,8 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-MEMO_ENTRIES = 150_000
+MEMO_ENTRIES, MEMO_PIECE = 150_000, 64
+BLOCK = 1 << 16  # characters
 
 
 def byte_symbols() -> list[str]:
@@ -145,12 +147,17 @@ class _Memo(dict):
         self.encoder = encoder
 
     def __missing__(self, piece: str) -> bytes:
-        if len(self) >= MEMO_ENTRIES:
-            self.clear()
-        got = self[piece] = array("I", self.encoder.piece_ids(piece)).tobytes()
+        got = array("I", self.encoder.piece_ids(piece)).tobytes()
+        if len(piece) <= MEMO_PIECE:
+            if len(self) >= MEMO_ENTRIES:
+                self.clear()
+            self[piece] = got
         return got
 
 
+_SPACE = regex.compile("[ \\n]")
+
+
 class Encoder:
     """A tokenizer definition (JSON text) as piece splitter and transducer."""
 
@@ -169,13 +176,27 @@ class Encoder:
         self.memo = _Memo(self)
 
     def piece_ids(self, piece: str) -> list[int]:
-        named = [self.symbols[b] for b in piece.encode()]
+        raw, run, out = piece.encode(), Transducer(self.table), []
         base, last = self.table.base, self.table.last if self.table.suffix else self.table.base
-        run = Transducer(self.table)
-        return run.push([*(base[s] for s in named[:-1]), last[named[-1]]]) + run.finish()
+        for at in range(0, len(raw) - 1, self.table.window):  # a window of symbols at a time
+            out += run.push([base[self.symbols[b]] for b in raw[at : min(at + self.table.window, len(raw) - 1)]])
+        return out + run.push([last[self.symbols[raw[-1]]]]) + run.finish()
+
+    def stream(self, text: str):
+        """Ids of a text, block by block, as native unsigned 32-bit integers."""
+        at = 0
+        while len(text) - at > BLOCK:
+            space = _SPACE.search(text, at + BLOCK)
+            if not space:
+                break
+            yield self._block(text[at : space.start()])
+            at = space.start()
+        yield self._block(text[at:] if at else text)
 
     def encode_bytes(self, text: str) -> bytes:
-        """Ids as native unsigned 32-bit integers."""
+        return b"".join(self.stream(text))
+
+    def _block(self, text: str) -> bytes:
         parts = self.cut.split(text) if self.cut and "<|" in text else [text]
         out = []
         for part in parts:
@@ -241,12 +262,15 @@ def codec_digests(df: DataFrame, id_col: str, text_col: str, definition: str) ->
         for batch in batches:
             counts, coded, decoded = [], [], []
             for text in batch.column(1):
-                raw = encoder.encode_bytes(text.as_py() or "")
-                decoder = Decoder(encoder)
-                shown = decoder.push(array("I", raw)) + decoder.finish()
-                counts.append(len(raw) // 4)
-                coded.append(hashlib.sha256(np.frombuffer(raw, np.uint32).astype("<u4").tobytes()).hexdigest())
-                decoded.append(hashlib.sha256(shown.encode()).hexdigest())
+                decoder, n, ids, shown = Decoder(encoder), 0, hashlib.sha256(), hashlib.sha256()
+                for raw in encoder.stream(text.as_py() or ""):
+                    n += len(raw) // 4
+                    ids.update(np.frombuffer(raw, np.uint32).astype("<u4").tobytes())
+                    shown.update(decoder.push(array("I", raw)).encode())
+                shown.update(decoder.finish().encode())
+                counts.append(n)
+                coded.append(ids.hexdigest())
+                decoded.append(shown.hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())], ["id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return df.select(df[id_col].cast("long").alias("id"), df[text_col].alias("text")).mapInArrow(run, CODEC_DDL)

@@ -8,7 +8,7 @@ The writer stores a payload as 8-bit PCM frames, FRAME bytes each, with blocks o
 in fixed-size lacing, and a cue for every cluster.  Nothing in the file depends on anything but the payload, so equal texts
 give equal files.
 
-Edge cases: null and empty texts become one frame of spaces; a truncated or foreign file raises ValueError; texts of any
+Edge cases: null and empty texts become one frame of spaces; a truncated or foreign file raises ValueError, and nothing else, in `parse`, and is one row with the reason in the packet table, whose other files are read on; texts of any
 length are written and read cluster by cluster.
 """
 
@@ -118,7 +118,7 @@ def write_pcm(payload: bytes) -> bytes:
 
 
 def _read_id(data, at: int) -> tuple[int, int]:
-    first = data[at]
+    first = data[at] if at < len(data) else 0
     width = 9 - first.bit_length()
     if not 1 <= width <= 4 or at + width > len(data):
         raise ValueError(f"no element id at byte {at}")
@@ -127,7 +127,7 @@ def _read_id(data, at: int) -> tuple[int, int]:
 
 def _read_size(data, at: int) -> tuple[int | None, int, int]:
     """Value (None: unknown), next byte, width."""
-    first = data[at]
+    first = data[at] if at < len(data) else 0
     width = 9 - first.bit_length()
     if width > 8 or at + width > len(data):
         raise ValueError(f"no element size at byte {at}")
@@ -209,12 +209,18 @@ def _number(data, at: int, end: int) -> int:
 
 
 def parse(data) -> dict:
-    """Tracks, packets and cues of a Matroska file.
+    """Tracks, packets and cues of a Matroska file; ValueError for all that is none.
 
     packets: (track, timestamp, keyframe, first byte, length) in file order, timestamps in units of the file's scale with the default
     duration of the track spread over laced frames. cues: (time, track, first byte of the cluster element).
     """
-    data = memoryview(data)
+    try:
+        return _parsed(memoryview(data))
+    except (IndexError, KeyError, TypeError, OverflowError) as e:
+        raise ValueError(f"broken file: {type(e).__name__} {e}") from e
+
+
+def _parsed(data: memoryview) -> dict:
     scale, tracks, packets, cues, segment = 1_000_000, {}, [], [], None
     for e, at, end in elements(data, 0, len(data)):
         if e == EBML:
@@ -223,11 +229,14 @@ def parse(data) -> dict:
                 raise ValueError(f"document type {kinds[0]!r}")
         if e != SEGMENT:
             continue
-        segment = at
-        for k, a, b in elements(data, at, end):
+        segment, children = at, list(elements(data, at, end))
+        for k, a, b in children:  # durations are in this scale, wherever it stands
             if k == INFO:
                 scale = next((_number(data, x, y) for j, x, y in elements(data, a, b) if j == TIMESTAMP_SCALE), scale)
-            elif k == TRACKS:
+        if not scale:
+            raise ValueError("a timestamp scale of 0")
+        for k, a, b in children:
+            if k == TRACKS:
                 for j, x, y in elements(data, a, b):
                     if j == TRACK_ENTRY:
                         entry = {m: (u, v) for m, u, v in elements(data, x, y)}
@@ -275,18 +284,21 @@ def read_payload(data, parsed: dict, track: int = 1) -> bytes:
     return b"".join(data[p : p + size] for t, _, _, p, size in parsed["packets"] if t == track)
 
 
-PACKETS_DDL = "id long, track int, timestamp long, keyframe boolean, first_byte long, n_bytes long"
+PACKETS_DDL = "id long, track int, timestamp long, keyframe boolean, first_byte long, n_bytes long, error string"
 
 
 def packet_table(files: DataFrame, id_col: str, data_col: str) -> DataFrame:
-    """One row for each packet of each file; null files have none."""
-    target = pa.schema([("id", pa.int64()), ("track", pa.int32()), ("timestamp", pa.int64()), ("keyframe", pa.bool_()), ("first_byte", pa.int64()), ("n_bytes", pa.int64())])
+    """One row for each packet of each file; null files have none, a file that cannot be parsed has one with the error and no packet."""
+    target = pa.schema([("id", pa.int64()), ("track", pa.int32()), ("timestamp", pa.int64()), ("keyframe", pa.bool_()), ("first_byte", pa.int64()), ("n_bytes", pa.int64()), ("error", pa.string())])
 
     def run(batches):
         for batch in batches:
             for key, data in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 if data.is_valid:
-                    rows = [(key, *p) for p in parse(data.as_py())["packets"]]
+                    try:
+                        rows = [(key, *p, None) for p in parse(data.as_py())["packets"]]
+                    except ValueError as e:
+                        rows = [(key, None, None, None, None, None, str(e))]
                     if rows:
                         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), target.types, strict=True)], schema=target)
 

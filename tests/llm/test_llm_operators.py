@@ -651,11 +651,27 @@ def test_transducer_matches_the_library(codec):
     for text in [*long, *odd]:
         ids = mine.encode(text)
         assert ids == library.encode(text, add_special_tokens=False).ids
-        from ridsets.llm.bpe_stream import Decoder
+        from ridsets.llm.bpe_stream import MEMO_PIECE, Decoder
 
         d = Decoder(mine)
         assert "".join([*(d.push(ids[k : k + 7]) for k in range(0, len(ids), 7)), d.finish()]) == library.decode(ids, skip_special_tokens=False)
-        assert len(mine.memo) and mine.table.window <= 4096
+        assert all(len(p) <= MEMO_PIECE for p in mine.memo) and mine.table.window <= 4096
+
+
+def test_blocks_end_at_white_space(codec, monkeypatch):
+    """Ids do not depend on where blocks end; a long word is streamed whole."""
+    from ridsets.llm import bpe_stream as b
+
+    mine, library = codec
+    text = ("it's a Ünïcode é test <|endoftext|> x<|startoftext|>y \u00a0 123 --- ΑΣ Σ\n\n\tend of 日本 text " * 6) + "wörd" * 300 + " z"
+    want = library.encode(text, add_special_tokens=False).ids
+    for size in (1, 3, 10, 50, 1 << 16):
+        monkeypatch.setattr(b, "BLOCK", size)
+        assert mine.encode(text) == want
+    monkeypatch.setattr(b, "BLOCK", 10)
+    prose = "it's a Ünïcode é test of blocks\n" * 40
+    assert max(len(x) // 4 for x in mine.stream(prose)) < len(mine.encode(prose)) / 10
+    assert all(len(p) <= b.MEMO_PIECE for p in mine.memo)
 
 
 def test_byte_decoder(codec):
@@ -740,15 +756,70 @@ def test_lacing_and_unknown_sizes():
     packets = m.parse(data)["packets"]
     assert [data[p : p + n] for *_, p, n in packets] == [*frames, *frames, b"xy", b"zw"]
     assert [t for _, t, *_ in packets] == [1000, 1024, 1048, 1072, 1010, 1034, 1058, 1082, 1032, 1056] and [k for _, _, k, *_ in packets][-2:] == [False, False]
-    for bad in (b"", data[:40], b"\x00" * 20, data[:-3]):
-        with pytest.raises((ValueError, IndexError, StopIteration)):
-            if not m.parse(bad)["tracks"]:
-                raise ValueError
+    late = m._HEADER + m._id(m.SEGMENT) + b"\xff" + m._TRACKS + m.element(m.INFO, m._uint(m.TIMESTAMP_SCALE, 500_000)) + cluster
+    assert [t for _, t, *_ in m.parse(late)["packets"]][:3] == [1000, 1048, 1096]  # half the scale, whichever comes first
+
+
+def test_broken_files_raise_value_errors():
+    from ridsets.llm import matroska as m
+
+    r = np.random.default_rng(4)
+    whole = m.write_pcm(bytes(r.integers(0, 256, 192 * 20, dtype=np.uint8)))
+    cut = [whole[:k] for k in [*range(0, 400), *range(400, len(whole), 97)]]
+    flipped = []
+    for _ in range(600):
+        b = bytearray(whole)
+        b[int(r.integers(0, 400))] = int(r.integers(0, 256))
+        flipped.append(bytes(b))
+    for bad in [*cut, *flipped, b"\x00" * 20]:
+        try:
+            m.parse(bad)
+        except ValueError:
+            continue
+        assert bad not in cut
 
 
 def test_packet_table(spark):
     from ridsets.llm import matroska as m
 
-    files = spark.createDataFrame([(1, bytearray(m.write_pcm(b"q" * 192 * 20))), (2, None)], "file_id long, data binary")
+    whole = m.write_pcm(b"q" * 192 * 20)
+    files = spark.createDataFrame([(1, bytearray(whole)), (2, None), (3, bytearray(whole[:50]))], "file_id long, data binary")
     rows = m.packet_table(files, "file_id", "data").collect()
-    assert len(rows) == 20 and {r["n_bytes"] for r in rows} == {192} and {r["id"] for r in rows} == {1}
+    good, bad = [r for r in rows if r["id"] == 1], [r for r in rows if r["id"] != 1]
+    assert len(good) == 20 and {r["n_bytes"] for r in good} == {192} and {r["error"] for r in good} == {None}
+    assert [(r["id"], r["n_bytes"]) for r in bad] == [(3, None)] and bad[0]["error"]
+
+
+def plain_media(text: str) -> tuple[str, str]:
+    """The stored form and the features, written out anew: header, one segment with information, track, clusters of 64 blocks of 8 frames, cues."""
+    from ridsets.llm import matroska as m
+
+    def size(n):
+        w = next(w for w in range(1, 9) if n < 2 ** (7 * w) - 1)
+        return (2 ** (7 * w) + n).to_bytes(w, "big")
+
+    el = lambda ident, body: bytes.fromhex(ident) + size(len(body)) + body
+    num = lambda ident, v: el(ident, v.to_bytes(max(1, -(-v.bit_length() // 8)), "big"))
+    raw = text.encode()
+    raw += b" " * (-len(raw) % 192 if raw else 192)
+    frames = [raw[k : k + 192] for k in range(0, len(raw), 192)]
+    clusters, cues, at = b"", b"", len(m._INFO) + len(m._TRACKS)
+    for c in range(0, len(frames), 512):
+        body = num("e7", 24 * c)
+        for b in range(c, min(c + 512, len(frames)), 8):
+            held = frames[b : min(b + 8, c + 512)]
+            body += el("a3", b"\x81" + (24 * (b - c)).to_bytes(2, "big") + (b"\x84" + bytes([len(held) - 1]) if len(held) > 1 else b"\x80") + b"".join(held))
+        cues += el("bb", num("b3", 24 * c) + el("b7", num("f7", 1) + num("f1", at + len(clusters))))
+        clusters += el("1f43b675", body)
+    stored = m._HEADER + el("18538067", m._INFO + m._TRACKS + clusters + el("1c53bb6b", cues))
+    crossings = sum((a >= 96) != (b >= 96) for a, b in zip(raw, raw[1:], strict=False))
+    feature = f"packets={len(frames)};cues={-(-len(frames) // 512)};last_ms={24 * (len(frames) - 1)};levels={len(set(raw))};mean={sum(raw) / len(raw):.3f};zero_cross={crossings}"
+    return hashlib.sha256(stored).hexdigest(), feature
+
+
+def test_media_columns_by_brute_force(spark, odd):
+    from ridsets.llm import matroska as m
+
+    for df in (odd, documents(spark)):
+        got = Counter((str(r["doc_id"]), r["media_sha256"], r["feature"]) for r in m.media_features(df, "doc_id", "text").collect())
+        assert got == Counter((str(d), *plain_media(t or "")) for d, t in texts_of(df))
