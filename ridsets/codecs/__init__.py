@@ -6,6 +6,7 @@ from ridsets.codecs.base import Codec
 from ridsets.codecs.bitmaps import Bitset, Chunk16, Concise, MarkerRle, TailOddBit, Wah
 from ridsets.codecs.bytewise import Bbc, Byte7, VarSeg
 from ridsets.codecs.lists import (
+    CutEliasFano,
     LaneBp128,
     LaneBp128Fixed,
     LanePatched,
@@ -28,9 +29,12 @@ _ALL = [
 CODECS: dict[str, Codec] = {c.name: c for c in _ALL}
 BITMAPS = [c.name for c in _ALL if c.family == "bitmap"]
 LISTS = [c.name for c in _ALL if c.family == "list"]
+#: Further partitions of `pef`: shortest path over cuts, equal lengths, one partition for a whole list.
+VARIANTS: dict[str, Codec] = {c.name: c for c in (CutEliasFano("pef_opt", "opt"), CutEliasFano("pef_uniform", "uniform:64"), CutEliasFano("pef_whole", "whole"))}
 
 
 def get(name: str) -> Codec:
-    if name not in CODECS:
-        raise ValueError(f"unknown codec {name!r}; there are {', '.join(CODECS)}")
-    return CODECS[name]
+    found = CODECS.get(name) or VARIANTS.get(name)
+    if not found:
+        raise ValueError(f"unknown codec {name!r}; there are {', '.join([*CODECS, *VARIANTS])}")
+    return found

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from typing import NamedTuple
+
 import numpy as np
 
 from ridsets.codecs.base import LITERAL, ONES, ZEROS, Codec, RunCodec, as_words, split_runs, words
-from ridsets.kernels.runs import ramp
+from ridsets.kernels.runs import chain, ramp
 from ridsets.model import CHUNK_ARRAY_MOST, CHUNK_BITS, Encoded, as_set
 
 
@@ -134,44 +136,44 @@ class MarkerRle(RunCodec):
     name, width, most_fills, most_literals = "marker_rle", 32, 2**16 - 1, 2**15 - 1
 
     def pack(self, kind, arg, n_bits):
+        """A unit is a fill, or nothing at the start, and the literals behind it; all units are placed at once."""
         lit = kind == LITERAL
-        begin = np.flatnonzero(lit & ~np.concatenate([[False], lit[:-1]]))
-        fills = np.flatnonzero(~lit)
-        length = {}
-        ends = np.flatnonzero(lit & ~np.append(lit[1:], False)) + 1
-        for b, e in zip(begin.tolist(), ends.tolist(), strict=True):
-            length[b] = e - b
-        units = [(int(kind[i]), int(arg[i]), i + 1) for i in fills]
+        at = np.flatnonzero(~lit)
+        fill, p = kind[at], arg[at]
         if not len(kind) or lit[0]:
-            units.insert(0, (ZEROS, 0, 0))
-        out = []
-        for fill, p, follow in units:
-            q, at = length.get(follow, 0), follow
-            while p > self.most_fills:
-                out.append(np.array([(fill << 31) | (self.most_fills << 15)]))
-                p -= self.most_fills
-            while True:
-                take = min(q, self.most_literals)
-                out += [np.array([(fill << 31) | (p << 15) | take]), arg[at : at + take]]
-                p, q, at = 0, q - take, at + take
-                if not q:
-                    break
-        return words(np.concatenate(out)) if out else b""
+            at, fill, p = np.append(-1, at), np.append(ZEROS, fill), np.append(0, p)
+        q = np.diff(np.append(at, len(kind))) - 1
+        lead, tail = np.maximum(0, -(-p // self.most_fills) - 1), np.maximum(1, -(-q // self.most_literals))
+        size = lead + tail + q
+        start = np.cumsum(size) - size
+        out = np.zeros(size.sum(), np.int64)
+        out[np.repeat(start, lead) + ramp(lead)] = np.repeat((fill << 31) | (self.most_fills << 15), lead)
+        nth = ramp(tail)
+        marker = np.repeat(start + lead, tail) + nth * (self.most_literals + 1)
+        out[marker] = (np.repeat(fill, tail) << 31) | (np.where(nth == 0, np.repeat(p - lead * self.most_fills, tail), 0) << 15) | np.minimum(np.repeat(q, tail) - nth * self.most_literals, self.most_literals)
+        nth = ramp(q)
+        out[np.repeat(start + lead, q) + nth + nth // self.most_literals + 1] = arg[lit]
+        return words(out)
 
     def unpack(self, payload, n_bits):
-        """A marker tells where the next one is; all else is done for all of them at once."""
+        """A marker tells where the next one is."""
         w = as_words(payload)
-        literals, at, markers = (w & self.most_literals).tolist(), 0, []
-        while at < len(literals):
-            markers.append(at)
-            at += 1 + literals[at]
-        markers = np.array(markers, dtype=np.int64)
+        markers = chain(np.arange(1, len(w) + 1) + (w & self.most_literals))
         kind, arg = np.full(len(w), LITERAL), w.copy()
         kind[markers], arg[markers] = w[markers] >> 31, (w[markers] >> 15) & self.most_fills
         keep = (kind == LITERAL) | (arg > 0)
         return kind[keep], arg[keep]
 
 
+class ChunkTable(NamedTuple):
+    """Directory of a chunked set: key, members, byte offset of the body, and whether that is a bitmap, of each chunk."""
+
+    keys: np.ndarray
+    counts: np.ndarray
+    at: np.ndarray
+    marked: np.ndarray
+
+
 class Chunk16(Codec):
     """Chunks of 2**16 ids: a sorted array of 16-bit offsets, or a bitmap where a chunk has more than `threshold` members.
 
@@ -187,46 +189,41 @@ class Chunk16(Codec):
         return self.from_chunks(*chunks_of(v), int(v[-1]) + 1, threshold)
 
     def from_chunks(self, keys, parts, n_bits: int, threshold: int = CHUNK_ARRAY_MOST) -> Encoded:
-        directory, bodies, at = np.zeros(len(keys), dtype=_ENTRY), [], 4 + 8 * len(keys)
-        for i, (key, part) in enumerate(zip(keys, parts, strict=True)):
-            if len(part) > threshold:
-                bits = np.zeros(1 << CHUNK_BITS, np.uint8)
-                bits[part] = 1
-                body = np.packbits(bits, bitorder="little").tobytes()
-            else:
-                body = part.astype("<u2").tobytes()
-            directory[i] = (key, len(part) - 1, at | (_MAP if len(part) > threshold else 0))
-            bodies.append(body)
-            at += len(body)
-        return Encoded(len(keys).to_bytes(4, "little") + directory.tobytes() + b"".join(bodies), sum(map(len, parts)), n_bits)
-
-    def directory(self, e: Encoded):
-        """Keys, and (is it a bitmap?, body) of each chunk."""
-        n = int.from_bytes(e.payload[:4], "little")
-        entries, bodies = np.frombuffer(e.payload, _ENTRY, n, 4), []
-        starts = (entries["at"] & np.uint32(_MAP - 1)).tolist()
-        for at, end, marked in zip(starts, [*starts[1:], len(e.payload)], (entries["at"] >= _MAP).tolist(), strict=True):
-            bodies.append((marked, np.frombuffer(e.payload, np.uint8 if marked else "<u2", end - at if marked else (end - at) // 2, at)))
-        return entries["key"].astype(np.int64), bodies
-
-    def parts(self, e: Encoded) -> tuple[np.ndarray, np.ndarray, list[tuple[int, np.ndarray]]]:
-        """All keys; the members of all array chunks at once; (key, bits) of the bitmap chunks."""
-        if not e.n:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64), []
-        entries = np.frombuffer(e.payload, _ENTRY, int.from_bytes(e.payload[:4], "little"), 4)
-        keys, counts, at = entries["key"].astype(np.int64), entries["less"].astype(np.int64) + 1, (entries["at"] & np.uint32(_MAP - 1)).astype(np.int64)
-        marked = entries["at"] >= _MAP
+        counts = np.array([len(p) for p in parts], np.int64)
+        marked = counts > threshold
+        sizes = np.where(marked, 1 << (CHUNK_BITS - 3), 2 * counts)
+        directory = np.zeros(len(keys), dtype=_ENTRY)
+        directory["key"], directory["less"] = keys, counts - 1
+        directory["at"] = (4 + 8 * len(keys) + np.cumsum(sizes) - sizes) | np.where(marked, _MAP, 0)
+        bodies = [np.concatenate(parts).astype("<u2").tobytes()] if not marked.any() else [self._body(p, m) for p, m in zip(parts, marked.tolist(), strict=True)]
+        return Encoded(len(keys).to_bytes(4, "little") + directory.tobytes() + b"".join(bodies), int(counts.sum()), n_bits)
+
+    @staticmethod
+    def _body(part: np.ndarray, marked: bool) -> bytes:
+        if not marked:
+            return part.astype("<u2").tobytes()
+        bits = np.zeros(1 << CHUNK_BITS, np.uint8)
+        bits[part] = 1
+        return np.packbits(bits, bitorder="little").tobytes()
+
+    def table(self, e: Encoded) -> ChunkTable:
+        entries = np.frombuffer(e.payload, _ENTRY, int.from_bytes(e.payload[:4], "little"), 4) if e.n else np.zeros(0, _ENTRY)
+        return ChunkTable(entries["key"].astype(np.int64), entries["less"].astype(np.int64) + 1, (entries["at"] & np.uint32(_MAP - 1)).astype(np.int64), entries["at"] >= _MAP)
+
+    def bodies(self, e: Encoded, table: ChunkTable, pick: np.ndarray | None = None) -> tuple[np.ndarray, list[tuple[int, np.ndarray]]]:
+        """Of the picked chunks, or of all: the members of all array chunks at once, and (key, bits) of the bitmap chunks. Nothing else of the payload is read."""
+        if not len(table.keys):
+            return np.zeros(0, np.int64), []
+        whole = pick is None and not table.marked.any()
+        keys, counts, at, marked = table if pick is None else (x[pick] for x in table)
         half = np.frombuffer(e.payload, "<u2")  # every body begins at an even byte
-        if marked.any():
-            n = counts[~marked]
-            low = half[np.repeat(at[~marked] // 2, n) + ramp(n)]
-        else:
-            n, low = counts, half[at[0] // 2 :]
+        n = counts[~marked]
+        low = half[table.at[0] // 2 :] if whole else half[np.repeat(at[~marked] // 2, n) + ramp(n)]
         maps = [(k, np.frombuffer(e.payload, np.uint8, 1 << (CHUNK_BITS - 3), a)) for k, a in zip(keys[marked].tolist(), at[marked].tolist(), strict=True)]
-        return keys, np.repeat(keys[~marked] << CHUNK_BITS, n) | low, maps
+        return np.repeat(keys[~marked] << CHUNK_BITS, n) | low, maps
 
     def decode(self, e: Encoded) -> np.ndarray:
-        _, arrays, maps = self.parts(e)
+        arrays, maps = self.bodies(e, self.table(e))
         if not maps:
             return arrays
         out = [arrays, *(members(bits) + (key << CHUNK_BITS) for key, bits in maps)]

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 from ridsets.codecs.base import LITERAL, ONES, ZEROS, RunCodec, as_words, sequence, split_runs, words
-from ridsets.kernels.runs import ramp
+from ridsets.kernels.runs import chain, ramp
 from ridsets.model import Encoded, as_set
 
 
@@ -42,73 +42,95 @@ class Byte7(RunCodec):
         return kind, np.where(kind == LITERAL, b[first], (b[first] & 63) | (high << 6))
 
 
+def counter_sizes(n: np.ndarray) -> np.ndarray:
+    """Bytes of the counters of some numbers, seven bits each."""
+    return 1 + sum((n >> k > 0).astype(np.int64) for k in range(7, 35, 7))
+
+
 def counter(n: int) -> bytes:
-    """A byte counter, most significant seven bits first, flag 1: more follow."""
-    out = [n & 127]
-    n >>= 7
-    while n:
-        out.append((n & 127) | 128)
-        n >>= 7
-    return bytes(reversed(out))
+    """A byte counter."""
+    size = int(counter_sizes(np.array(n)))
+    return bytes((n >> (7 * k)) & 127 | (128 if k else 0) for k in reversed(range(size)))
 
 
 class Bbc(RunCodec):
-    """Bytes as groups and four patterns: few or many fill bytes, followed by up to 15 literal bytes or by one byte with a single odd bit."""
+    """Bytes as groups and four patterns: few or many fill bytes, followed by up to 15 literal bytes or by one byte with a single odd bit.
+
+    A byte counter has its most significant seven bits first; flag 1: more follow.
+    """
 
     name, width = "bbc", 8
     few, most_literals = 3, 15
 
     def pack(self, kind, arg, n_bits):
-        out, i, n = bytearray(), 0, len(kind)
-        kinds, args = kind.tolist(), arg.tolist()
-        tail = n - 1 if n_bits % 8 else n
-        while i < n:
-            fill, count = ZEROS, 0
-            if kinds[i] != LITERAL:
-                fill, count = kinds[i], args[i]
-                i += 1
-            j = i
-            while j < n and kinds[j] == LITERAL:
-                j += 1
-            if j > i and i != tail and count:
-                odd = args[i] ^ (255 if fill == ONES else 0)
-                if odd & (odd - 1) == 0 and odd:
-                    place = odd.bit_length() - 1
-                    out += bytes([0x40 | (fill << 5) | (count << 3) | place]) if count <= self.few else bytes([0x10 | (fill << 3) | place]) + counter(count)
-                    i += 1
-                    continue
-            take = min(j - i, self.most_literals)
-            out += bytes([0x80 | (fill << 6) | (count << 4) | take]) if count <= self.few else bytes([0x20 | (fill << 4) | take]) + counter(count)
-            out += bytes(args[i : i + take])
-            i += take
-        return bytes(out)
+        """A unit is a fill, or nothing at the start, and the literals behind it. Its first header holds the fill and the odd byte or the first literals, further ones 15 literals each."""
+        lit = kind == LITERAL
+        at = np.flatnonzero(~lit)
+        fill, count = kind[at], arg[at]
+        if len(kind) and lit[0]:
+            at, fill, count = np.append(-1, at), np.append(ZEROS, fill), np.append(0, count)
+        if not len(at):
+            return b""
+        q = np.diff(np.append(at, len(kind))) - 1
+        tail = len(kind) - 1 if n_bits % 8 else len(kind)
+        x = np.where(q > 0, arg[np.minimum(at + 1, len(arg) - 1)], 0) ^ np.where(fill == ONES, 255, 0)
+        odd = (q > 0) & (count > 0) & (at + 1 != tail) & (x != 0) & (x & (x - 1) == 0)
+        take = np.where(odd, 1, np.minimum(q, self.most_literals))
+        rest = q - take
+        more = -(-rest // self.most_literals)
+        short = count <= self.few
+        place = np.log2(np.maximum(x, 1)).astype(np.int64)
+        head = np.where(odd, np.where(short, 0x40 | (fill << 5) | (count << 3) | place, 0x10 | (fill << 3) | place), np.where(short, 0x80 | (fill << 6) | (count << 4) | take, 0x20 | (fill << 4) | take))
+        digits = np.where(short, 0, counter_sizes(count))
+        own = np.where(odd, 0, take)
+        size = 1 + digits + own + more + rest
+        start = np.cumsum(size) - size
+        out = np.zeros(size.sum(), np.int64)
+        out[start] = head
+        for k in range(digits.max()):
+            has = digits > k
+            left = digits[has] - 1 - k
+            out[start[has] + 1 + k] = (count[has] >> (7 * left)) & 127 | np.where(left > 0, 128, 0)
+        nth = ramp(own)
+        out[np.repeat(start + 1 + digits, own) + nth] = arg[np.repeat(at + 1, own) + nth]
+        nth, body = ramp(more), start + 1 + digits + own
+        out[np.repeat(body, more) + nth * (self.most_literals + 1)] = 0x80 | np.minimum(np.repeat(rest, more) - nth * self.most_literals, self.most_literals)
+        nth = ramp(rest)
+        out[np.repeat(body, rest) + nth + nth // self.most_literals + 1] = arg[np.repeat(at + 1 + take, rest) + nth]
+        return out.astype(np.uint8).tobytes()
 
     def unpack(self, payload, n_bits):
-        kinds, args, at, n = [], [], 0, len(payload)
-        while at < n:
-            h = payload[at]
-            at += 1
-            odd = None
-            if h & 0x80:
-                fill, count, q = (h >> 6) & 1, (h >> 4) & 3, h & 15
-            elif h & 0x40:
-                fill, count, q, odd = (h >> 5) & 1, (h >> 3) & 3, 0, h & 7
-            else:
-                count, more = 0, True
-                fill, q, odd = ((h >> 4) & 1, h & 15, None) if h & 0x20 else ((h >> 3) & 1, 0, h & 7)
-                while more:
-                    count, more = (count << 7) | (payload[at] & 127), payload[at] >= 128
-                    at += 1
-            if count:
-                kinds.append(fill)
-                args.append(count)
-            if odd is not None:
-                kinds.append(LITERAL)
-                args.append((255 if fill else 0) ^ (1 << odd))
-            kinds += [LITERAL] * q
-            args += payload[at : at + q]
-            at += q
-        return np.array(kinds, dtype=np.int64), np.array(args, dtype=np.int64)
+        """Where the next header would be is known for every byte, so the headers are a chain."""
+        b = np.frombuffer(payload, np.uint8).astype(np.int64)
+        n = len(b)
+        if not n:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        stop = np.minimum.accumulate(np.where(b < 128, np.arange(n), n)[::-1])[::-1]
+        stop = np.append(stop[1:], n)  # the last byte of a counter that begins at the next place
+        plain, long = b >= 128, b < 64
+        q = np.where(plain | (b & 0xE0 == 0x20), b & 15, 0)
+        data = np.where(long, stop, np.arange(n)) + 1
+        at = chain(data + q)
+        h, q, data, plain, long = b[at], q[at], data[at], plain[at], long[at]
+        fill = np.where(plain, h >> 6, np.where(long, np.where(h & 0x20 > 0, h >> 4, h >> 3), h >> 5)) & 1
+        count = np.where(plain, (h >> 4) & 3, (h >> 3) & 3)
+        if long.any():
+            first, last = at[long] + 1, data[long]
+            value = np.zeros(len(first), np.int64)
+            for k in range(int((last - first).max())):
+                here = first + k < last
+                value[here] = (value[here] << 7) | (b[first[here] + k] & 127)
+            count[long] = value
+        odd = ~plain & (h & 0xE0 != 0x20)
+        has = count > 0
+        size = has.astype(np.int64) + odd + q
+        start = np.cumsum(size) - size
+        kind, arg = np.full(size.sum(), LITERAL), np.zeros(size.sum(), np.int64)
+        kind[start[has]], arg[start[has]] = fill[has], count[has]
+        arg[(start + has)[odd]] = np.where(fill[odd] == ONES, 255, 0) ^ (np.int64(1) << (h[odd] & 7))
+        nth = ramp(q)
+        arg[np.repeat(start + has, q) + nth] = b[np.repeat(data, q) + nth]
+        return kind, arg
 
 
 class VarSeg(RunCodec):

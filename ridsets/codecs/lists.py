@@ -456,7 +456,7 @@ class PatchedOpt(PatchedSplit):
 class PartitionedEliasFano(BlockCodec):
     """Members of a partition less its first, low bits packed and high bits as unary gaps. Header: members - 1, low width, bytes of high bits.
 
-    `partition` of longer lists than blocks: see `partition_cuts`; this codec's partitions are its blocks.
+    This codec's partitions are its blocks; CutEliasFano has others.
     """
 
     name, gaps = "pef", False
@@ -530,6 +530,42 @@ class PartitionedEliasFano(BlockCodec):
         return found
 
 
+class CutEliasFano(PartitionedEliasFano):
+    """Partitions of other lengths than blocks: see `partition_cuts`. Header: members (4 bytes), low width, bytes of high bits (4). Every partition has a skip pointer, which decoding needs."""
+
+    def __init__(self, name: str, partition: str):
+        self.name, self.partition = name, partition
+
+    def encode(self, values, skips: bool = True, **opts) -> Encoded:
+        v = as_set(values)
+        if not len(v):
+            return Encoded(b"", 0, 0)
+        if not skips:
+            raise ValueError(f"{self.name} needs skip pointers")
+        cuts = partition_cuts(v, opts.get("partition", self.partition))
+        blocks = [self._partition(v[a:b] - v[a]) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+        sizes = np.array([len(b) for b in blocks])
+        return Encoded(b"".join(blocks), len(v), int(v[-1]) + 1, np.stack([np.cumsum(sizes) - sizes, v[cuts[:-1]]], axis=1))
+
+    def _partition(self, v: np.ndarray) -> bytes:
+        n, b = len(v), self.low_width(int(v[-1]), len(v))
+        low = np.packbits(((v[:, None] >> np.arange(b)) & 1).astype(np.uint8).ravel(), bitorder="little").tobytes()
+        high = np.zeros(int(v[-1] >> b) + n, np.uint8)
+        high[(v >> b) + np.arange(n)] = 1
+        packed = np.packbits(high, bitorder="little").tobytes()
+        return n.to_bytes(4, "little") + bytes([b]) + len(packed).to_bytes(4, "little") + low + packed
+
+    @staticmethod
+    def _heads(payload, at):
+        four = lambda first: (payload[(at + first)[:, None] + np.arange(4)].astype(np.int64) << (8 * np.arange(4))).sum(1)
+        n, b = four(0), payload[at + 4].astype(np.int64)
+        return n, b, four(5), at + 9, at + 9 + (n * b + 7) // 8
+
+    def _layout(self, e: Encoded):
+        at = e.skips[:, 0]
+        return at, e.skips[:, 1], self._heads(np.frombuffer(e.payload, np.uint8), at)[0]
+
+
 def elias_fano_bits(reach: int, n: int) -> int:
     """Bits of one partition of n members, the last of which is `reach` above the first."""
     b = PartitionedEliasFano.low_width(reach, n)

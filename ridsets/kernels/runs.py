@@ -62,6 +62,30 @@ def _joined(first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return first[at], reach[np.append(at[1:], len(first)) - 1]
 
 
+def chain(step: np.ndarray) -> np.ndarray:
+    """Places 0, step[0], step[step[0]], ... below len(step), where step[i] > i: found by doubling, not one by one."""
+    n = len(step)
+    found, jump = np.zeros(min(n, 1), np.int64), np.minimum(np.append(step, n), n)
+    while len(found):
+        more = jump[found]
+        more = more[more < n]
+        if len(more) < len(found):
+            return np.concatenate([found, more])
+        found, jump = np.concatenate([found, more]), jump[jump]
+    return found
+
+
+def narrowed(x: Runs, width: int) -> Runs:
+    """The same bitmap in groups of a width that divides its own: literals are cut, ranges stretched."""
+    parts = x.width // width
+    if parts == 1:
+        return x
+    place = np.arange(parts)
+    no = (x.no[:, None] * parts + place).ravel()
+    bits = ((x.bits[:, None] >> (width * (parts - 1 - place))) & ((1 << width) - 1)).ravel()
+    return normal(width, no, bits, x.first * parts, x.last * parts)
+
+
 def _inside(no: np.ndarray, x: Runs) -> np.ndarray:
     if not len(x.first) or not len(no):
         return np.zeros(len(no), dtype=bool)
@@ -69,8 +93,20 @@ def _inside(no: np.ndarray, x: Runs) -> np.ndarray:
     return (at >= 0) & (no < x.last[np.maximum(at, 0)])
 
 
+def _shared(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the common numbers of two ascending arrays: the shorter is looked up in the longer."""
+    if len(a) > len(b):
+        return _shared(b, a)[::-1]
+    if not len(a):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    at = np.minimum(np.searchsorted(b, a), len(b) - 1)
+    met = np.flatnonzero(b[at] == a)
+    return met, at[met]
+
+
 def and_runs(x: Runs, y: Runs) -> Runs:
-    both, i, j = np.intersect1d(x.no, y.no, assume_unique=True, return_indices=True)
+    i, j = _shared(x.no, y.no)
+    both = x.no[i]
     in_y, in_x = _inside(x.no, y), _inside(y.no, x)
     no = np.concatenate([both, x.no[in_y], y.no[in_x]])
     bits = np.concatenate([x.bits[i] & y.bits[j], x.bits[in_y], y.bits[in_x]])

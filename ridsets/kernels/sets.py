@@ -83,16 +83,34 @@ def _in_maps(values: np.ndarray, maps: list[tuple[int, np.ndarray]]) -> list[np.
     return out
 
 
+def _met(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Places of the wanted keys, sorted and distinct, among sorted keys, where they are there."""
+    if not len(keys):
+        return np.zeros(0, np.int64)
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return at[keys[at] == wanted]
+
+
 def _narrow_chunks(codec: Chunk16, e: Encoded, candidates: np.ndarray, counters: Counter) -> np.ndarray:
-    keys, arrays, maps = codec.parts(e)
-    counters["chunks_skipped"] += len(keys) - len(np.intersect1d(keys, candidates >> CHUNK_BITS))
+    table = codec.table(e)
+    wanted = candidates >> CHUNK_BITS
+    pick = _met(table.keys, wanted[np.diff(wanted, prepend=-1) != 0])
+    counters["chunks_read"] += len(pick)
+    counters["chunks_skipped"] += len(table.keys) - len(pick)
+    arrays, maps = codec.bodies(e, table, pick)
     return _sorted([merge_and(candidates, arrays), *_in_maps(candidates, maps)])
 
 
 def _and_chunks(codec: Chunk16, x: Encoded, y: Encoded, counters: Counter) -> np.ndarray:
-    """Chunks with equal keys meet: arrays of all chunks at once, array with bitmap by probing, bitmaps by AND."""
-    (kx, ax, mx), (ky, ay, my) = codec.parts(x), codec.parts(y)
-    counters["chunks_skipped"] += len(kx) + len(ky) - 2 * len(np.intersect1d(kx, ky, assume_unique=True))
+    """Chunks with equal keys meet, and only their bodies are read: arrays of all these chunks at once, array with bitmap by probing, bitmaps by AND."""
+    tx, ty = codec.table(x), codec.table(y)
+    small, large = (tx, ty) if len(tx.keys) <= len(ty.keys) else (ty, tx)
+    at = _met(large.keys, small.keys)
+    common = large.keys[at]
+    px, py = _met(tx.keys, common), _met(ty.keys, common)
+    counters["chunks_read"] += 2 * len(common)
+    counters["chunks_skipped"] += len(tx.keys) + len(ty.keys) - 2 * len(common)
+    (ax, mx), (ay, my) = codec.bodies(x, tx, px), codec.bodies(y, ty, py)
     of = dict(my)
     both = [members(bits & of[key]) + (key << CHUNK_BITS) for key, bits in mx if key in of]
     return _sorted([merge_and(ax, ay), *_in_maps(ax, my), *_in_maps(ay, mx), *both])
@@ -102,7 +120,7 @@ def _or_chunks(codec: Chunk16, sets: list[Encoded]) -> np.ndarray:
     """Bitmaps of a chunk are united, arrays that meet one are set in it, all other arrays merge."""
     arrays, maps = [], {}
     for e in sets:
-        _, values, own = codec.parts(e)
+        values, own = codec.bodies(e, codec.table(e))
         arrays.append(values)
         for key, bits in own:
             maps[key] = maps[key] | bits if key in maps else bits
@@ -117,10 +135,10 @@ def _or_chunks(codec: Chunk16, sets: list[Encoded]) -> np.ndarray:
 
 
 def _common_runs(codec: RunCodec, sets: list[Encoded]) -> list[runs.Runs]:
-    """Run forms of one group width; bitmaps of variable segments are re-aligned to the first one's."""
+    """Run forms of one group width; bitmaps of variable segments are re-aligned to the shortest, which divides the others."""
     out = [codec.runs(e) for e in sets]
-    width = out[0].width
-    return [x if x.width == width else runs.from_values(runs.to_values(x), width) for x in out]
+    width = min(x.width for x in out)
+    return [runs.narrowed(x, width) for x in out]
 
 
 def intersect(codec_name: str, sets: list[Encoded], counters: Counter | None = None, merge_ratio: int = MERGE_RATIO) -> np.ndarray:

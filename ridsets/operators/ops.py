@@ -1,8 +1,11 @@
 """Encoding, decoding and set operations on lists, segment by segment.
 
 A list is cut into segments of 2**segment_bits ids; one encoded row holds one (list, segment). That bounds a row, a
-task's memory and the skew of a hot list at once. Operations filter the index to the lists of the expression, keep the
-segments in which the expression can hold at all, and run it in one task for each segment.
+task's memory and the skew of a hot list at once. Operations filter the index to the lists of the expression and run it in one task for each
+segment: one shuffle. Over a stored index, `prune` first keeps the segments in which the expression can hold at all, which costs a scan of two narrow columns. Lists that are not stored
+are shuffled once by segment, and encoded and evaluated in the same task (`evaluate_postings`).
+
+An index that grew by appending may hold several rows of one (list, segment); every operation here takes their union for the list's members.
 """
 
 from __future__ import annotations
@@ -17,6 +20,7 @@ from pyspark.sql import functions as F
 
 from ridsets import codecs
 from ridsets.model import SEGMENT_BITS, SEGMENTS, Encoded
+from ridsets.operators import native
 from ridsets.plans import advisor
 from ridsets.plans.algebra import And, Leaf, Or, evaluate as evaluate_segment, leaves, normalise
 
@@ -98,8 +102,37 @@ def _sets(batch) -> list[Encoded]:
     return [Encoded(p, n, b, pairs[a:z]) for p, n, b, a, z in zip(*columns, [0, *ends[:-1].tolist()], ends.tolist(), strict=True)]
 
 
+def lists_of(rows) -> dict[str, tuple[str, Encoded]]:
+    """The lists of one segment's rows; several rows of one list are united."""
+    held: dict[str, list[tuple[str, Encoded]]] = {}
+    for name, codec, e in zip(rows.column("list_id").to_pylist(), rows.column("codec").to_pylist(), _sets(rows), strict=True):
+        held.setdefault(name, []).append((codec, e))
+    return {name: merged(sets) for name, sets in held.items()}
+
+
+def merged(sets: list[tuple[str, Encoded]]) -> tuple[str, Encoded]:
+    """One set for the sets that batches appended to one (list, segment), in the layout of the first."""
+    if len(sets) == 1:
+        return sets[0]
+    return sets[0][0], codecs.get(sets[0][0]).encode(np.concatenate([codecs.get(c).decode(e) for c, e in sets]))
+
+
+def compacted(segments: DataFrame) -> DataFrame:
+    """One row for each (list, segment): rows that batches appended are united, in the layout of the first."""
+
+    def run(key, table):
+        rows = table.combine_chunks()
+        ((name, (codec, e)),) = lists_of(rows).items()
+        local = codecs.get(codec).decode(e)
+        skips = [{"off": int(o), "start": int(s)} for o, s in e.skips]
+        row = (name, key[1].as_py(), codec, e.n, int(local[0]), int(local[-1]), e.n_bits, e.payload, skips, len(e.payload), 8 * len(skips))
+        return pa.table([pa.array([x], t) for x, t in zip(row, _SCHEMA.types, strict=True)], schema=_SCHEMA)
+
+    return segments.select(*_SCHEMA.names).groupBy("list_id", "seg").applyInArrow(run, SEGMENTS)
+
+
 def decode_lists(segments: DataFrame, ids: list[str] | None = None, segment_bits: int = SEGMENT_BITS) -> DataFrame:
-    """Encoded segments to postings."""
+    """Encoded segments to postings, row by row and without a shuffle: a member that two batches appended comes twice, unless the index is `compacted`."""
     if ids is not None:
         segments = segments.where(F.col("list_id").isin(ids))
 
@@ -129,8 +162,22 @@ def complete_segments(segments: DataFrame, expr) -> DataFrame:
     return present.where(_can_hold(expr)).select("seg")
 
 
-def evaluate(segments: DataFrame, expr, segment_bits: int = SEGMENT_BITS, prune: bool = True, with_cost: bool = False) -> DataFrame:
-    """Members (rid) of an And/Or expression, once each, or with `with_cost` the work counters of every segment (seg, counter, value)."""
+_COSTS = "seg int, counter string, value long"
+
+
+def _answer(expr, of, seg: int, segment_bits: int, with_cost: bool) -> pa.Table:
+    counters: Counter = Counter()
+    began = time.perf_counter_ns()
+    found = evaluate_segment(expr, of, counters)
+    if not with_cost:
+        return pa.table({"rid": pa.array(found + (seg << segment_bits), pa.int64())})
+    counters["kernel_ns"] = time.perf_counter_ns() - began
+    counters["members"] = len(found)
+    return pa.table({"seg": pa.array([seg] * len(counters), pa.int32()), "counter": pa.array(list(counters), pa.string()), "value": pa.array(list(counters.values()), pa.int64())})
+
+
+def evaluate(segments: DataFrame, expr, segment_bits: int = SEGMENT_BITS, prune: bool = False, with_cost: bool = False) -> DataFrame:
+    """Members (rid) of an And/Or expression, once each, or with `with_cost` the work counters of every segment (seg, counter, value). `prune` is for a stored index: `segments` is read twice."""
     expr = normalise(expr)
     ids = leaves(expr)
     mine = segments.where(F.col("list_id").isin(ids))
@@ -138,55 +185,91 @@ def evaluate(segments: DataFrame, expr, segment_bits: int = SEGMENT_BITS, prune:
         mine = mine.join(complete_segments(mine.select("seg", "list_id"), expr), "seg", "left_semi")
 
     def run(key, table):
-        seg, counters = key[0].as_py(), Counter()
-        rows = table.combine_chunks()
-        of = dict(zip(rows.column("list_id").to_pylist(), zip(rows.column("codec").to_pylist(), _sets(rows), strict=True), strict=True))
-        began = time.perf_counter_ns()
-        found = evaluate_segment(expr, of, counters)
-        counters["kernel_ns"] = time.perf_counter_ns() - began
-        if with_cost:
-            counters["members"] = len(found)
-            return pa.table({"seg": pa.array([seg] * len(counters), pa.int32()), "counter": pa.array(list(counters), pa.string()), "value": pa.array(list(counters.values()), pa.int64())})
-        return pa.table({"rid": pa.array(found + (seg << segment_bits), pa.int64())})
+        return _answer(expr, lists_of(table.combine_chunks()), key[0].as_py(), segment_bits, with_cost)
 
     picked = mine.select("seg", "list_id", "codec", "n", "n_bits", "payload", "skips")
-    return picked.groupBy("seg").applyInArrow(run, "seg int, counter string, value long" if with_cost else "rid long")
+    return picked.groupBy("seg").applyInArrow(run, _COSTS if with_cost else "rid long")
+
+
+def evaluate_postings(postings: DataFrame, expr, codec: str = "auto", segment_bits: int = SEGMENT_BITS, with_cost: bool = False, **opts) -> DataFrame:
+    """As `evaluate` over lists that are not stored: one shuffle by segment, and one task for each that encodes its lists and evaluates them. Null ids and rids are dropped."""
+    if not 16 <= segment_bits <= 31:
+        raise ValueError("segment_bits must be from 16 to 31")
+    expr = normalise(expr)
+    ids = leaves(expr)
+
+    def run(key, table):
+        which, local = table.column("which").to_numpy(), table.column("local").to_numpy()
+        order = np.argsort(which, kind="stable")
+        which, local = which[order], local[order].astype(np.int64)
+        cut = np.flatnonzero(np.diff(which, prepend=0))
+        of = {}
+        for a, b in zip(cut.tolist(), [*cut[1:].tolist(), len(which)], strict=True):
+            members = np.unique(local[a:b])
+            name = advisor.pick_segment(members) if codec == "auto" else codec
+            of[ids[which[a] - 1]] = (name, codecs.get(name).encode(members, **opts))
+        return _answer(expr, of, key[0].as_py(), segment_bits, with_cost)
+
+    which = F.array_position(F.array(*map(F.lit, ids)), F.col("list_id")).cast("int")
+    mask = (1 << segment_bits) - 1
+    mine = postings.where(F.col("list_id").isin(ids) & F.col("rid").isNotNull())
+    mine = mine.select(F.shiftright("rid", segment_bits).cast("int").alias("seg"), which.alias("which"), F.col("rid").bitwiseAND(F.lit(mask)).cast("int").alias("local"))
+    return mine.groupBy("seg").applyInArrow(run, _COSTS if with_cost else "rid long")
 
 
 def intersect(segments: DataFrame, ids: list[str], **opts) -> DataFrame:
     return evaluate(segments, And(*map(Leaf, ids)), **opts)
 
 
-FAN_IN = 64
+FAN_IN, PARTS = 64, 64
 
 
-def union(segments: DataFrame, ids: list[str], segment_bits: int = SEGMENT_BITS, fan_in: int = FAN_IN) -> DataFrame:
-    """Members of any list. More than `fan_in` lists are united in two levels, so no task holds more lists of a segment than that."""
-    if len(ids) <= fan_in:
+def union(segments: DataFrame, ids: list[str] | DataFrame, segment_bits: int = SEGMENT_BITS, fan_in: int = FAN_IN) -> DataFrame:
+    """Members of any list; `ids` may be a table (list_id) of any length. Of more than `fan_in` lists, those of one hash part are united first, all parts in one shuffle, and then the parts by a distinct."""
+    if isinstance(ids, list) and len(ids) <= fan_in:
         return evaluate(segments, Or(*map(Leaf, ids)), segment_bits)
-    groups = [ids[i : i + fan_in] for i in range(0, len(ids), fan_in)]
-    parts = [evaluate(segments, Or(*map(Leaf, g)), segment_bits) for g in groups]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out.distinct()
+    if isinstance(ids, list):
+        mine, parts = segments.where(F.col("list_id").isin(ids)), -(-len(ids) // fan_in)
+    else:
+        mine, parts = segments.join(ids.select("list_id").distinct(), "list_id", "left_semi"), PARTS
+
+    def run(key, table):
+        of = lists_of(table.combine_chunks())
+        return _answer(Or(*map(Leaf, of)), of, key[0].as_py(), segment_bits, False)
+
+    picked = mine.select("seg", F.pmod(F.xxhash64("list_id"), F.lit(parts)).cast("int").alias("part"), "list_id", "codec", "n", "n_bits", "payload", "skips")
+    return picked.groupBy("seg", "part").applyInArrow(run, "rid long").distinct()
 
 
 def difference(segments: DataFrame, a: str, b: str, segment_bits: int = SEGMENT_BITS) -> DataFrame:
     """Members of a that are not in b."""
     both = decode_lists(segments, [a, b], segment_bits)
-    return both.where(F.col("list_id") == a).select("rid").join(both.where(F.col("list_id") == b).select("rid"), "rid", "left_anti")
+    return both.where(F.col("list_id") == a).select("rid").distinct().join(both.where(F.col("list_id") == b).select("rid"), "rid", "left_anti")
 
 
 def symmetric_difference(segments: DataFrame, a: str, b: str, segment_bits: int = SEGMENT_BITS) -> DataFrame:
     """Members of exactly one of two lists."""
     both = decode_lists(segments, [a, b], segment_bits)
-    return both.groupBy("rid").agg(F.count("*").alias("n")).where("n = 1").select("rid")
+    return both.groupBy("rid").agg(F.count_distinct("list_id").alias("n")).where("n = 1").select("rid")
+
+
+def to_list(segments: DataFrame, list_id: str, segment_bits: int = SEGMENT_BITS) -> DataFrame:
+    """One list as rows of sorted ids by segment: (seg, ids)."""
+    rows = decode_lists(segments, [list_id], segment_bits)
+    return rows.groupBy(F.shiftright("rid", segment_bits).cast("int").alias("seg")).agg(F.array_sort(F.collect_set("rid")).alias("ids"))
+
+
+def to_bitmap(segments: DataFrame, list_id: str, segment_bits: int = SEGMENT_BITS) -> DataFrame:
+    """One list as built-in bitmaps: (list_id, bucket, bitmap)."""
+    return native.bitmap_index(decode_lists(segments, [list_id], segment_bits))
 
 
 def cardinality(segments: DataFrame, expr, segment_bits: int = SEGMENT_BITS) -> DataFrame:
-    """How many members an expression has (one row, `n`). A single list needs no decoding."""
+    """How many members an expression has (one row, `n`). A single list is decoded only in segments that have several rows of it."""
     expr = normalise(expr)
     if isinstance(expr, Leaf):
-        return segments.where(F.col("list_id") == expr.list_id).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n"))
+        mine = segments.where(F.col("list_id") == expr.list_id)
+        rows = mine.groupBy("seg").agg(F.count("*").alias("rows"), F.sum("n").alias("n"))
+        several = evaluate(mine.join(rows.where("rows > 1").select("seg"), "seg", "left_semi"), expr, segment_bits).agg(F.count("*").alias("n"))
+        return rows.where("rows = 1").select(F.col("n").cast("long").alias("n")).unionByName(several).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n"))
     return evaluate(segments, expr, segment_bits).agg(F.count("*").alias("n"))

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ridsets.operators import build
-from ridsets.operators.ops import encode_lists, evaluate, intersect, union
+from ridsets.operators.ops import encode_lists, evaluate_postings, union
 from ridsets.plans.algebra import And, Leaf, Or
 from ridsets.sources.shared import written
 
@@ -15,25 +15,17 @@ AND_CODEC, OR_CODEC = "chunk16", "lane_bp128_fixed"
 
 def conjunctive(df: DataFrame, predicates: dict[str, Column], codec: str = AND_CODEC) -> DataFrame:
     """Row ids that meet all predicates."""
-    return evaluate(encode_lists(build.lists_from_predicates(df, predicates), codec), And(*map(Leaf, predicates)))
+    return evaluate_postings(build.lists_from_predicates(df, predicates), And(*map(Leaf, predicates)), codec)
 
 
 def disjunctive(df: DataFrame, predicates: dict[str, Column], codec: str = OR_CODEC) -> DataFrame:
     """Row ids that meet any predicate."""
-    return evaluate(encode_lists(build.lists_from_predicates(df, predicates), codec), Or(*map(Leaf, predicates)))
-
-
-VALUES = 10_000
+    return evaluate_postings(build.lists_from_predicates(df, predicates), Or(*map(Leaf, predicates)), codec)
 
 
 def range_query(segments: DataFrame, lists: DataFrame, attr: str, low, high) -> DataFrame:
-    """Row ids whose value of an integer attribute is in [low, high]: the union of its value lists, which the catalog names."""
-    found = lists.where((F.col("attr") == attr) & F.col("val").cast("long").between(low, high)).select("list_id").limit(VALUES + 1).collect()
-    if len(found) > VALUES:
-        raise ValueError(f"over {VALUES} values in the range: index bins instead (binned_range)")
-    if not found:
-        return segments.sparkSession.createDataFrame([], "rid long")
-    return union(segments, [r[0] for r in found])
+    """Row ids whose value of an integer attribute is in [low, high]: the union of its value lists, which the catalog names, however many there are."""
+    return union(segments, lists.where((F.col("attr") == attr) & F.col("val").try_cast("long").between(low, high)).select("list_id"))
 
 
 def binned_range(df: DataFrame, col: str, low: float, high: float, edges: tuple[float, float, int], codec: str = OR_CODEC, rid: str = "rid") -> DataFrame:
@@ -55,7 +47,7 @@ def star_join(fact: DataFrame, dimensions: list[tuple[DataFrame, str, str, dict[
     for dim, fk, pk, predicates in dimensions:
         part = build.lists_from_dimension(fact, dim, fk, pk, predicates)
         postings = part if postings is None else postings.unionByName(part)
-    return evaluate(encode_lists(postings, codec), expr)
+    return evaluate_postings(postings, expr, codec)
 
 
 def topk_docs(docs: DataFrame, doc_id: str, text: str, wanted: list[str], k: int, codec: str = AND_CODEC) -> DataFrame:
@@ -63,12 +55,10 @@ def topk_docs(docs: DataFrame, doc_id: str, text: str, wanted: list[str], k: int
     words = docs.select(F.col(doc_id).cast("long").alias("rid"), F.filter(build.terms(F.col(text)), lambda t: t.isin(wanted)).alias("hits")).where(F.size("hits") > 0)
     words = written(words, "hits")  # read three times below
     lists = words.select(F.explode(F.array_distinct("hits")).alias("list_id"), "rid")
-    found = intersect(encode_lists(lists, codec), wanted)
-    total = docs.count()
-    frequency = {r[0]: r[1] for r in lists.groupBy("list_id").count().collect()}
-    import math
-
-    weight = F.create_map(*[x for t in wanted for x in (F.lit(t), F.lit(math.log(max(total, 1) / max(1, frequency.get(t, 1)))))])
-    score = F.aggregate("hits", F.lit(0.0), lambda s, t: s + F.element_at(weight, t))
-    ranked = words.join(found, "rid").select(F.col("rid").alias("doc_id"), F.round(score, 6).alias("score"))
+    found = evaluate_postings(lists, And(*map(Leaf, wanted)), codec)
+    total = docs.agg(F.greatest(F.count("*"), F.lit(1)).alias("total"))  # one row
+    often = lists.groupBy("list_id").agg(F.count("*").alias("df")).agg(F.map_from_entries(F.collect_list(F.struct("list_id", "df"))).alias("df"))  # as many as terms asked for
+    weights = F.broadcast(total.join(often).select(F.transform_values("df", lambda _, n: F.log(F.col("total") / n)).alias("weight")))
+    score = F.aggregate("hits", F.lit(0.0), lambda s, t: s + F.element_at("weight", t))
+    ranked = words.join(found, "rid").join(weights).select(F.col("rid").alias("doc_id"), F.round(score, 6).alias("score"))
     return ranked.orderBy(F.desc("score"), "doc_id").limit(k)

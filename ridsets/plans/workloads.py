@@ -6,8 +6,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ridsets.operators import build
-from ridsets.operators.ops import SEGMENT_BITS, encode_lists, evaluate
-from ridsets.plans.algebra import And, Leaf, Or, evaluate as evaluate_segment, leaves
+from ridsets.operators.ops import encode_lists, evaluate_postings, lists_of
+from ridsets.plans.algebra import And, Leaf, Or, evaluate as evaluate_segment
 from ridsets.sources import tables
 
 
@@ -87,7 +87,7 @@ FACT = {f.__name__: f for f in (ssb_q11, ssb_q21, ssb_q34, ssb_q34_wide, ssb_q41
 def run(spark: SparkSession, sf_dir: str, name: str, codec: str = "chunk16", **opts) -> DataFrame:
     """The row ids a fact workload finds."""
     postings, expr = FACT[name](spark, sf_dir)
-    return evaluate(encode_lists(postings, codec, **opts), expr)
+    return evaluate_postings(postings, expr, codec, **opts)
 
 
 WINDOWS = 5
@@ -103,43 +103,64 @@ def query_log(items: DataFrame, item_id: str = "item_id", text: str = "text") ->
     return x.select("query_id", F.posexplode("terms").alias("term_pos", "list_id"))
 
 
-LOG_TERMS = 1_000_000
+LOG_BLOCK, LOG_BITS = 64, 16
 
 
-def run_log(postings: DataFrame, log: DataFrame, how: str, codec: str = "chunk16", counts: bool = False, segment_bits: int = SEGMENT_BITS) -> DataFrame:
-    """All queries of a log in one pass: the lists the log names are encoded, and each segment answers every query. `how`: 'and' or 'or'.
+def log_uses(log: DataFrame, block: int = LOG_BLOCK) -> DataFrame:
+    """(list_id, block, uses): for each block of queries and each list they name, the queries that use it with their numbers of lists. A row is as short as a block."""
+    terms = log.select("query_id", "list_id").distinct()
+    sizes = terms.groupBy("query_id").agg(F.count("*").cast("int").alias("k"))
+    return terms.join(sizes, "query_id").groupBy("list_id", F.floor(F.col("query_id") / block).cast("int").alias("block")).agg(F.collect_list(F.struct("query_id", "k")).alias("uses"))
 
-    The log goes to the tasks with the function, so it is limited to LOG_TERMS terms.
-    """
+
+def queries_of(uses: dict[str, list[dict]], how: str) -> dict[int, object]:
+    """The expressions that can hold in a segment, from the uses of its lists: And only where all lists of a query are there."""
     named: dict[int, list[str]] = {}
-    rows = log.orderBy("query_id", "term_pos").limit(LOG_TERMS + 1).collect()
-    if len(rows) > LOG_TERMS:
-        raise ValueError(f"a log of over {LOG_TERMS} terms must be run in parts")
-    for r in rows:
-        named.setdefault(r["query_id"], []).append(r["list_id"])
+    size: dict[int, int] = {}
+    for list_id in sorted(uses):
+        for u in uses[list_id]:
+            named.setdefault(u["query_id"], []).append(list_id)
+            size[u["query_id"]] = u["k"]
     kind = And if how == "and" else Or
-    queries = {q: kind(*map(Leaf, ids)) for q, ids in named.items()}
-    wanted = log.select("list_id").distinct()
-    segments = encode_lists(postings.join(F.broadcast(wanted), "list_id", "left_semi"), codec, segment_bits)
+    return {q: kind(*map(Leaf, ids)) if len(ids) > 1 else Leaf(ids[0]) for q, ids in sorted(named.items()) if how == "or" or len(ids) == size[q]}
+
+
+def run_log(postings: DataFrame, log: DataFrame, how: str, codec: str = "chunk16", counts: bool = False, segment_bits: int = LOG_BITS, with_cost: bool = False) -> DataFrame:
+    """All queries of a log: the lists it names are encoded and joined with the blocks of queries that use them; one task answers a block in a segment. `how`: 'and' or 'or'.
+
+    Rows are (query_id, rid), or with `counts` (query_id, n), or with `with_cost` (query_id, n, kernel_ns).
+    """
+    uses = log_uses(log)
+    wanted = uses.select("list_id").distinct()
+    segments = encode_lists(postings.join(wanted, "list_id", "left_semi"), codec, segment_bits)
+    return answer_log(segments, uses, how, counts, segment_bits, with_cost)
+
+
+def answer_log(segments: DataFrame, uses: DataFrame, how: str, counts: bool = False, segment_bits: int = LOG_BITS, with_cost: bool = False) -> DataFrame:
+    """The same over encoded lists."""
 
     def answer(key, table):
+        import time
+
         import numpy as np
         import pyarrow as pa
 
-        from ridsets.operators.ops import _sets
-
         rows = table.combine_chunks()
-        of = dict(zip(rows.column("list_id").to_pylist(), zip(rows.column("codec").to_pylist(), _sets(rows), strict=True), strict=True))
-        ids, found = [], []
-        for q, expr in queries.items():
-            if any(i in of for i in leaves(expr)):
-                r = evaluate_segment(expr, of)
-                ids.append(np.full(1 if counts else len(r), q))
-                found.append(np.array([len(r)]) if counts else r + (key[0].as_py() << segment_bits))
+        of, ids, found, spent = lists_of(rows), [], [], []
+        for q, expr in queries_of(dict(zip(rows.column("list_id").to_pylist(), rows.column("uses").to_pylist(), strict=True)), how).items():
+            began = time.perf_counter_ns()
+            r = evaluate_segment(expr, of)
+            spent.append(time.perf_counter_ns() - began)
+            ids.append(np.full(1 if counts or with_cost else len(r), q))
+            found.append(np.array([len(r)]) if counts or with_cost else r + (key[1].as_py() << segment_bits))
         both = [np.concatenate(x).astype(np.int64) if x else np.zeros(0, np.int64) for x in (ids, found)]
-        return pa.table({"query_id": pa.array(both[0].astype(np.int32), pa.int32()), "rid": pa.array(both[1], pa.int64())})
+        out = {"query_id": pa.array(both[0].astype(np.int32), pa.int32()), "rid": pa.array(both[1], pa.int64())}
+        return pa.table(out | {"kernel_ns": pa.array(spent, pa.int64())} if with_cost else out)
 
-    out = segments.groupBy("seg").applyInArrow(answer, "query_id int, rid long")
+    picked = segments.select("list_id", "seg", "codec", "n", "n_bits", "payload", "skips").join(uses, "list_id")
+    out = picked.groupBy("block", "seg").applyInArrow(answer, "query_id int, rid long, kernel_ns long" if with_cost else "query_id int, rid long")
+    if with_cost:
+        return out.groupBy("query_id").agg(F.sum("rid").alias("n"), F.sum("kernel_ns").alias("kernel_ns"))
     return out.groupBy("query_id").agg(F.sum("rid").alias("n")).where("n > 0") if counts else out
 
 

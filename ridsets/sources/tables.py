@@ -24,20 +24,33 @@ SCHEMAS = {
     "conversations": "conv_id bigint, turn bigint, role string, text string",
 }
 LINEITEM_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
-_with_rid: dict[tuple[str, str], DataFrame] = {}
+_with_rid: dict[tuple, DataFrame] = {}
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.schema(SCHEMAS[name]).parquet(f"{sf_dir}/{name}.parquet")
 
 
+def signature(spark: SparkSession, path: str) -> tuple:
+    """Names, sizes and times of a table's files: another signature means other data."""
+    jvm = spark.sparkContext._jvm
+    root = jvm.org.apache.hadoop.fs.Path(path)
+    found = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).listStatus(root)
+    return tuple(sorted((f.getPath().toString(), f.getLen(), f.getModificationTime()) for f in found))
+
+
+def number_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """lineitem with `rid`, its rank by all columns, written to shared storage: the one load step that the fact workloads need."""
+    from ridsets.sources.shared import written
+
+    return written(assign_rid(load(spark, sf_dir, "lineitem"), LINEITEM_ORDER), "lineitem")
+
+
 def lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem with `rid`, its rank by all columns. Loading is not part of a query: the numbered table is written once per application and read by all."""
-    key = (spark.sparkContext.applicationId, sf_dir)
+    """The numbered lineitem. Loading is not part of a query: the table is written once per application and state of the files, and read by all."""
+    key = (spark.sparkContext.applicationId, signature(spark, f"{sf_dir}/lineitem.parquet"))
     if key not in _with_rid:
-        from ridsets.sources.shared import written
-
-        _with_rid[key] = written(assign_rid(load(spark, sf_dir, "lineitem"), LINEITEM_ORDER), "lineitem")
+        _with_rid[key] = number_lineitem(spark, sf_dir)
     return _with_rid[key]
 
 

@@ -51,7 +51,10 @@ def interval_pairs(left: DataFrame, right: DataFrame, key: str, left_ts: str, ri
 
 
 def append_segments(path: str, attr: str, rid: str = "event_id", codec: str = "chunk16"):
-    """A foreachBatch function: encodes a batch's lists into a folder of its own, so that a replayed batch replaces itself."""
+    """A foreachBatch function: encodes a batch's lists into a folder of its own, so that a replayed batch replaces itself.
+
+    Batches that touch one segment leave a row each; the operations of `ops` take their union, `ops.compacted` makes one row of them.
+    """
 
     def write(batch: DataFrame, batch_id: int) -> None:
         postings = batch.select(label(attr, F.col(attr)).alias("list_id"), F.col(rid).cast("bigint").alias("rid"))

@@ -103,8 +103,8 @@ def test_lanes_and_skips():
 def test_chunk16_threshold():
     c = get("chunk16")
     array, bitmap = c.encode(range(0, 8192, 2)), c.encode(range(0, 8194, 2))
-    assert [is_map for _, (is_map, _) in zip(*c.directory(array), strict=True)] == [False]
-    assert [is_map for _, (is_map, _) in zip(*c.directory(bitmap), strict=True)] == [True]
+    assert c.table(array).marked.tolist() == [False] and c.table(bitmap).marked.tolist() == [True]
+    assert len(array.payload) == 4 + 8 + 2 * 4096 and len(bitmap.payload) == 4 + 8 + 8192
 
 
 def edge_sets() -> dict:
@@ -176,6 +176,24 @@ def test_partitions():
     assert asked[pef.seek(e, asked)].tolist() == sorted(set(asked.tolist()) & set(v.tolist()))
 
 
+def test_partitions_as_layouts():
+    from ridsets.codecs import VARIANTS
+
+    for label, v in EDGES.items():
+        v = np.unique(np.array(list(v), dtype=np.int64))
+        for c in VARIANTS.values():
+            e = c.encode(v)
+            assert c.decode(e).tolist() == v.tolist(), (label, c.name)
+    v = np.cumsum(np.random.default_rng(1).integers(1, 40, 3000))
+    v[1500:] += 10**6
+    size = {n: len(get(n).encode(v).payload) + 8 * len(get(n).encode(v).skips) for n in VARIANTS}
+    assert size["pef_opt"] <= min(size.values())
+    for c in VARIANTS.values():
+        e, asked = c.encode(v), np.arange(0, int(v[-1]) + 50, 3)
+        assert asked[c.seek(e, asked)].tolist() == sorted(set(asked.tolist()) & set(v.tolist()))
+        assert len(e.skips) == len(partition_cuts(v, c.partition)) - 1
+
+
 def test_bad_input():
     with pytest.raises(ValueError):
         get("vb").encode([-1])

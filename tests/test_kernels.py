@@ -5,7 +5,7 @@ from collections import Counter
 import numpy as np
 import pytest
 
-from ridsets.codecs import CODECS
+from ridsets.codecs import CODECS, VARIANTS, get
 from ridsets.kernels import sets
 from ridsets.plans.advisor import recommend
 from ridsets.plans.algebra import And, Leaf, Or, evaluate, normalise, parse
@@ -17,9 +17,9 @@ SETS = {
 }
 
 
-@pytest.mark.parametrize("name", list(CODECS))
+@pytest.mark.parametrize("name", [*CODECS, *VARIANTS])
 def test_and_or(name):
-    encoded = {k: CODECS[name].encode(v) for k, v in SETS.items()}
+    encoded = {k: get(name).encode(v) for k, v in SETS.items()}
     for a in SETS:
         for b in SETS:
             for more in ((), ("runs",)):
@@ -54,6 +54,54 @@ def test_skips_save_blocks():
     assert a.tolist() == b.tolist() and on["blocks_decoded"] < off["blocks_decoded"] / 10
 
 
+def test_chunk_counters():
+    """Only bodies of common chunks are read, counted as brute force counts them."""
+    rng, c = np.random.default_rng(2), CODECS["chunk16"]
+    for k in (3, 200, 40_000):
+        a, b = np.unique(rng.integers(0, 2**26, k)), np.unique(rng.integers(0, 2**26, 60_000))
+        seen: Counter = Counter()
+        assert sets.intersect("chunk16", [c.encode(a), c.encode(b)], seen).tolist() == sorted(set(a.tolist()) & set(b.tolist()))
+        x, y = {v >> 16 for v in a.tolist()}, {v >> 16 for v in b.tolist()}
+        assert seen["chunks_read"] == 2 * len(x & y) and seen["chunks_skipped"] == len(x) + len(y) - 2 * len(x & y)
+
+
+def test_far_chunks_cost_less_than_decoding():
+    """At a size ratio of 1000 an intersection of chunks is quicker than decoding the longer list."""
+    from ridsets import measure
+
+    cost = measure.kernel_costs(measure.draw("uniform", 1000, 2**31 - 1, 7), measure.draw("uniform", 1_000_000, 2**31 - 1), "chunk16", 7)
+    assert cost["and_ms"] < cost["decompress_ms"]
+
+
+def test_realignment_keeps_runs(monkeypatch):
+    """Bitmaps of different segment lengths meet on the run form: no list is expanded before the answer."""
+    from ridsets.kernels import runs
+
+    c = CODECS["varseg"]
+    sparse, dense = np.arange(0, 2**20, 4096), np.flatnonzero(np.random.default_rng(3).random(2**16) < 0.4)
+    a, b = c.encode(sparse), c.encode(dense)
+    assert c.segment_length(a) != c.segment_length(b)
+    for width in (28, 14, 7):
+        x = runs.from_values(dense, 28)
+        assert runs.to_values(runs.narrowed(x, width)).tolist() == dense.tolist()
+    monkeypatch.setattr(runs, "from_values", None)
+    assert sets.intersect("varseg", [a, b]).tolist() == sorted(set(sparse.tolist()) & set(dense.tolist()))
+    assert sets.union("varseg", [a, b]).tolist() == sorted(set(sparse.tolist()) | set(dense.tolist()))
+
+
+def test_chain():
+    from ridsets.kernels.runs import chain
+
+    rng = np.random.default_rng(6)
+    for n in (0, 1, 2, 77, 1000):
+        step = np.arange(n) + rng.integers(1, 9, n)
+        want, at = [], 0
+        while at < n:
+            want.append(at)
+            at = int(step[at])
+        assert chain(step).tolist() == want
+
+
 def test_algebra():
     assert normalise(And(Leaf("a"), And(Leaf("b"), Leaf("a")))) == And(Leaf("a"), Leaf("b"))
     assert parse("a & (b)") == And(Leaf("a"), Leaf("b")) and parse("k=1 | k=2") == Or(Leaf("k=1"), Leaf("k=2"))
