@@ -27,12 +27,19 @@ def lists_from_predicates(df: DataFrame, predicates: dict[str, Column], rid: str
 BROADCAST_ROWS = 2_000_000
 
 
-def lists_from_dimension(fact: DataFrame, dim: DataFrame, fk: str, pk: str, predicates: dict[str, Column], rid: str = "rid", broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
-    """Fact rows whose dimension row meets a predicate, one list for each. The dimension is broadcast if its filtered keys are few, else both sides are shuffled."""
+def lists_from_dimension(fact: DataFrame, dim: DataFrame, fk: str, pk: str, predicates: dict[str, Column], rid: str = "rid", broadcast_rows: int = BROADCAST_ROWS, how: str = "measured") -> DataFrame:
+    """Fact rows whose dimension row meets a predicate, one list for each.
+
+    `how` tells who chooses the join: 'measured' broadcasts the filtered keys if a count finds few of them, and shuffles both sides beyond; 'adaptive' leaves it to the planner, whose
+    threshold is checked against the size that the filtered keys turn out to have; 'shuffle_hash' and 'merge' are hints.
+    """
     names = F.array_compact(F.array(*[F.when(p, F.lit(n)) for n, p in predicates.items()]))
     keys = dim.select(F.col(pk).alias(fk), F.explode(names).alias("list_id")).distinct()
-    few = keys.limit(broadcast_rows + 1).count() <= broadcast_rows
-    return fact.select(fk, F.col(rid).cast("bigint").alias("rid")).join(F.broadcast(keys) if few else keys, fk).select("list_id", "rid")
+    if how == "measured" and keys.limit(broadcast_rows + 1).count() <= broadcast_rows:
+        keys = F.broadcast(keys)
+    elif how in ("shuffle_hash", "merge"):
+        keys = keys.hint(how)
+    return fact.select(fk, F.col(rid).cast("bigint").alias("rid")).join(keys, fk).select("list_id", "rid")
 
 
 def terms(text: Column) -> Column:

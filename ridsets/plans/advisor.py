@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -31,6 +33,35 @@ def recommend(n: int, d: int, distribution: str = "uniform", workload: str = "sp
     return _BY_WORK[workload]
 
 
+def published(text: str) -> list[tuple[str, str, int, str, float]]:
+    """(table, law, members, layout, value) of the tables of milliseconds in a Markdown document whose columns are 'law size' and whose rows are layouts; a size is a number with M or B behind it."""
+    out, table, heads = [], "", []
+    for line in text.splitlines():
+        if line.startswith("#"):
+            table, heads = line.lstrip("# "), []
+        cells = [c.strip(" `") for c in line.strip().strip("|").split("|")] if line.startswith("|") else []
+        if cells and not heads:
+            heads = cells
+        elif cells and _SIZE.search(" ".join(heads)):
+            for head, cell in zip(heads[1:], cells[1:], strict=False):
+                at = _SIZE.search(head)
+                if at and re.fullmatch(r"[\d.,]+", cell):
+                    out.append((table, at.group(1).lower(), int(at.group(2)) * {"M": 10**6, "B": 10**9}[at.group(3)], cells[0], float(cell.replace(",", ""))))
+    return out
+
+
+_SIZE = re.compile(r"([a-z]+) (\d+)([MB])\b", re.IGNORECASE)
+
+
+def from_tables(rows: list[tuple[str, str, int, str, float]], table: str, law: str, n: int, layouts: tuple[str, ...] = COMPETITIVE) -> str:
+    """The quickest of some layouts by a published table (see `published`), at the size nearest to n in proportion."""
+    mine = [r for r in rows if table in r[0] and r[1] == law and r[3] in layouts]
+    if not mine:
+        raise ValueError(f"no figures for {law} in {table!r}")
+    size = min({r[2] for r in mine}, key=lambda x: abs(np.log(x / n)))
+    return min((r[4], r[3]) for r in mine if r[2] == size)[1]
+
+
 def recommend_column(n: Column, d: Column, distribution: str = "uniform", workload: str = "space") -> Column:
     """The printed rules as an expression over a catalog."""
     if workload != "space" or distribution not in ("uniform", "markov"):

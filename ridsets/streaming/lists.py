@@ -91,3 +91,44 @@ def segment_state(postings: DataFrame, codec: str = "chunk16", segment_bits: int
     mask = (1 << segment_bits) - 1
     rows = postings.select("list_id", F.shiftright("rid", segment_bits).cast("int").alias("seg"), F.col("rid").bitwiseAND(F.lit(mask)).cast("int").alias("local"))
     return rows.groupBy("list_id", "seg").applyInPandasWithState(run, "list_id string, seg int, n int, payload binary", "members binary", "update", "NoTimeout")
+
+
+def closed_segments(postings: DataFrame, ts: str = "ts", idle: str = "1 hour", codec: str = "chunk16", segment_bits: int = 20) -> DataFrame:
+    """Every (list_id, seg, n, payload) once, encoded when it is full or when the watermark has passed its last event by `idle`; its state goes then. Output mode 'append'.
+
+    `postings` has list_id, rid and a watermarked event time. A segment that gets members after it closed is closed again with the new ones, and `ops.lists_of` unites the rows.
+    """
+    import pandas as pd
+
+    from ridsets import codecs
+
+    full, wait = 1 << segment_bits, int(pd.Timedelta(idle).total_seconds() * 1000)
+
+    def run(key, batches, state):
+        held = np.frombuffer(state.get[0], "<u4").astype(np.int64) if state.exists else np.zeros(0, np.int64)
+        last = state.get[1] if state.exists else 0
+        if not state.hasTimedOut:
+            for b in batches:
+                held = np.union1d(held, b["local"].to_numpy(np.int64))
+                last = max(last, int(b["ms"].max()))
+            if len(held) < full:
+                state.update((held.astype("<u4").tobytes(), last))
+                state.setTimeoutTimestamp(max(last + wait, state.getCurrentWatermarkMs() + 1))
+                return
+        state.remove()
+        e = codecs.get(codec).encode(held)
+        yield pd.DataFrame({"list_id": [key[0]], "seg": [key[1]], "n": [e.n], "payload": [e.payload]})
+
+    mask = full - 1
+    rows = postings.select("list_id", F.shiftright("rid", segment_bits).cast("int").alias("seg"), F.col("rid").bitwiseAND(F.lit(mask)).cast("int").alias("local"), F.unix_millis(ts).alias("ms"), ts)
+    return rows.groupBy("list_id", "seg").applyInPandasWithState(run, "list_id string, seg int, n int, payload binary", "members binary, last long", "append", "EventTimeTimeout")
+
+
+def with_static(stream: DataFrame, table: DataFrame, key: str) -> DataFrame:
+    """A stream's rows with the columns of a table that does not change while the query runs; rows without a partner stay."""
+    return stream.join(table, key, "left")
+
+
+def late_rows(query) -> int:
+    """Rows that a query's stateful operators dropped behind the watermark, in the progress that Spark still keeps."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in p["stateOperators"])
