@@ -532,6 +532,34 @@ def test_rare_words_enter_the_score(spark, monkeypatch):
         assert a[:2] == b[:2] and np.allclose(a[2:], b[2:], atol=2e-3)
 
 
+def test_training_share_grows_and_is_gathered_whole(spark, monkeypatch):
+    """Counts and points of subwords are those of all rows of the share, and so is the mean of the weights."""
+    from ridsets.llm import lm_scores as lm
+    from ridsets.llm.attention_lm import COLUMNS, INPUT_CLASSES, AttentionModel, Axes, Classes
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", (F.col("doc_id") % 10 == 0).alias("held_out"), "text")
+    shared, subwords = spark.sparkContext.broadcast(byte_bpe()), lm.Subwords(byte_bpe())
+    sizes = []
+    for every in (1, 4):
+        monkeypatch.setattr(lm, "TRAIN_EVERY", every)
+        sizes.append(lm.training_share(docs, -(2**63)).count())
+    assert sizes[0] == docs.where("not held_out").count() and sizes[1] > sizes[0] / 6
+    texts, last = lm.sampled(docs, 50)
+    share = lm.training_share(docs, last)
+    assert len(texts) == 50 and set(texts) <= {r["text"] for r in share.collect()}
+    tokens, bounds = lm.streams(texts, subwords)
+    axes = Axes(tokens, bounds, subwords.size)
+    n, sums = lm.gathered(share, shared, spark.sparkContext.broadcast(axes))
+    every_text = lm.streams([r["text"] for r in share.collect()], subwords)
+    a, b = axes.gather(*every_text)
+    assert (n == a).all() and np.allclose(sums, b, atol=1e-2)
+    classes = Classes(tokens, bounds, subwords.starts_word(), gathered=(n, sums))
+    model = AttentionModel(classes, n.astype(float), np.zeros((INPUT_CLASSES, COLUMNS)), subwords.end)
+    before = model.log_probs(*every_text)[0].sum()
+    lm.trained(model, share, shared)
+    assert model.log_probs(*every_text)[0].sum() > before
+
+
 def test_weight_is_fitted_on_the_whole_sample(spark, monkeypatch):
     from ridsets.llm import lm_scores as lm
 
