@@ -1,16 +1,17 @@
 """Removal of repeated spans: Rabin-Karp hashes of every window of WINDOW words, first occurrence kept.
 
-Documents are cut into chunks that follow the order of their ids. Each chunk sends the sorted distinct hashes of its windows, packed
+Documents are cut into chunks by ranges of their ids: equal ranges as a rule, and finer ones where ids lie so close that a range holds more than twice the wanted bytes; what is broadcast for that is a
+number for each such range, and there are at most half as many as wanted chunks. Each chunk sends the sorted distinct hashes of its windows, packed
 and split by their leading bits into buckets; a bucket marks the hashes that a smaller chunk also holds and
 sends one bit for each back; with those bits the chunk knows of all its windows which start earlier elsewhere, and merges them into maximal
 intervals of words to remove. A hash leaves a chunk once however often it repeats there, so a passage that every document holds costs a bucket one
-entry for each chunk. All counts are over all windows; nothing is sampled or cut.
+entry for each chunk. Chunks and buckets both grow with the input up to a bound, so that a message still holds some tens of hashes at 1e14 bytes. All counts are over all windows; nothing is sampled or cut.
 
 Hashes have 64 bits: leading bits pick the bucket, the other 56 are sent. Windows are judged on the input, not on what is left.
 
 Edge cases: null and empty texts have no words and the digest of the empty text; documents shorter than a window lose nothing;
 repeated rows of one id follow each other in the order of their text, so all but the first lose what they share; a null id
-sorts first; an empty table gives an empty one; other columns are not looked at.
+sorts first; rows of one id, or without one, are one chunk; an empty table gives an empty one; other columns are not looked at.
 """
 
 from __future__ import annotations
@@ -27,19 +28,34 @@ from pyspark.sql import functions as F
 from ridsets.llm.textops import Words, as_buffer, slices, window_hashes
 
 WINDOW = 20
-CHUNK_BYTES, MOST_CHUNK_BYTES, BUCKET_BYTES = 8 << 20, 64 << 20, 16 << 20
+CHUNK_BYTES, MOST_CHUNK_BYTES = 8 << 20, 64 << 20
+BUCKET_BYTES, MOST_BUCKET_BYTES = 16 << 20, 256 << 20
+FINER = 4  # bits by which a range that holds too much is cut
+PIECE = 4_000_000  # hashes of a bucket sorted at once
 WINDOW_BASE = 0x9FB21C651E98DF25
 
 
-def _chunk_of(key: Column, cuts: list[int]) -> Column:
-    """How many of the ascending cuts are at or below the key, by binary search over a literal array."""
-    if not cuts:
-        return F.lit(0)
-    steps = len(cuts).bit_length()
-    padded = cuts + [2**63 - 1] * (2**steps - 1 - len(cuts))
-    table = F.lit(padded).cast("array<bigint>")
-    halves = F.array(*[F.lit(1 << s) for s in range(steps - 1, -1, -1)])
-    return F.aggregate(halves, F.lit(0), lambda low, half: F.when(F.element_at(table, low + half) <= key, low + half).otherwise(low))
+def _start(key: Column, shift: int) -> Column:
+    """The first key of the range of 2**shift keys that holds a key."""
+    return F.shiftleft(F.shiftright(key, shift), shift)
+
+
+def chunked(docs: DataFrame, wanted: int, low: int, high: int, total: int) -> DataFrame:
+    """docs with the first id of their chunk's range; null ids have the least number."""
+    n = max(1, -(-total // wanted))
+    shift = max(0, (high - low).bit_length() - (n - 1).bit_length()) if n > 1 else 64
+    if shift >= 64:
+        return docs.withColumn("chunk", F.lit(-(2**63)))
+    out = docs.withColumn("chunk", _start(F.col("doc_id"), shift))
+    while shift:
+        heavy = out.where("chunk is not null").groupBy("chunk").agg(F.sum(F.octet_length("text")).alias("bytes"), F.min("doc_id").alias("a"), F.max("doc_id").alias("b"))
+        heavy = [r["chunk"] for r in heavy.where(F.col("bytes") > 2 * wanted).where("a < b").select("chunk").collect()]
+        if not heavy:
+            break
+        shift = max(0, shift - FINER)
+        crowded = F.broadcast(docs.sparkSession.createDataFrame([(h, True) for h in heavy], "chunk long, crowded boolean"))
+        out = out.join(crowded, "chunk", "left").select("doc_id", "text", F.when(F.col("crowded"), _start(F.col("doc_id"), shift)).otherwise(F.col("chunk")).alias("chunk"))
+    return out.withColumn("chunk", F.coalesce("chunk", F.lit(-(2**63))))
 
 
 def _ordered(table: pa.Table) -> pa.Table:
@@ -67,32 +83,32 @@ def _sender(size: int, bits: int):
     def run(key, table):
         windows, _, _ = _chunk_windows(_ordered(table).column("text").combine_chunks(), size)
         distinct = np.unique(windows)
-        edges = np.searchsorted(distinct >> np.uint64(64 - bits), np.arange((1 << bits) + 1, dtype=np.uint64))
+        of = (distinct >> np.uint64(64 - bits)).astype(np.int32)
         packed = np.ascontiguousarray(distinct.view(np.uint8).reshape(-1, 8)[:, :7])
-        rows = [b for b in range(1 << bits) if edges[b] < edges[b + 1]]
-        return pa.table(
-            {
-                "chunk": pa.array([key[0].as_py()] * len(rows), pa.int32()),
-                "bucket": pa.array(rows, pa.int32()),
-                "hashes": pa.array([packed[edges[b] : edges[b + 1]].tobytes() for b in rows], pa.binary()),
-            }
-        )
+        first = np.flatnonzero(np.diff(of, prepend=-1))
+        edges = (7 * np.append(first, len(of))).astype(np.int64)
+        blobs = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(first), [None, pa.py_buffer(edges), pa.py_buffer(packed)])
+        return pa.table({"chunk": pa.array(np.full(len(first), key[0].as_py(), np.int64)), "bucket": pa.array(of[first]), "hashes": blobs.cast(pa.binary())})
 
     return run
 
 
 def _judge(key, table):
     """Bucket to one bit for each hash: is it in a smaller chunk too?"""
-    table = table.sort_by("chunk")
-    blobs = table.column("hashes").to_pylist()
-    lengths = [len(b) // 7 for b in blobs]
-    wide = np.zeros((sum(lengths), 8), np.uint8)
-    wide[:, :7] = np.frombuffer(b"".join(blobs), np.uint8).reshape(-1, 7)
-    values = wide.view(np.uint64).ravel()
-    order = np.argsort(values, kind="stable")
-    later = np.zeros(len(values), dtype=bool)
-    ranked = values[order]
-    later[order[1:]] = ranked[1:] == ranked[:-1]
+    table = table.sort_by("chunk").combine_chunks()
+    blobs = table.column("hashes")
+    lengths = (pa.compute.binary_length(blobs).to_numpy() // 7).astype(np.int64)
+    raw = np.frombuffer(b"".join(blobs.to_pylist()), np.uint8).reshape(-1, 7)
+    later = np.zeros(len(raw), dtype=bool)
+    parts = 1 if len(raw) <= PIECE else 256
+    for part in range(parts):  # a large bucket by the hashes' next byte
+        at = np.arange(len(raw)) if parts == 1 else np.flatnonzero(raw[:, 6] == part)
+        wide = np.zeros((len(at), 8), np.uint8)
+        wide[:, :7] = raw if parts == 1 else raw[at]
+        values = wide.view(np.uint64).ravel()
+        order = np.argsort(values, kind="stable")
+        ranked = values[order]
+        later[at[order[1:]]] = ranked[1:] == ranked[:-1]
     edges = np.concatenate([[0], np.cumsum(lengths)])
     return pa.table({"chunk": table.column("chunk"), "bucket": table.column("bucket"), "bits": pa.array([np.packbits(later[a:b]).tobytes() for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary()), "n": pa.array(lengths, pa.int32())})
 
@@ -159,14 +175,14 @@ def _digests_of(size: int):
 
 def _run(df: DataFrame, id_col: str, text_col: str, size: int, finish, ddl: str) -> DataFrame:
     docs = df.select(df[id_col].cast("long").alias("doc_id"), df[text_col].alias("text"))
-    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    low, high, total = docs.agg(F.min("doc_id"), F.max("doc_id"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
     chunk_bytes = min(MOST_CHUNK_BYTES, max(CHUNK_BYTES, total >> 10))
-    n, bits = -(-total // chunk_bytes), max(8, (total // BUCKET_BYTES).bit_length())
-    cuts = docs.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)], max(10_000, 20 * n))).first()[0] if n > 1 else []
-    chunked = docs.select(_chunk_of(F.col("doc_id"), sorted(set(cuts or []))).alias("chunk"), "doc_id", "text")
-    sent = chunked.groupBy("chunk").applyInArrow(_sender(size, bits), "chunk int, bucket int, hashes binary")
-    answers = sent.groupBy("bucket").applyInArrow(_judge, "chunk int, bucket int, bits binary, n int")
-    return chunked.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(finish(size), ddl)
+    bucket_bytes = min(MOST_BUCKET_BYTES, max(BUCKET_BYTES, total >> 18))
+    bits = max(8, (total // bucket_bytes).bit_length())
+    rows = chunked(docs, chunk_bytes, low or 0, high or 0, total).select("chunk", "doc_id", "text")
+    sent = rows.groupBy("chunk").applyInArrow(_sender(size, bits), "chunk long, bucket int, hashes binary")
+    answers = sent.groupBy("bucket").applyInArrow(_judge, "chunk long, bucket int, bits binary, n int")
+    return rows.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(finish(size), ddl)
 
 
 def remove_repeats(df: DataFrame, id_col: str, text_col: str, size: int = WINDOW) -> DataFrame:

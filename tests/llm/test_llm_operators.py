@@ -604,6 +604,22 @@ def test_repeated_spans(spark, odd, none, monkeypatch):
     assert m.remove_repeats(none, "doc_id", "text").count() == 0
 
 
+def test_crowded_ids_are_cut_finer(spark, monkeypatch):
+    """Ids that lie close together but for a few far ones: chunks stay small, and results are those of brute force, also where a bucket is sorted in pieces."""
+    from ridsets.llm import repeated_spans as m
+
+    monkeypatch.setattr(m, "PIECE", 50)
+    rows = [(d * d if d < 190 else d * 2**50, t) for d, t in texts_of(documents(spark))] + [(-(2**63), "a " * 50), (2**63 - 1, "a " * 55), (None, "b " * 60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    total = sum(len((t or "").encode()) for _, t in rows)
+    cut = m.chunked(df, 40_000, min(d for d, _ in rows if d is not None), max(d for d, _ in rows if d is not None), total)
+    sizes = cut.groupBy("chunk").agg(F.sum(F.octet_length("text")).alias("bytes"), F.countDistinct("doc_id").alias("ids")).collect()
+    assert len(sizes) > 10 and all(r["bytes"] <= 80_000 or r["ids"] < 2 for r in sizes)
+    monkeypatch.setattr(m, "CHUNK_BYTES", 40_000)
+    got = m._run(df, "doc_id", "text", 20, m._digests_of, "doc_id long, n_words long, n_removed long, kept_sha256 string").collect()
+    assert sorted(map(str, map(tuple, got))) == sorted(map(str, brute_spans(rows)))
+
+
 # -- 6 sharding ------------------------------------------------------------------------------------------------------
 
 
