@@ -34,11 +34,12 @@ def recommend(n: int, d: int, distribution: str = "uniform", workload: str = "sp
 
 
 def published(text: str) -> list[tuple[str, str, int, str, float]]:
-    """(table, law, members, layout, value) of the tables of milliseconds in a Markdown document whose columns are 'law size' and whose rows are layouts; a size is a number with M or B behind it."""
+    """(table, law, members, layout, value) of the tables of milliseconds in a Markdown document whose columns are 'law size' and whose rows are layouts; a size is a number with M or B behind it,
+    and a table is known by the last line of text before it."""
     out, table, heads = [], "", []
     for line in text.splitlines():
-        if line.startswith("#"):
-            table, heads = line.lstrip("# "), []
+        if not line.startswith("|"):
+            table, heads = line.strip("# ") or table, []
         cells = [c.strip(" `") for c in line.strip().strip("|").split("|")] if line.startswith("|") else []
         if cells and not heads:
             heads = cells

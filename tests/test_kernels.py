@@ -110,6 +110,17 @@ def test_algebra():
             parse(bad)
 
 
+def test_advice_from_a_published_table():
+    from ridsets.plans.advisor import from_tables, published
+
+    text = "# Figures\n\nUnion\n\n| codec | uniform 1M | uniform 1B |\n|---|---|---|\n| `chunk16` | 4.5 | 1,300.0 |\n| `lane_bp128_fixed` | 1.5 | 1,400 |\n| `wah` | 1.0 | - |\n\nOther\n\n| a | b |\n|---|---|\n| x | 1 |\n"
+    rows = published(text)
+    assert rows[0] == ("Union", "uniform", 10**6, "chunk16", 4.5) and len(rows) == 5
+    assert from_tables(rows, "Union", "uniform", 2 * 10**6) == "lane_bp128_fixed" and from_tables(rows, "Union", "uniform", 10**8) == "chunk16"
+    with pytest.raises(ValueError):
+        from_tables(rows, "Union", "zipf", 10)
+
+
 def test_advice():
     assert recommend(10, 1000) == "lane_patched_full" and recommend(500, 1000) == "chunk16"
     assert recommend(500, 1000, "zipf") == "lane_patched_full" and recommend(1, 9, workload="union") == "lane_bp128_fixed" and recommend(1, 9, workload="star") == "chunk16"

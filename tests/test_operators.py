@@ -181,3 +181,88 @@ def test_gaps_across_segments(spark):
     df = spark.createDataFrame([("a", int(v)) for v in values] + [("b", 5)], "list_id string, rid bigint")
     got = sorted((r["list_id"], r["pos"], r["rid"], r["gap"], r["block"]) for r in native.with_gaps(df, 8).collect())
     assert got == [("a", i, v, v - (values[i - 1] if i else 0), i // 128) for i, v in enumerate(values)] + [("b", 0, 5, 5, 0)]
+
+
+def test_appended_batches_are_united(spark, tmp_path):
+    """Rows of one (list, segment) from several batches count together in every operation."""
+    def batch(pairs):
+        return spark.createDataFrame(pairs, "k string, event_id long")
+
+    add = streaming.append_segments(str(tmp_path / "index"), "k", codec="vb")
+    add(batch([("x", 1), ("x", 2), ("y", 1)]), 0)
+    add(batch([("x", 3), ("y", 2), ("y", 3), ("x", 2)]), 1)
+    seg = streaming.read_appended(spark, str(tmp_path / "index"))
+    whole = ops.compacted(seg)
+    for s in (seg, whole):
+        assert rids(ops.intersect(s, ["k=x", "k=y"])) == rids(ops.union(s, ["k=x", "k=y"])) == [1, 2, 3]
+        assert rids(ops.evaluate(s, parse("k=x & (k=y | k=z)"), prune=True)) == [1, 2, 3]
+        assert rids(ops.difference(s, "k=x", "k=z")) == [1, 2, 3] and rids(ops.symmetric_difference(s, "k=x", "k=y")) == []
+        assert ops.cardinality(s, parse("k=x")).first()[0] == ops.cardinality(s, parse("k=x & k=y")).first()[0] == 3
+        assert rids(ops.union(s, s.select("list_id"))) == [1, 2, 3]
+        s.createOrReplaceTempView("grown_segments")
+        sqlfuncs.register(spark)
+        assert rids(spark.sql("select rid from rl_query(table(grown_segments), 'k=x & k=y')")) == [1, 2, 3]
+    assert seg.count() == 4 and whole.count() == 2
+
+
+@pytest.mark.parametrize("name", ["ssb_q11", "ssb_q41", "star_join", "conjunctive", "graph_common"])
+def test_one_python_stage_for_lists_that_are_not_stored(spark, name):
+    """Behind the builders: one exchange by segment, one Python stage, which encodes and evaluates."""
+    from ridsets import registry
+
+    out = registry.queries()[name](spark, SF)
+    out.collect()
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("FlatMapGroupsInArrow") == 1 and "MapInArrow" not in plan.replace("FlatMapGroupsInArrow", "")
+    physical = out._jdf.queryExecution().sparkPlan().toString()
+    assert physical.count("FlatMapGroupsInArrow") == 1
+    executed = out._jdf.queryExecution().executedPlan().toString()
+    assert executed.split("Final Plan")[-1].split("Initial Plan")[0].count("Exchange hashpartitioning(seg") == 1
+
+
+def test_log_answers_by_blocks_and_segments(spark):
+    """Queries of a log over several segments and blocks, against sets."""
+    from ridsets.plans import workloads
+
+    rng = np.random.default_rng(9)
+    lists = {f"t{k}": np.unique(rng.integers(0, 1 << 18, 3000 * (k % 4 + 1))) for k in range(12)}
+    postings = spark.createDataFrame([(n, int(r)) for n, v in lists.items() for r in v], "list_id string, rid bigint")
+    queries = {q: sorted({f"t{x}" for x in rng.integers(0, 13, 3)}) for q in range(200)}
+    log = spark.createDataFrame([(q, p, t) for q, ts in queries.items() for p, t in enumerate(ts)], "query_id int, term_pos int, list_id string")
+    sets_of = {n: set(v.tolist()) for n, v in lists.items()} | {"t12": set()}
+    both = {(r["query_id"], r["rid"]) for r in workloads.run_log(postings, log, "and").collect()}
+    assert both == {(q, r) for q, ts in queries.items() for r in set.intersection(*(sets_of[t] for t in ts))}
+    counts = {r["query_id"]: r["n"] for r in workloads.run_log(postings, log, "or", "vb", counts=True).collect()}
+    assert counts == {q: n for q, ts in queries.items() if (n := len(set.union(*(sets_of[t] for t in ts))))}
+    timed = workloads.run_log(postings, log, "and", with_cost=True).collect()
+    assert sum(r["n"] for r in timed) == len(both) and all(r["kernel_ns"] > 0 for r in timed)
+
+
+def test_closed_segments_and_late_rows(spark, tmp_path):
+    """Segments close behind the watermark, each once, with all that came before; late rows are dropped and counted; a stream meets a table."""
+    from ridsets.codecs import get
+    from ridsets.model import Encoded
+
+    rows = [(k, f"2024-01-01 {k // 60:02d}:{k % 60:02d}:00", "ab"[k % 2]) for k in range(300)] + [(400, "2024-01-02 12:00:00", "a")]
+    path = tmp_path / "in"
+    def put(name, part):
+        spark.createDataFrame(part, "event_id long, ts string, kind string").coalesce(1).write.parquet(str(path / name))
+
+    put("a", rows)
+    put("b", [(500, "2024-01-02 12:30:00", "a")])
+    names = spark.createDataFrame([("a", "first")], "kind string, name string")
+    stream = spark.readStream.schema("event_id long, ts string, kind string").option("maxFilesPerTrigger", 1).parquet(str(path / "*"))
+    stream = streaming.with_static(streaming.with_event_time(stream, late="10 minutes"), names, "kind")
+    lists = stream.select(build.label("kind", F.col("kind")).alias("list_id"), F.col("event_id").alias("rid"), "ts")
+    query = streaming.closed_segments(lists, idle="1 hour").writeStream.format("memory").queryName("closed").outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    got = {}
+    for r in spark.table("closed").collect():
+        got.setdefault((r["list_id"], r["seg"]), []).append(get("chunk16").decode(Encoded(bytes(r["payload"]), r["n"], 0)).tolist())
+    assert got[("kind=b", 0)][0] == [k for k in range(300) if k % 2]
+    assert [k for k, v in got.items() if len(v) > 1] == []
+    put("c", [(600, "2024-01-01 00:00:00", "b")])
+    windows = streaming.window_lists(streaming.with_event_time(spark.readStream.schema("event_id long, ts string, kind string").option("maxFilesPerTrigger", 1).parquet(str(path / "*")), late="10 minutes"), "kind")
+    query = windows.writeStream.format("memory").queryName("late_windows").outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert streaming.late_rows(query) == 1
