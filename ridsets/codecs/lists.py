@@ -10,7 +10,7 @@ from __future__ import annotations
 import numpy as np
 
 from ridsets.codecs.base import Codec, pack_lanes, pack_rows, unpack_lanes, unpack_rows, widths_of
-from ridsets.codecs.wordpack import LAYOUTS_16, pack_words, spread
+from ridsets.codecs.wordpack import FEW, LAYOUTS_16, pack_words, packed_words, spread, word_counts
 from ridsets.kernels.runs import ramp
 from ridsets.model import BLOCK, Encoded, as_set
 
@@ -379,13 +379,27 @@ class PatchedSplit(WidthCodec):
 
     name, regular = "patched_split", 0.9
 
-    def _block(self, row: np.ndarray, b: int) -> tuple[bytes, bytes]:
-        places = np.flatnonzero(row >> b)
-        if not len(places):
-            return bytes([b, 0, 0, 0]), b""
-        where = pack_words(np.diff(places, prepend=-1), LAYOUTS_16)
-        high = pack_words(row[places] >> b, LAYOUTS_16)
-        return bytes([b, len(places), len(where) // 4, len(high) // 4]), where + high
+    @staticmethod
+    def _sides(rows: np.ndarray, width: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Exceptions of each row, and of all rows one behind the other, gaps between their places and their high bits."""
+        row, place = np.nonzero(rows >> width[:, None])
+        counts = np.bincount(row, minlength=len(rows))
+        gap = np.diff(place, prepend=-1)
+        first = np.flatnonzero(np.diff(row, prepend=-1))
+        gap[first] = place[first] + 1
+        return counts, gap, rows[row, place] >> width[row]
+
+    def _packed(self, rows: np.ndarray, width: np.ndarray) -> list[tuple[bytes, bytes]]:
+        """Header and side arrays of each row."""
+        counts, gap, high = self._sides(rows, width)
+        parts = []
+        for v in (gap, high):
+            if len(v) <= FEW:
+                cuts = np.append(0, np.cumsum(counts)).tolist()
+                parts.append([pack_words(v[a:b], LAYOUTS_16) for a, b in zip(cuts[:-1], cuts[1:], strict=True)])
+            else:
+                parts.append(packed_words(v, counts, LAYOUTS_16))
+        return [(bytes([b, n, len(x) // 4, len(y) // 4]), x + y) for b, n, x, y in zip(width.tolist(), counts.tolist(), *parts, strict=True)]
 
     def _widths_of(self, rows: np.ndarray) -> np.ndarray:
         k = _regular(self.regular) - 1
@@ -395,7 +409,7 @@ class PatchedSplit(WidthCodec):
     def pack(self, source, **opts):
         rows, _ = _blocks(source)
         width = self._widths_of(rows)
-        sides = [self._block(row, int(b)) for row, b in zip(rows, width, strict=True)]
+        sides = self._packed(rows, width)
         out = [b""] * len(rows)
         for b in np.unique(width).tolist():
             at = np.flatnonzero(width == b)
@@ -436,20 +450,26 @@ class PatchedOpt(PatchedSplit):
     name = "patched_opt"
 
     def _widths_of(self, rows):
+        """All blocks try one bit less at a time, as long as a bound on the size leaves it open."""
         most, need = widths_of(rows.max(1)), widths_of(rows)
-        out = most.copy()
-        for i, row in enumerate(rows):
-            best = 16 * int(most[i])
-            for b in range(int(most[i]) - 1, max(-1, int(most[i]) - 29), -1):
-                over = need[i] - b
-                places = np.flatnonzero(over > 0)
-                # Two arrays of words, 28 bits each at best; a gap between places has one bit at least.
-                least = -(-int(over[places].sum()) // 28) + -(-len(places) // 28)
-                if 16 * b + 4 * least >= best:
-                    continue
-                size = 16 * b + len(self._block(row, b)[1])
-                if size < best:
-                    best, out[i] = size, b
+        out, best = most.copy(), 16 * most
+        for less in range(1, min(int(most.max()), 28) + 1):
+            b = most - less
+            over = np.maximum(need - b[:, None], 0)
+            # Two arrays of words, 28 bits each at best; a gap between places has one bit at least.
+            least = -(-over.sum(1) // 28) - (-(over > 0).sum(1) // 28)
+            at = np.flatnonzero((b >= 0) & (16 * b + 4 * least < best))
+            if not len(at):
+                continue
+            counts, gap, high = self._sides(rows[at], b[at])
+            if len(gap) <= FEW:
+                cuts = np.append(0, np.cumsum(counts)).tolist()
+                words = np.array([sum(len(pack_words(v[x:y], LAYOUTS_16)) // 4 for v in (gap, high)) for x, y in zip(cuts[:-1], cuts[1:], strict=True)])
+            else:
+                words = word_counts(gap, counts, LAYOUTS_16) + word_counts(high, counts, LAYOUTS_16)
+            size = 16 * b[at] + 4 * words
+            better = size < best[at]
+            best[at[better]], out[at[better]] = size[better], b[at[better]]
         return out
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 from ridsets.codecs.base import widths_of
-from ridsets.kernels.runs import ramp
+from ridsets.kernels.runs import chain, ramp
 
 # Fixed values: (count, bits) runs of the layouts, most values first.
 LAYOUTS_9 = [[(28, 1)], [(14, 2)], [(9, 3)], [(7, 4)], [(5, 5)], [(4, 7)], [(3, 9)], [(2, 14)], [(1, 28)]]
@@ -56,25 +56,42 @@ def _few(need: list[int], layouts) -> tuple[np.ndarray, np.ndarray]:
     return np.array(places, dtype=np.int64), np.array(chosen, dtype=np.int64)
 
 
-def greedy_words(v: np.ndarray, layouts, block: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Place and layout of each word. Words do not cross blocks."""
+def greedy_words(v: np.ndarray, layouts, edge: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Place and layout of each word. Words do not cross the ends of blocks, which `edge` tells for every place."""
     n = len(v)
-    if n <= FEW and block is None:
+    if n <= FEW and edge is None:
         return _few(widths_of(v).tolist(), layouts)
-    edge = np.full(n, n) if block is None else np.minimum((np.arange(n) // block + 1) * block, n)
+    edge = np.full(n, n) if edge is None else edge
     best = _choices(v, layouts, edge)
-    step = np.minimum(np.array([len(_widths(x)) for x in layouts])[best], edge - np.arange(n)).tolist()
-    places, at = [], 0
-    while at < n:
-        places.append(at)
-        at += step[at]
-    places = np.array(places, dtype=np.int64)
+    places = chain(np.minimum(np.array([len(_widths(x)) for x in layouts])[best] + np.arange(n), edge))
     return places, best[places]
 
 
-def word_values(v: np.ndarray, places: np.ndarray, chosen: np.ndarray, layouts, block: int | None = None, word_bits: int = 32) -> np.ndarray:
+def edges_of(counts: np.ndarray) -> np.ndarray:
+    """For every place the end of its block, from the lengths of the blocks."""
+    return np.repeat(np.cumsum(counts), counts)
+
+
+def word_counts(v: np.ndarray, counts: np.ndarray, layouts) -> np.ndarray:
+    """Words that each of some arrays, one behind the other, needs."""
+    places = greedy_words(v, layouts, edges_of(counts))[0] if len(v) else np.zeros(0, np.int64)
+    return np.diff(np.searchsorted(places, np.append(0, np.cumsum(counts))))
+
+
+def packed_words(v: np.ndarray, counts: np.ndarray, layouts) -> list[bytes]:
+    """The 32-bit words of each of some arrays, one behind the other."""
+    if not len(v):
+        return [b""] * len(counts)
+    edge = edges_of(counts)
+    places, chosen = greedy_words(v, layouts, edge)
+    data = word_values(v, places, chosen, layouts, edge).astype("<u4").tobytes()
+    cuts = (4 * np.searchsorted(places, np.append(0, np.cumsum(counts)))).tolist()
+    return [data[a:b] for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+
+
+def word_values(v: np.ndarray, places: np.ndarray, chosen: np.ndarray, layouts, edge: np.ndarray | None = None, word_bits: int = 32) -> np.ndarray:
     n = len(v)
-    edge = np.full(len(places), n) if block is None else np.minimum((places // block + 1) * block, n)
+    edge = np.full(len(places), n) if edge is None else edge[places]
     data = word_bits - 4
     out = np.zeros(len(places), np.uint64)
     for k, layout in enumerate(layouts):

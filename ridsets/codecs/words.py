@@ -22,8 +22,9 @@ class WordCodec(BlockCodec):
         widest = np.maximum.reduceat(widths_of(source), np.arange(0, len(source), BLOCK))
         raw = widest > self.word_bits - 4
         v = np.where(np.repeat(raw, BLOCK)[: len(source)], 0, source)
-        places, chosen = greedy_words(v, self.layouts, BLOCK)
-        words = word_values(v, places, chosen, self.layouts, BLOCK, self.word_bits).astype(f"<u{size}")
+        edge = np.minimum((np.arange(len(v)) // BLOCK + 1) * BLOCK, len(v))
+        places, chosen = greedy_words(v, self.layouts, edge)
+        words = word_values(v, places, chosen, self.layouts, edge, self.word_bits).astype(f"<u{size}")
         edges = np.searchsorted(places, np.arange(0, n * BLOCK + 1, BLOCK))
         edges[-1] = len(places)
         return [
