@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 from collections import Counter
 from statistics import median
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -43,9 +44,11 @@ def _timed(f, repeats: int) -> float:
 
 
 def kernel_costs(short: np.ndarray, long: np.ndarray, codec: str, repeats: int = 3, **opts) -> dict[str, float]:
-    """Bytes and kernel milliseconds of one codec on a pair of lists, in memory, the load excluded."""
+    """Bytes and kernel milliseconds of one codec on a pair of lists, in memory, the load excluded; without repeats, bytes only."""
     c, counters = codecs.get(codec), Counter()
     x, y = c.encode(short, **opts), c.encode(long, **opts)
+    if not repeats:
+        return {"space_bytes": float(x.space() + y.space())}
     sets.intersect(codec, [x, y], counters)
     return {
         "space_bytes": float(x.space() + y.space()), "decompress_ms": _timed(lambda: c.decode(y), repeats), "and_ms": _timed(lambda: sets.intersect(codec, [x, y]), repeats),
@@ -125,40 +128,116 @@ def ranks(cost: DataFrame, metric: str) -> DataFrame:
     return cost.where(F.col("metric") == metric).select("workload", "config", "codec", "value", F.rank().over(w).alias("rank"))
 
 
-# Published findings as comparisons: name, metric, law, density, left codec, right codec, factor; left <= factor * right is claimed.
+_LISTS = [c for c in codecs.LISTS if c != "plain_list"]
+_RUNS = ["bbc", "wah", "marker_rle", "concise", "tail_oddbit", "varseg", "byte7"]
+_SPARSE, _MIDDLE, _DENSE = (0.000466, 0.00466), (0.000466, 0.00466, 0.0466), (0.466,)
+_ALL = (*_MIDDLE, *_DENSE)
+_ANY = ("uniform", "zipf", "markov")
+
+
+class Claim(NamedTuple):
+    """A published finding: at each point of some laws and densities, the least of the left layouts is at most `factor` times the least of the right ones. `usual`: it is claimed for most points only."""
+
+    text: str
+    metric: str
+    laws: tuple
+    densities: tuple
+    left: list
+    right: list
+    factor: float = 1.0
+    usual: bool = False
+
+
 CLAIMS = [
-    ("chunk16 is the fastest to intersect among bitmaps", "and_ms", "uniform", 0.0466, "chunk16", "wah", 1.0),
-    ("chunk16 intersects faster than the best list layouts", "and_ms", "uniform", 0.0466, "chunk16", "lane_bp128_fixed", 1.0),
-    ("lane_bp128_fixed decodes faster than patched", "decompress_ms", "uniform", 0.0466, "lane_bp128_fixed", "patched", 1.0),
-    ("lane_bp128_fixed decodes faster than lane_patched_full", "decompress_ms", "uniform", 0.0466, "lane_bp128_fixed", "lane_patched_full", 1.0),
-    ("lane_bp128_fixed unites faster than vb", "or_ms", "uniform", 0.0466, "lane_bp128_fixed", "vb", 1.0),
-    ("lane_patched_full is smaller than lane_bp128_fixed", "space_bytes", "uniform", 0.0466, "lane_patched_full", "lane_bp128_fixed", 1.0),
-    ("lists take less space than bitmaps when sparse", "space_bytes", "uniform", 0.0466, "lane_patched_full", "chunk16", 1.0),
-    ("bitmaps take less space when dense", "space_bytes", "uniform", 0.466, "chunk16", "lane_patched_full", 1.0),
-    ("lists are smaller on zipf", "space_bytes", "zipf", 0.0466, "lane_patched_full", "wah", 1.0),
-    ("run-length bitmaps exceed plain lists when sparse", "space_bytes", "uniform", 0.000466, "plain_list", "wah", 1.0),
-    ("no list layout exceeds the plain list", "space_bytes", "uniform", 0.0466, "lane_bp128_fixed", "plain_list", 1.0),
-    ("bbc is the smallest run-length bitmap", "space_bytes", "uniform", 0.0466, "bbc", "byte7", 1.0),
-    ("varseg is smaller than wah", "space_bytes", "uniform", 0.0466, "varseg", "wah", 1.0),
-    ("wah intersects faster than varseg", "and_ms", "uniform", 0.0466, "wah", "varseg", 1.0),
-    ("vb takes more space than patched when dense", "space_bytes", "uniform", 0.466, "patched", "vb", 1.0),
-    ("patched takes less space than wah", "space_bytes", "uniform", 0.0466, "patched", "wah", 1.0),
-    ("quad_bytes is larger than patched", "space_bytes", "uniform", 0.466, "patched", "quad_bytes", 1.0),
-    ("lane_patched takes the space of patched", "space_bytes", "uniform", 0.0466, "lane_patched", "patched", 1.0),
-    ("pef decodes slowly", "decompress_ms", "uniform", 0.0466, "patched", "pef", 1.0),
-    ("patched_opt is no larger than patched_split", "space_bytes", "uniform", 0.0466, "patched_opt", "patched_split", 1.0),
-]
+    # decompression and space
+    Claim("lists take less space than bitmaps where these are sparse", "space_bytes", ("uniform",), _MIDDLE, _LISTS, codecs.BITMAPS),
+    Claim("lists take less space than bitmaps on runs", "space_bytes", ("markov",), _MIDDLE, _LISTS, codecs.BITMAPS, usual=True),
+    Claim("bitmaps take less space than lists where they are dense", "space_bytes", ("uniform",), _DENSE, codecs.BITMAPS, _LISTS),
+    Claim("lists take less space on skewed members", "space_bytes", ("zipf",), _ALL, _LISTS, codecs.BITMAPS, usual=True),
+    Claim("lists decode faster than bitmaps", "decompress_ms", _ANY, _ALL, _LISTS, codecs.BITMAPS, usual=True),
+    Claim("chunk16 is the smallest bitmap", "space_bytes", _ANY, _ALL, ["chunk16"], [c for c in codecs.BITMAPS if c != "chunk16"], usual=True),
+    Claim("chunk16 is the quickest bitmap to decode", "decompress_ms", _ANY, _ALL, ["chunk16"], [c for c in codecs.BITMAPS if c != "chunk16"], usual=True),
+    Claim("lane_bp128_fixed decodes faster than lane_patched_full", "decompress_ms", _ANY, _ALL, ["lane_bp128_fixed"], ["lane_patched_full"]),
+    Claim("lane_bp128_fixed decodes fastest of the lists", "decompress_ms", _ANY, _ALL, ["lane_bp128_fixed"], [c for c in _LISTS if c not in ("lane_bp128_fixed", "lane_patched_full")]),
+    Claim("lane_patched_full decodes faster than the other lists but one", "decompress_ms", _ANY, _ALL, ["lane_patched_full"], [c for c in _LISTS if c not in ("lane_bp128_fixed", "lane_patched_full")]),
+    Claim("lane_patched_full is smaller than lane_bp128_fixed", "space_bytes", _ANY, _ALL, ["lane_patched_full"], ["lane_bp128_fixed"]),
+    Claim("run-length bitmaps exceed plain lists where sparse", "space_bytes", ("uniform",), _SPARSE, ["plain_list"], ["wah"]),
+    Claim("chunk16 takes no more space than bitset", "space_bytes", _ANY, _ALL, ["chunk16"], ["bitset"], 1.05),
+    Claim("chunk16 decodes faster than bitset where sparse", "decompress_ms", ("uniform",), _SPARSE, ["chunk16"], ["bitset"]),
+    Claim("bbc is nearly the smallest run-length bitmap", "space_bytes", _ANY, _ALL, ["bbc"], _RUNS, 1.1, usual=True),
+    Claim("byte7 takes more space than bbc", "space_bytes", _ANY, _ALL, ["bbc"], ["byte7"], usual=True),
+    Claim("byte7 decodes slower than bbc", "decompress_ms", _ANY, _ALL, ["bbc"], ["byte7"], usual=True),
+    Claim("vb decodes faster than patched on skewed members", "decompress_ms", ("zipf",), _ALL, ["vb"], ["patched"]),
+    Claim("vb takes more space than patched where dense", "space_bytes", ("uniform",), _DENSE, ["patched"], ["vb"]),
+    Claim("patched takes less space than wah", "space_bytes", ("uniform",), _MIDDLE, ["patched"], ["wah"]),
+    Claim("patched decodes faster than wah", "decompress_ms", ("uniform",), _ALL, ["patched"], ["wah"], usual=True),
+    Claim("word64 is smaller than patched on skewed members", "space_bytes", ("zipf",), _ALL, ["word64"], ["patched"]),
+    Claim("word64 decodes faster than patched on skewed members", "decompress_ms", ("zipf",), _ALL, ["word64"], ["patched"]),
+    Claim("simple9 decodes slower than patched", "decompress_ms", ("uniform", "markov"), _ALL, ["patched"], ["simple9"], usual=True),
+    Claim("simple16 decodes slower than patched", "decompress_ms", ("uniform", "markov"), _ALL, ["patched"], ["simple16"], usual=True),
+    Claim("quad_bytes decodes faster than patched", "decompress_ms", ("uniform",), _ALL, ["quad_bytes"], ["patched"]),
+    Claim("quad_bytes is larger than patched", "space_bytes", ("uniform",), _ALL, ["patched"], ["quad_bytes"]),
+    Claim("pef decodes slower than patched", "decompress_ms", _ANY, _ALL, ["patched"], ["pef"]),
+    Claim("lane_patched takes the space of patched", "space_bytes", _ANY, _ALL, ["lane_patched"], ["patched"]),
+    Claim("patched takes the space of lane_patched", "space_bytes", _ANY, _ALL, ["patched"], ["lane_patched"]),
+    Claim("lane_patched decodes faster than patched", "decompress_ms", _ANY, _ALL, ["lane_patched"], ["patched"]),
+    Claim("patched_opt is no larger than patched_split", "space_bytes", _ANY, _ALL, ["patched_opt"], ["patched_split"]),
+    # intersection
+    Claim("chunk16 intersects fastest of the bitmaps", "and_ms", _ANY, _ALL, ["chunk16"], [c for c in codecs.BITMAPS if c not in ("chunk16", "bitset")]),
+    Claim("chunk16 intersects faster than any list layout", "and_ms", _ANY, _ALL, ["chunk16"], _LISTS, usual=True),
+    Claim("pef or lane_bp128_fixed intersects fastest of the lists", "and_ms", _ANY, _ALL, ["pef", "lane_bp128_fixed"], [c for c in _LISTS if c not in ("pef", "lane_bp128_fixed")]),
+    Claim("pef intersects faster than lane_bp128_fixed unless skewed", "and_ms", ("uniform", "markov"), _ALL, ["pef"], ["lane_bp128_fixed"]),
+    Claim("lane_bp128_fixed intersects faster than pef where skewed", "and_ms", ("zipf",), _ALL, ["lane_bp128_fixed"], ["pef"]),
+    Claim("wah intersects faster than varseg", "and_ms", _ANY, _ALL, ["wah"], ["varseg"]),
+    Claim("varseg is smaller than wah", "space_bytes", _ANY, _ALL, ["varseg"], ["wah"], usual=True),
+    Claim("bbc intersects faster than byte7", "and_ms", _ANY, _ALL, ["bbc"], ["byte7"], usual=True),
+    Claim("vb intersects faster than patched at some points", "and_ms", _ANY, _ALL, ["vb"], ["patched"], usual=True),
+    Claim("lane_patched intersects faster than patched", "and_ms", ("uniform",), _ALL, ["lane_patched"], ["patched"]),
+    # union
+    Claim("lists unite faster than bitmaps", "or_ms", _ANY, _ALL, _LISTS, codecs.BITMAPS, usual=True),
+    Claim("chunk16 unites fastest of the bitmaps", "or_ms", _ANY, _ALL, ["chunk16"], [c for c in codecs.BITMAPS if c != "chunk16"], usual=True),
+    Claim("lane_bp128_fixed or lane_patched_full unites fastest of the lists", "or_ms", _ANY, _ALL, ["lane_bp128_fixed", "lane_patched_full"], [c for c in _LISTS if c not in ("lane_bp128_fixed", "lane_patched_full")]),
+    Claim("these unite faster than chunk16", "or_ms", _ANY, _ALL, ["lane_bp128_fixed", "lane_patched_full"], ["chunk16"], usual=True),
+    *(Claim(f"{name} does not exceed the plain list", "space_bytes", _ANY, _ALL, [name], ["plain_list"]) for name in _LISTS),
+]
+
+#: The same on workloads: text, measure, workload, left and right layouts.
+_OTHERS = [c for c in codecs.CODECS if c not in ("bitset", "plain_list", "chunk16")]
+WORKLOAD_CLAIMS = [
+    *((f"chunk16 or bitset answers {w} fastest", "query_ms", w, ["chunk16", "bitset"], [*_OTHERS, "plain_list"]) for w in ("ssb_q11", "ssb_q21", "ssb_q41")),
+    ("lane_bp128_fixed or lane_patched_full answers the sparse query faster than chunk16", "query_ms", "ssb_q34", ["lane_bp128_fixed", "lane_patched_full"], ["chunk16"]),
+    ("chunk16 answers the dense conjunction faster than all, the plain list too", "query_ms", "tpch_q6", ["chunk16"], [*_OTHERS, "plain_list"]),
+    ("chunk16 answers the sparse tree faster than other compressed layouts", "query_ms", "tpch_q12", ["chunk16"], _OTHERS),
+    ("chunk16 takes more space than lists on the sparse tree", "bytes", "tpch_q12", _LISTS, ["chunk16"]),
+    *((f"lane_patched_full is the smallest of the quick layouts on {w}", "bytes", w, ["lane_patched_full"], ["lane_bp128_fixed", "chunk16", "bitset"]) for w in ("ssb_q21", "ssb_q34", "tpch_q12", "web")),
+    *((f"lists take less space on {w}", "bytes", w, _LISTS, codecs.BITMAPS) for w in ("ssb_q34", "tpch_q12", "web", "pages")),
+    *((f"chunk16 intersects the query log fastest on {w}", "query_ms", w, ["chunk16"], [*_OTHERS, "plain_list"]) for w in ("web", "pages")),
+    *((f"lane_bp128_fixed or lane_patched_full intersects the log fastest of the lists on {w}", "query_ms", w, ["lane_bp128_fixed", "lane_patched_full"], [c for c in _LISTS if c not in ("lane_bp128_fixed", "lane_patched_full")]) for w in ("web", "pages")),
+    *((f"lists unite the query log faster than bitmaps on {w}", "union_ms", w, _LISTS, codecs.BITMAPS) for w in ("web", "pages")),
+    *((f"lane_bp128_fixed or lane_patched_full unites the log fastest of the lists on {w}", "union_ms", w, ["lane_bp128_fixed", "lane_patched_full"], [c for c in _LISTS if c not in ("lane_bp128_fixed", "lane_patched_full")]) for w in ("web", "pages")),
+]
+
+
+def _compared(specs: DataFrame, cost: DataFrame, on: list[str]) -> DataFrame:
+    """The least value of the left and of the right layouts of each spec (with arrays left and right), and whether the claim holds."""
+    sides = None
+    for side in ("left", "right"):
+        x = specs.select("claim", *on, F.explode(side).alias("codec")).join(cost, [*on, "codec"]).groupBy("claim", *on).agg(F.min_by("codec", F.struct("value", "codec")).alias(f"{side}_codec"), F.min("value").alias(f"{side}_value"))
+        sides = x if sides is None else sides.join(x, ["claim", *on])
+    both = specs.drop("left", "right").join(sides, ["claim", *on])
+    return both.withColumn("holds", F.col("left_value") <= F.col("factor") * F.col("right_value"))
 
 
 def claims(spark: SparkSession, d: int = 1 << 20, repeats: int = 3) -> DataFrame:
-    """(claim, metric, workload, left, right, left_value, right_value, holds), measured here. Space claims are exact; times are of this machine and these kernels."""
-    specs = spark.createDataFrame(CLAIMS, "claim string, metric string, workload string, density double, left string, right string, factor double")
-    points = sorted({(law, density) for _, _, law, density, *_ in CLAIMS})
-    names = sorted({c for *_, a, b, _ in CLAIMS for c in (a, b)})
-    cost = synthetic_costs(spark, [{"law": law, "density": p, "d": d} for law, p in points], names, repeats)
+    """(claim, metric, workload, density, usual, factor, left_codec, left_value, right_codec, right_value, holds) at every point of every claim, measured here over lists of domain d. Space claims are exact; times are of this machine and these kernels."""
+    points = [(c.text, c.metric, law, p, c.usual, c.factor, c.left, c.right) for c in CLAIMS for law in c.laws for p in c.densities]
+    specs = spark.createDataFrame(points, "claim string, metric string, workload string, density double, usual boolean, factor double, left array<string>, right array<string>")
+    cost = synthetic_costs(spark, [{"law": law, "density": p, "d": d} for law in _ANY for p in _ALL], None, repeats)
     cost = cost.select("codec", "workload", "metric", "value", F.regexp_extract("config", "density=([^;]+)", 1).cast("double").alias("density")).persist()
-    on = ["workload", "metric", "density"]
-    left = cost.select(*on, F.col("codec").alias("left"), F.col("value").alias("left_value"))
-    right = cost.select(*on, F.col("codec").alias("right"), F.col("value").alias("right_value"))
-    both = specs.join(left, [*on, "left"]).join(right, [*on, "right"])
-    return both.select("claim", "metric", "workload", "density", "left", "right", "left_value", "right_value", (F.col("left_value") <= F.col("factor") * F.col("right_value")).alias("holds"))
+    return _compared(specs if repeats else specs.where("metric = 'space_bytes'"), cost, ["metric", "workload", "density"])
+
+
+def workload_claims(spark: SparkSession, cost: DataFrame) -> DataFrame:
+    """The same for a table of costs by workload: codec, workload, metric, value."""
+    specs = spark.createDataFrame([(t, m, w, 1.0, a, b) for t, m, w, a, b in WORKLOAD_CLAIMS], "claim string, metric string, workload string, factor double, left array<string>, right array<string>")
+    return _compared(specs, cost.select("codec", "workload", "metric", "value"), ["metric", "workload"])

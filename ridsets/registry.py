@@ -706,10 +706,7 @@ def report_layouts(spark, sf_dir):
 @query()
 def report_layout_ranks(spark, sf_dir):
     """Rank of every layout on every workload by each measure, from a stored cost table."""
-    x, path = _layout_report(spark, sf_dir), fresh(spark, "cost")
-    long = x.select("codec", "workload", F.explode(F.map_from_arrays(F.array(*map(F.lit, _MEASURES)), F.array(*[F.col(m).cast("double") for m in _MEASURES]))).alias("metric", "value"), F.lit("").alias("config"))
-    store.write_cost(long, path)
-    cost = store.read_cost(spark, path)
+    cost = _stored_costs(spark, sf_dir)
     out = None
     for m in _MEASURES:
         part = measure.ranks(cost, m).withColumn("metric", F.lit(m))
@@ -720,6 +717,20 @@ def report_layout_ranks(spark, sf_dir):
 _MEASURES = ["bytes", "decode_ms", "query_ms", "union_ms"]
 
 
+def _stored_costs(spark, sf_dir) -> DataFrame:
+    """Cost rows of all layouts and workloads, written and read back."""
+    x, path = _layout_report(spark, sf_dir), fresh(spark, "cost")
+    named = F.map_from_arrays(F.array(*map(F.lit, _MEASURES)), F.array(*[F.col(m).cast("double") for m in _MEASURES]))
+    store.write_cost(x.select("codec", "workload", F.explode(named).alias("metric", "value"), F.lit("").alias("config")), path)
+    return store.read_cost(spark, path)
+
+
+@query()
+def report_workload_claims(spark, sf_dir):
+    """Published findings on real data, measured on the workloads."""
+    return measure.workload_claims(spark, _stored_costs(spark, sf_dir))
+
+
 @query()
 def report_log_times(spark, sf_dir):
     """Mean time of a query of the log over documents and pages, intersection and union, for every layout."""
