@@ -6,11 +6,12 @@ them into it; removing one moves only its own keys.  A change of weight moves ke
 shard alone.
 
 Slots number the rows of a shard from 0.  Rows are counted per (shard, cell), where a cell is a hash range of
-the key; the counts give each cell's first slot and a row number inside the cell does the rest, so that no task holds a
-whole shard.  The table of counts has at most shards x CELLS rows and is therefore broadcast.
+key and text checksum; the counts give each cell's first slot and a row number inside the cell does the rest, so that no task holds a
+whole shard, nor all rows of one key unless their texts are equal too.  There are about as many cells as ROWS_OF_CELL goes into a shard's rows, between LEAST_CELLS and MOST_CELLS; the table of counts has
+at most shards x MOST_CELLS rows and is therefore broadcast.
 
-Edge cases: a null key is a key like any other; equal keys share a shard and are ordered by their text
-checksum and size; a null text has size 8 and checksum 0, as an empty one; an empty table gives an empty table;
+Edge cases: a null key is a key like any other; equal keys share a shard, equal rows are ordered by their
+size; a null text has size 8 and checksum 0, as an empty one; an empty table gives an empty table;
 other columns, whatever their names, are not looked at.
 """
 
@@ -19,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-CELLS = 512
+LEAST_CELLS, MOST_CELLS, ROWS_OF_CELL = 512, 1 << 16, 20_000
 RECORD_OVERHEAD = 8
 
 
@@ -42,8 +43,9 @@ def rendezvous(key: Column, weights: list[float], seed: int = 17) -> Column:
 def assign_shards(df: DataFrame, key: str, text: str, weights: list[float], grown_weights: list[float] | None = None, seed: int = 17) -> DataFrame:
     """Columns key, size, text_crc32, shard, grown_shard and slot, one row for each row of df."""
     body = F.coalesce(F.col(text), F.lit(""))
-    cell = F.pmod(F.xxhash64(F.lit(seed + 1), F.col("key")), F.lit(CELLS)).cast("int")
-    keyed = df.select(F.col(key).alias("key"))
+    cells = min(MOST_CELLS, max(LEAST_CELLS, df.count() // (len(weights) * ROWS_OF_CELL)))
+    cell = F.pmod(F.xxhash64(F.lit(seed + 1), F.col("key"), F.col("text_crc32")), F.lit(cells)).cast("int")
+    keyed = df.select(F.col(key).alias("key"), F.crc32(body).alias("text_crc32"))
     counts = keyed.select(rendezvous(F.col("key"), weights, seed).alias("shard"), cell.alias("cell")).groupBy("shard", "cell").count()
     before = Window.partitionBy("shard").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
     starts = counts.select("shard", "cell", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("start"))

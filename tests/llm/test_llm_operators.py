@@ -643,6 +643,19 @@ def test_shards(spark, odd, none):
         assign_shards(none, "doc_id", "text", [])
 
 
+def test_cells_of_a_hot_key(spark, monkeypatch):
+    """A third of all rows has one key: its rows are dealt over many cells, slots stay gapless."""
+    from ridsets.llm import sharding as m
+
+    monkeypatch.setattr(m, "ROWS_OF_CELL", 2)
+    df = spark.range(6000).select(F.when(F.col("id") % 3 == 0, 7).otherwise(F.col("id")).alias("k"), F.concat(F.lit("t"), F.col("id")).alias("t"))
+    got = m.assign_shards(df, "k", "t", [1.0] * 3).collect()
+    for s in range(3):
+        mine = sorted(r["slot"] for r in got if r["shard"] == s)
+        assert mine == list(range(len(mine)))
+    assert len({r["shard"] for r in got if r["key"] == 7}) == 1
+
+
 def test_sharding_is_native(spark):
     from ridsets.llm.sharding import assign_shards
 
