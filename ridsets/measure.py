@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 import time
 from collections import Counter
 from statistics import median
@@ -14,6 +15,7 @@ from pyspark.sql import functions as F
 
 from ridsets import codecs
 from ridsets.kernels import sets
+from ridsets.kernels.runs import ramp
 from ridsets.model import COST, HEADER_BYTES
 
 
@@ -59,7 +61,7 @@ def kernel_costs(short: np.ndarray, long: np.ndarray, codec: str, repeats: int =
 def synthetic_costs(spark: SparkSession, grid: list[dict], names: list[str] | None = None, repeats: int = 3) -> DataFrame:
     """Cost rows (see model.COST) over a grid of {law, density, d, ratio, seed, skips}: one task for each point and codec, lists drawn in the task by NumPy. The ratio in config is that of the lists drawn."""
     points = [(c, g["law"], float(g["density"]), int(g["d"]), int(g.get("ratio", 1000)), int(g.get("seed", 42)), bool(g.get("skips", True))) for g in grid for c in names or list(codecs.CODECS)]
-    df = spark.createDataFrame(points, "codec string, law string, density double, d long, ratio int, seed int, skips boolean").repartition(max(1, min(len(points), 64)))
+    df = spark.createDataFrame(points, "codec string, law string, density double, d long, ratio int, seed int, skips boolean").repartitionByRange(max(1, min(len(points), 64)), "law", "density", "ratio", "skips", "codec")
 
     def run(batches):
         for batch in batches:
@@ -75,6 +77,7 @@ def synthetic_costs(spark: SparkSession, grid: list[dict], names: list[str] | No
 _SCHEMA = pa.schema([("codec", pa.string()), ("workload", pa.string()), ("metric", pa.string()), ("value", pa.float64()), ("config", pa.string())])
 
 
+@functools.lru_cache(1)
 def pair(law: str, n: int, d: int, ratio: int, seed: int = 42) -> tuple[np.ndarray, np.ndarray]:
     """A list of about n members, and one that is exactly `ratio` times shorter; if n is below half the ratio, n members and one."""
     k = max(1, round(n / ratio))
@@ -89,28 +92,68 @@ def exactly(law: str, n: int, d: int, seed: int) -> np.ndarray:
 
 
 def draw(law: str, n: int, d: int, seed: int = 42, f: float = 8.0) -> np.ndarray:
-    """A set by the laws of sources.synth, on one machine."""
-    rng = np.random.default_rng(seed)
+    """The members that sources.synth generates, on one machine. Uniform members of a domain of more than HASHED_D ids, which are not all hashed here, follow the same law but are others."""
     if law == "uniform":
-        return np.sort(rng.choice(d, n, replace=False)) if n * 4 > d else _grow(lambda k: rng.integers(0, d, k), n)
+        if d > HASHED_D:
+            rng = np.random.default_rng(seed)
+            return _grow(lambda k: rng.integers(0, d, k), n)
+        return np.sort(np.argpartition(_unit(seed, np.arange(d)), n - 1)[:n])
     if law == "zipf":
-        keys = -np.log(rng.random(d)) * np.arange(1, d + 1)
+        ids = np.arange(d)
+        keys = -np.log(_unit(seed, ids)) * (ids + 1.0)
         return np.sort(np.argpartition(keys, n - 1)[:n])
-    w = n / d
-    gap = f * (1 - w) / w
-    runs = int(d / (f + gap) * 1.3) + 50
-    lengths = np.empty(2 * runs, np.int64)
-    lengths[0::2], lengths[1::2] = rng.geometric(1 / max(gap, 1), runs), rng.geometric(1 / f, runs)
-    if rng.random() < w:
-        lengths = np.append(lengths[1:], 1)
-        on = np.arange(len(lengths)) % 2 == 0
-    else:
-        on = np.arange(len(lengths)) % 2 == 1
-    ends = np.cumsum(lengths)
-    from ridsets.kernels.runs import ramp
+    return _markov(n / d, d, f, seed)
+
+
+HASHED_D = 1 << 26
+
+
+def _markov(density: float, d: int, f: float, seed: int, stretch_bits: int = 20) -> np.ndarray:
+    """Alternate runs, stretch by stretch; see synth.markov_list."""
+    size, gap = 1 << stretch_bits, f * (1 - density) / density
+    runs, out = int(2 * size / (f + gap) * 1.5 + 60), []
+    lengths = lambda mean, u: np.maximum(1, np.ceil(np.log(u) / np.log1p(-1.0 / mean))).astype(np.int64) if mean > 1 else np.ones(len(u), np.int64)
+    for stretch in range(-(-d // size)):
+        first = int(_unit(seed, np.array([stretch]))[0] <= density)
+        u = _unit(seed + 1, np.full(runs, stretch), np.arange(runs, dtype=np.int32))
+        on = (np.arange(runs) + first) % 2 == 1
+        length = np.where(on, lengths(f, u), lengths(gap, u))
+        start = np.cumsum(length) - length
+        on &= start < size
+        count = np.minimum(length[on], size - start[on])
+        out.append(np.repeat(start[on] + stretch * size, count) + ramp(count))
+    found = np.concatenate(out)
+    return found[found < d]
+
 
-    out = np.repeat((ends - lengths)[on], lengths[on]) + ramp(lengths[on])
-    return out[out < d]
+# Primes of the public 64-bit xxHash.
+_P1, _P2, _P3, _P4, _P5 = (np.uint64(p) for p in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+
+
+def _turned(x: np.ndarray, k: int) -> np.ndarray:
+    return (x << np.uint64(k)) | (x >> np.uint64(64 - k))
+
+
+def _hash64(x: np.ndarray, seed: np.ndarray) -> np.ndarray:
+    """xxHash of 4-byte or 8-byte integers, as Spark's xxhash64 has it."""
+    v = x.astype(np.int64).view(np.uint64)
+    if x.dtype.itemsize == 4:
+        h = (seed + _P5 + np.uint64(4)) ^ ((v & np.uint64(2**32 - 1)) * _P1)
+        h = _turned(h, 23) * _P2 + _P3
+    else:
+        h = (seed + _P5 + np.uint64(8)) ^ (_turned(v * _P2, 31) * _P1)
+        h = _turned(h, 27) * _P1 + _P4
+    h = (h ^ (h >> np.uint64(33))) * _P2
+    h = (h ^ (h >> np.uint64(29))) * _P3
+    return h ^ (h >> np.uint64(32))
+
+
+def _unit(seed: int, *columns: np.ndarray) -> np.ndarray:
+    """synth's hash in (0, 1] of a seed and some columns."""
+    h = _hash64(np.array([seed], np.int32), np.array([42], np.uint64))
+    for c in columns:
+        h = _hash64(c, h)
+    return ((h >> np.uint64(11)).astype(np.float64) + 1) / float(2**53)
 
 
 def _grow(more, n: int) -> np.ndarray:

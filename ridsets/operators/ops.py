@@ -191,7 +191,10 @@ def evaluate(segments: DataFrame, expr, segment_bits: int = SEGMENT_BITS, prune:
     return picked.groupBy("seg").applyInArrow(run, _COSTS if with_cost else "rid long")
 
 
-def evaluate_postings(postings: DataFrame, expr, codec: str = "auto", segment_bits: int = SEGMENT_BITS, with_cost: bool = False, **opts) -> DataFrame:
+QUERY_BITS = 16  # short segments: more tasks on small domains, less memory for each on large ones
+
+
+def evaluate_postings(postings: DataFrame, expr, codec: str = "auto", segment_bits: int = QUERY_BITS, with_cost: bool = False, **opts) -> DataFrame:
     """As `evaluate` over lists that are not stored: one shuffle by segment, and one task for each that encodes its lists and evaluates them. Null ids and rids are dropped."""
     if not 16 <= segment_bits <= 31:
         raise ValueError("segment_bits must be from 16 to 31")

@@ -11,13 +11,15 @@ _KEY = "spark.checkpoint.dir"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder the cluster names for checkpoints. Where none is named, as in tests on one machine, a temporary one."""
+    """The folder the cluster names for checkpoints. Where none is named on one machine, as in tests, a temporary one; on a cluster that is an error, as no other folder is known to be shared."""
     found = spark.conf.get(_KEY, None)
     if not found:
         sc = spark.sparkContext
         held = sc._jsc.sc().getCheckpointDir()
         if held.isDefined():
             found = held.get()
+        elif not sc.master.startswith("local"):
+            raise ValueError(f"set {_KEY} to a folder that the driver and all executors share")
         else:
             found = tempfile.mkdtemp(prefix="ridsets_")
             sc.setCheckpointDir(found)
@@ -29,8 +31,10 @@ def fresh(spark: SparkSession, name: str) -> str:
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
-    """df as a table in shared storage, which cuts its lineage."""
+    """df as a table in shared storage, which cuts its lineage. The table is deleted when the application ends."""
     spark = df.sparkSession
     path = fresh(spark, name)
     df.write.parquet(path)
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)
     return spark.read.schema(df.schema).parquet(path)

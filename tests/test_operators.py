@@ -112,8 +112,33 @@ def test_generators(spark):
     runs = 1 + np.count_nonzero(np.diff(m) != 1)
     assert abs(len(m) / d - 0.05) < 0.012 and abs(len(m) / runs - 8) < 1
     for law in synth.LAWS:
-        x = measure.draw(law, n, d)
-        assert (np.diff(x) > 0).all() and abs(len(x) / n - 1) < 0.15
+        for seed in (42, 7):
+            x = measure.draw(law, n, d, seed)
+            assert (np.diff(x) > 0).all() and abs(len(x) / n - 1) < 0.15
+            assert x.tolist() == rids(synth.generate(spark, law, n, d, seed)), law  # one generator, in the JVM and in a task
+    far = measure.draw("uniform", 1000, 2**31 - 1)
+    assert len(far) == 1000 and (np.diff(far) > 0).all()
+
+
+def test_shared_folder_is_named_on_a_cluster(monkeypatch):
+    from ridsets.sources import shared
+
+    class Context:
+        master = "spark://somewhere"
+
+        class _jsc:
+            class sc:
+                class getCheckpointDir:
+                    @staticmethod
+                    def isDefined():
+                        return False
+
+    class Session:
+        sparkContext = Context()
+        conf = {}
+
+    with pytest.raises(ValueError):
+        shared.shared_dir(Session())
 
 
 def test_sql_functions(spark):
