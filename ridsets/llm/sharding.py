@@ -43,7 +43,7 @@ def rendezvous(key: Column, weights: list[float], seed: int = 17) -> Column:
 def assign_shards(df: DataFrame, key: str, text: str, weights: list[float], grown_weights: list[float] | None = None, seed: int = 17) -> DataFrame:
     """Columns key, size, text_crc32, shard, grown_shard and slot, one row for each row of df."""
     body = F.coalesce(F.col(text), F.lit(""))
-    cells = min(MOST_CELLS, max(LEAST_CELLS, df.count() // (len(weights) * ROWS_OF_CELL)))
+    cells = min(MOST_CELLS, max(LEAST_CELLS, df.count() // (max(1, len(weights)) * ROWS_OF_CELL)))
     cell = F.pmod(F.xxhash64(F.lit(seed + 1), F.col("key"), F.col("text_crc32")), F.lit(cells)).cast("int")
     keyed = df.select(F.col(key).alias("key"), F.crc32(body).alias("text_crc32"))
     counts = keyed.select(rendezvous(F.col("key"), weights, seed).alias("shard"), cell.alias("cell")).groupBy("shard", "cell").count()
