@@ -430,6 +430,47 @@ def test_replacing_in_tables(spark, odd, none, monkeypatch):
     assert by_broadcast[1] != taken and len(set(by_broadcast.values())) == 2
 
 
+def test_surrogates_of_a_table(spark):
+    """Whole table: texts without an entity byte for byte, all else between entities kept, one surrogate for one value, different ones for different values, none that is a real value, formats kept.
+
+    Entities are found here by patterns of their own; what the operator finds beyond them is held to the same laws.
+    """
+    from ridsets.llm import pii_surrogates as p
+
+    plain = {
+        "email": r"[\w.+-]+@[\w-]+(?:\.[\w-]+)+", "ip": r"(?<![\d.])(?:\d{1,3}\.){3}\d{1,3}(?![\d.])", "ssn": r"(?<![\d-])\d{3}-\d\d-\d{4}(?![\d-])", "card": r"(?<!\d)\d{4}[ -]\d{4}[ -]\d{4}[ -]\d{4}(?!\d)",
+        "person": r"\b(?:Mrs?|Ms|Dr|Herr|Frau|Madame|Señora?)\.? [A-ZÄÖÜ]\w+ [A-ZÄÖÜ]\w+",
+    }
+    rows = {d: t for d, t in texts_of(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")) if t}
+    out = {r["doc_id"]: (r["text"], r["n_entities"]) for r in p.op3_keyed_surrogates(spark, "/root/testdata/sf0.01").collect()}
+    of, touched = {}, 0
+    for d, t in rows.items():
+        found = p.detect(t)
+        for kind, pattern in plain.items():
+            for m in re.finditer(pattern, t):
+                assert any(a < m.end() and m.start() < b for a, b, *_ in found) or (kind == "ip" and any(int(x) > 255 for x in m.group().split("."))), (kind, m.group())
+        new, n = out[d]
+        assert n == len(found)
+        if not found:
+            assert new == t
+            continue
+        touched += 1
+        shape, at = "", 0
+        for a, b, *_ in found:
+            shape, at = shape + re.escape(t[at:a]) + "(.+?)", b
+        shown = re.fullmatch(shape + re.escape(t[at:]), new, re.DOTALL)
+        assert shown, (d, t, new)
+        for (a, b, kind, _), x in zip(found, shown.groups(), strict=True):
+            assert of.setdefault((kind, t[a:b]), x) == x, (kind, t[a:b])
+    assert touched > 50
+    for kind in {k for k, _ in of}:
+        mine = {v: x for (k, v), x in of.items() if k == kind}
+        assert not set(mine) & set(mine.values()), kind
+        if kind != "person":
+            assert len({p._canonical(kind, x) for x in mine.values()}) == len({p._canonical(kind, v) for v in mine}), kind
+            assert all([c.isdigit() for c in v] == [c.isdigit() for c in x] for v, x in mine.items() if len(v) == len(x)) or kind in ("ip", "email", "secret", "iban")
+
+
 # -- 4 language model ------------------------------------------------------------------------------------------------
 
 
@@ -773,6 +814,64 @@ def test_language_id(spark, odd, none):
     assert {r["lang_pred"] for r in predict(odd, F.col("text"), train(odd.where("false"), "text", "lang"), [F.col("doc_id")]).collect()} == {"und"}
 
 
+def plain_cells(text: str) -> Counter:
+    """Cells of the n-grams of one text, byte by byte."""
+    raw = bytearray((text or "").encode())
+    for i, b in enumerate(raw):
+        if 65 <= b <= 90:
+            raw[i] += 32
+    for i in range(len(raw) - 1):  # capital Latin-1 letters
+        if raw[i] == 0xC3 and 0x80 <= raw[i + 1] <= 0x9E and raw[i + 1] != 0x97:
+            raw[i + 1] += 0x20
+    x = [b if 97 <= b <= 122 or b >= 128 else 32 for b in raw]
+    out = Counter()
+    for i in range(len(x) - 1):
+        if x[i : i + 2] != [32, 32]:
+            out[((x[i] << 8 | x[i + 1]) * 0x9E3779B1 & 0xFFFFFFFF) >> 21] += 1
+            if i + 2 < len(x) and x[i + 1 : i + 3] != [32, 32]:
+                out[2048 + (((x[i] << 16 | x[i + 1] << 8 | x[i + 2]) * 0x85EBCA6B & 0xFFFFFFFF) >> 18)] += 1
+    return out
+
+
+def test_language_id_by_brute_force(spark):
+    """Rates, log-odds of every split of the languages, margins, losses and the nearest codeword, in plain loops."""
+    from ridsets.llm.language_id import op9_output_code_language_id
+
+    rows = [(r["doc_id"], r["text"], r["lang"]) for r in documents(spark).collect()]
+    cells = {d: plain_cells(t) for d, t, _ in rows}
+    held = {d: zlib.crc32(str(d).encode()) % 5 == 0 for d, _, _ in rows}
+    counts = defaultdict(Counter)
+    for d, _, g in rows:
+        if not held[d] and g is not None:
+            counts[g] += cells[d]
+    names, size = sorted(counts), 2048 + (1 << 14)
+    rate = {g: np.array([counts[g][c] + 0.5 for c in range(size)]) for g in names}
+    rate = {g: v / v.sum() for g, v in rate.items()}
+    bits = []
+    for mask in range(2 ** (len(names) - 1) - 1):  # the first language is on the left of every split
+        left = [g for k, g in enumerate(names) if k == 0 or mask >> (k - 1) & 1]
+        right = [g for g in names if g not in left]
+        weight = np.log(np.mean([rate[g] for g in left], axis=0)) - np.log(np.mean([rate[g] for g in right], axis=0))
+        high, low = min(float(rate[g] @ weight) for g in left), max(float(rate[g] @ weight) for g in right)
+        bits.append((left, weight, (high + low) / 2, max((high - low) / 2, 1e-6)))
+    total = sum(half for *_, half in bits)
+    got = {r["doc_id"]: (r["lang_pred"], r["score"], r["held_out"]) for r in op9_output_code_language_id(spark, SF).collect()}
+    for d, t, _ in rows:
+        assert got[d][2] == held[d]
+        if not any(c.isalpha() for c in t or ""):
+            assert got[d][:2] == ("und", 0.0)
+            continue
+        n = max(1, sum(cells[d].values()))
+        loss = dict.fromkeys(names, 0.0)
+        for left, weight, centre, half in bits:
+            margin = 4.0 * (sum(k * weight[c] for c, k in cells[d].items()) / n - centre) / half
+            for g in names:
+                loss[g] += math.log1p(math.exp(min(700, -margin if g in left else margin))) * half / total
+        share = {g: math.exp(-4.0 * (loss[g] - min(loss.values()))) for g in names}
+        best = max(names, key=lambda g: (share[g], [-ord(c) for c in g]))
+        assert got[d][0] == best and abs(got[d][1] - share[best] / sum(share.values())) < 1e-3
+
+
 def test_codewords():
     from ridsets.llm.language_id import codewords
 
