@@ -35,6 +35,7 @@ WIDTH, ROWS, BANDS = 5, 5, 40
 PERMUTATIONS = ROWS * BANDS // 2
 SHARE = 75  # per cent of the union that the intersection of linked sets has at least
 SHINGLE_BASE = 0xE7037ED1A0B428DB
+HOT_SETS, LEAST_COPIES = 100_000, 200
 SIZE_STEP = 0.04  # size classes of partners, in steps of the natural logarithm
 
 
@@ -157,7 +158,7 @@ def near_duplicates(df: DataFrame, id_col: str, text_col: str, share: int = SHAR
     sketch = written(sketches(docs), "sketches")
     rows = sketch.select("doc_id", "n", "k1", "k2")
     chosen = rows.where("n > 0 and doc_id is not null").groupBy("doc_id").agg(F.min(F.struct("k1", "k2")).alias("k"))
-    folded = chosen.groupBy("k.k1", "k.k2").agg(F.min("doc_id").alias("rep"))
+    folded = written(chosen.groupBy("k.k1", "k.k2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "folded")
     banded = sketch.join(folded.select(F.col("rep").alias("doc_id"), "k1", "k2"), ["doc_id", "k1", "k2"], "left_semi").select("doc_id", "n", F.explode("bands").alias("key"))
     sizes = banded.groupBy("key").agg(F.count("*").alias("size"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("key", "size")
     buckets = written(banded.join(sizes, "key"), "buckets")
@@ -174,8 +175,13 @@ def near_duplicates(df: DataFrame, id_col: str, text_col: str, share: int = SHAR
     open_pairs = written(across(starred, labels, sets, share).join(tested, ["a", "b"], "left_anti"), "pairs")
     if not open_pairs.isEmpty():
         labels = components(links.unionByName(written(confirmed(open_pairs, sets, share), "links")))
-    of_set = folded.join(labels, folded["rep"] == labels["id"], "left").select("k1", "k2", F.coalesce("component", "rep").alias("found"))
-    out = rows.join(of_set, ["k1", "k2"], "left").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("found", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    of_set = folded.join(labels, folded["rep"] == labels["id"], "left").select("k1", "k2", "copies", F.coalesce("component", "rep").alias("found"))
+    # Sets of many copies come by broadcast, so that no task gets all rows of one set; there are at most HOT_SETS of them.
+    hot = F.broadcast(of_set.where(F.col("copies") > max(LEAST_COPIES, sketch.count() // HOT_SETS)).select("k1", "k2", "found"))
+    full = rows.where("n > 0")
+    light = full.join(hot, ["k1", "k2"], "left_anti").join(of_set.select("k1", "k2", "found"), ["k1", "k2"], "left")
+    placed = light.unionByName(full.join(hot, ["k1", "k2"])).unionByName(rows.where("n = 0").withColumn("found", F.lit(None).cast("long")))
+    out = placed.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("found", "doc_id")).alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
