@@ -40,6 +40,30 @@ class RunCodec(Codec):
     def decode(self, e: Encoded) -> np.ndarray:
         return runs.to_values(self.runs(e)) if e.n else np.zeros(0, np.int64)
 
+    def places(self, e: Encoded) -> tuple[np.ndarray, object]:
+        """One past the last group of every run, and what `look` needs."""
+        kind, arg = self.unpack(e.payload, e.n_bits)
+        return np.cumsum(np.where(kind == LITERAL, 1, arg)), (kind, arg)
+
+    def look(self, held, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Kinds and arguments of some runs."""
+        kind, arg = held
+        return kind[at], arg[at]
+
+    def probe(self, e: Encoded, candidates: np.ndarray) -> np.ndarray:
+        """Candidates that are members: only the runs that hold one are looked at, none is expanded."""
+        ends, held = self.places(e)
+        group = candidates // self.width
+        at = np.searchsorted(ends, group, side="right")
+        inside = at < len(ends)
+        candidates, group = candidates[inside], group[inside]
+        kind, arg = self.look(held, at[inside])
+        place = self.width - 1 - candidates % self.width
+        tail = e.n_bits % self.width
+        if tail:  # an incomplete last group is right-aligned
+            place = np.where(group == e.n_bits // self.width, place - (self.width - tail), place)
+        return candidates[(kind == ONES) | ((kind == LITERAL) & (place >= 0) & ((arg >> np.maximum(place, 0)) & 1 == 1))]
+
     def pack(self, kind: np.ndarray, arg: np.ndarray, n_bits: int) -> bytes:
         raise NotImplementedError
 

@@ -53,6 +53,13 @@ class Wah(RunCodec):
         fill = w >> 31 == 1
         return np.where(fill, (w >> 30) & 1, LITERAL), np.where(fill, w & self.most, w)
 
+    def places(self, e):
+        w = np.frombuffer(e.payload, "<u4")
+        return np.cumsum(np.where(w >> np.uint32(31), w & np.uint32(self.most), np.uint32(1)), dtype=np.int64), w
+
+    def look(self, held, at):
+        return self.unpack(held[at].tobytes(), 0)
+
 
 class OddBit(RunCodec):
     """Common part of the two variants that fold a nearly uniform literal into the neighbouring fill: 5 bits of position, 25 of count."""

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 from ridsets.codecs.base import LITERAL, ONES, ZEROS, RunCodec, as_words, sequence, split_runs, words
-from ridsets.kernels.runs import chain, ramp
+from ridsets.kernels.runs import chain, contains, ramp
 from ridsets.model import Encoded, as_set
 
 
@@ -171,6 +171,10 @@ class VarSeg(RunCodec):
     def segment_length(self, e: Encoded) -> int:
         return e.payload[0]
 
+    def probe(self, e, candidates):
+        x = self.runs(e)
+        return candidates[contains(x, candidates)]
+
     def runs(self, e: Encoded):
         from ridsets.codecs.base import collect
 

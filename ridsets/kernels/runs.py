@@ -62,16 +62,23 @@ def _joined(first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return first[at], reach[np.append(at[1:], len(first)) - 1]
 
 
+LEVELS = 6
+
+
 def chain(step: np.ndarray) -> np.ndarray:
-    """Places 0, step[0], step[step[0]], ... below len(step), where step[i] > i: found by doubling, not one by one."""
+    """Places 0, step[0], step[step[0]], ... below len(step), where step[i] > i. Every 64th is found one by one, by jumps of 64 steps, and those between by shorter jumps all at once."""
     n = len(step)
-    found, jump = np.zeros(min(n, 1), np.int64), np.minimum(np.append(step, n), n)
-    while len(found):
-        more = jump[found]
-        more = more[more < n]
-        if len(more) < len(found):
-            return np.concatenate([found, more])
-        found, jump = np.concatenate([found, more]), jump[jump]
+    jumps = [np.minimum(np.append(step, n), n).astype(np.int32)]
+    for _ in range(LEVELS):
+        jumps.append(jumps[-1][jumps[-1]])
+    far, at, found = jumps.pop(), 0, []
+    while at < n:
+        found.append(at)
+        at = int(far[at])
+    found = np.array(found, dtype=np.int64)
+    for jump in reversed(jumps):
+        found = np.stack([found, jump[found]], axis=1).ravel()
+        found = found[found < n]
     return found
 
 
@@ -93,6 +100,16 @@ def _inside(no: np.ndarray, x: Runs) -> np.ndarray:
     return (at >= 0) & (no < x.last[np.maximum(at, 0)])
 
 
+def contains(x: Runs, values: np.ndarray) -> np.ndarray:
+    """Which of some ascending values are members."""
+    group = values // x.width
+    out = _inside(group, x)
+    if len(x.no):
+        at = np.minimum(np.searchsorted(x.no, group), len(x.no) - 1)
+        out |= (x.no[at] == group) & ((x.bits[at] >> (x.width - 1 - values % x.width)) & 1 == 1)
+    return out
+
+
 def _shared(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Places of the common numbers of two ascending arrays: the shorter is looked up in the longer."""
     if len(a) > len(b):

@@ -64,6 +64,8 @@ def narrow(codec, e: Encoded, candidates: np.ndarray, counters: Counter, merge_r
         return inside[(bits[inside >> 3] >> (inside & 7).astype(np.uint8)) & 1 == 1]
     if isinstance(codec, Chunk16):
         return _narrow_chunks(codec, e, candidates, counters)
+    if isinstance(codec, RunCodec):
+        return codec.probe(e, candidates)
     return merge_and(candidates, codec.decode(e))
 
 
@@ -156,10 +158,11 @@ def intersect(codec_name: str, sets: list[Encoded], counters: Counter | None = N
             return codec.decode(sets[0])
         found = _and_chunks(codec, sets[0], sets[1], counters)
         return reduce(lambda f, e: _narrow_chunks(codec, e, f, counters), sets[2:], found)
-    if isinstance(codec, RunCodec):
+    if isinstance(codec, RunCodec) and sets[-1].n < merge_ratio * sets[0].n:
         return runs.to_values(reduce(runs.and_runs, _common_runs(codec, sets)))
     found = codec.decode(sets[0])
-    counters["blocks_decoded"] += -(-sets[0].n // 128)
+    if isinstance(codec, BlockCodec):
+        counters["blocks_decoded"] += -(-sets[0].n // 128)
     for e in sets[1:]:
         if not len(found):
             break

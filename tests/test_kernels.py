@@ -85,10 +85,23 @@ def test_realignment_keeps_runs(monkeypatch):
         x = runs.from_values(dense, 28)
         assert runs.to_values(runs.narrowed(x, width)).tolist() == dense.tolist()
     monkeypatch.setattr(runs, "from_values", None)
-    assert sets.intersect("varseg", [a, b]).tolist() == sorted(set(sparse.tolist()) & set(dense.tolist()))
+    assert sets.intersect("varseg", [a, b], merge_ratio=10**9).tolist() == sorted(set(sparse.tolist()) & set(dense.tolist()))
     assert sets.union("varseg", [a, b]).tolist() == sorted(set(sparse.tolist()) | set(dense.tolist()))
 
 
+@pytest.mark.parametrize("name", ["bbc", "wah", "marker_rle", "concise", "tail_oddbit", "varseg", "byte7"])
+def test_runs_are_probed(name):
+    """A short list against long ones with fills of both kinds and an incomplete last group: as on the run form, and as sets."""
+    rng, c = np.random.default_rng(8), CODECS[name]
+    for long in (np.concatenate([np.arange(1000, 9000), rng.integers(20_000, 300_000, 20_000), np.arange(400_000, 400_100)]), np.arange(5, 50_000), rng.integers(0, 10**6, 30_000)):
+        long = np.unique(long)
+        short = np.unique(np.concatenate([rng.integers(0, 10**6, 300), rng.choice(long, 100), long[-3:], [long[-1] + 1, long[-1] + 40]]))
+        a, b = c.encode(short), c.encode(long)
+        want = sorted(set(short.tolist()) & set(long.tolist()))
+        assert sets.intersect(name, [a, b]).tolist() == want == sets.intersect(name, [a, b], merge_ratio=10**9).tolist()
+        assert c.probe(b, short).tolist() == want
+
+
 def test_chain():
     from ridsets.kernels.runs import chain
 
