@@ -191,6 +191,7 @@ def evaluate(segments: DataFrame, expr, segment_bits: int = SEGMENT_BITS, prune:
     return picked.groupBy("seg").applyInArrow(run, _COSTS if with_cost else "rid long")
 
 
+FEW_LISTS = 32
 QUERY_BITS = 16  # short segments: more tasks on small domains, less memory for each on large ones
 
 
@@ -213,10 +214,13 @@ def evaluate_postings(postings: DataFrame, expr, codec: str = "auto", segment_bi
             of[ids[which[a] - 1]] = (name, codecs.get(name).encode(members, **opts))
         return _answer(expr, of, key[0].as_py(), segment_bits, with_cost)
 
-    which = F.array_position(F.array(*map(F.lit, ids)), F.col("list_id")).cast("int")
     mask = (1 << segment_bits) - 1
     mine = postings.where(F.col("list_id").isin(ids) & F.col("rid").isNotNull())
-    mine = mine.select(F.shiftright("rid", segment_bits).cast("int").alias("seg"), which.alias("which"), F.col("rid").bitwiseAND(F.lit(mask)).cast("int").alias("local"))
+    if len(ids) <= FEW_LISTS:
+        mine = mine.withColumn("which", F.array_position(F.array(*map(F.lit, ids)), F.col("list_id")).cast("int"))
+    else:  # a row for each list of the expression
+        mine = mine.join(F.broadcast(postings.sparkSession.createDataFrame([(i, k + 1) for k, i in enumerate(ids)], "list_id string, which int")), "list_id")
+    mine = mine.select(F.shiftright("rid", segment_bits).cast("int").alias("seg"), "which", F.col("rid").bitwiseAND(F.lit(mask)).cast("int").alias("local"))
     return mine.groupBy("seg").applyInArrow(run, _COSTS if with_cost else "rid long")
 
 
