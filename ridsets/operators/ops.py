@@ -56,7 +56,7 @@ def encode_lists(postings: DataFrame, codec: str = "auto", segment_bits: int = S
             name = advisor.pick_segment(local) if codec == "auto" else codec
             e = codecs.get(name).encode(local, **opts)
             skips = [{"off": int(o), "start": int(s)} for o, s in e.skips]
-            held.append((*key, name, e.n, int(local[0]), int(local[-1]), e.n_bits - 0 if e.n_bits < 2**31 else 2**31 - 1, e.payload, skips, len(e.payload), 8 * len(skips)))
+            held.append((*key, name, e.n, int(local[0]), int(local[-1]), min(e.n_bits, 2**31 - 1), e.payload, skips, len(e.payload), 8 * len(skips)))
             return len(e.payload)
 
         for batch in batches:
