@@ -20,6 +20,7 @@ from __future__ import annotations
 import codecs
 import hashlib
 import heapq
+import itertools
 import json
 import unicodedata
 from array import array
@@ -28,7 +29,8 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-MEMO_ENTRIES, MEMO_PIECE = 150_000, 64
+MEMO_ENTRIES, MEMO_PIECE = 400_000, 64
+SHORT = 24  # symbols
 BLOCK = 1 << 16  # characters
 
 
@@ -39,6 +41,9 @@ def byte_symbols() -> list[str]:
     return [chr(b) if b in seen else chr(next(spare)) for b in range(256)]
 
 
+_NO_MERGE = (1 << 60, -1)
+
+
 class MergeTable:
     """Merges by pair of ids, and the lookahead that suffices for them."""
 
@@ -70,6 +75,24 @@ class MergeTable:
         longest = max(width.values(), default=1)
         return max([1, *formed.values(), *taken.values()]), longest
 
+    def merge_short(self, ids: list[int]) -> list[int]:
+        """Tokens of a short whole sequence: after a merge only the two pairs beside it are looked up anew."""
+        get = self.pairs.get
+        pairs = [get(p, _NO_MERGE) for p in itertools.pairwise(ids)]
+        while pairs:
+            best = min(pairs)
+            if best is _NO_MERGE:
+                break
+            i = pairs.index(best)
+            made = best[1]
+            ids[i : i + 2] = [made]
+            del pairs[i]
+            if i:
+                pairs[i - 1] = get((ids[i - 1], made), _NO_MERGE)
+            if i < len(pairs):
+                pairs[i] = get((made, ids[i + 1]), _NO_MERGE)
+        return ids
+
     def merge(self, ids: list[int]) -> tuple[list[int], list[int]]:
         """Tokens of a whole sequence, and how many base symbols each holds."""
         n, pairs = len(ids), self.pairs
@@ -176,8 +199,10 @@ class Encoder:
         self.memo = _Memo(self)
 
     def piece_ids(self, piece: str) -> list[int]:
-        raw, run, out = piece.encode(), Transducer(self.table), []
-        base, last = self.table.base, self.table.last if self.table.suffix else self.table.base
+        raw, base, last = piece.encode(), self.table.base, self.table.last if self.table.suffix else self.table.base
+        if len(raw) <= SHORT:  # less than a window: nothing leaves the transducer before its end
+            return self.table.merge_short([*(base[self.symbols[b]] for b in raw[:-1]), last[self.symbols[raw[-1]]]])
+        run, out = Transducer(self.table), []
         for at in range(0, len(raw) - 1, self.table.window):  # a window of symbols at a time
             out += run.push([base[self.symbols[b]] for b in raw[at : min(at + self.table.window, len(raw) - 1)]])
         return out + run.push([last[self.symbols[raw[-1]]]]) + run.finish()
