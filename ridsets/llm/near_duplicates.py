@@ -199,6 +199,18 @@ def _prefixes(members: DataFrame, classes: DataFrame, own: str, other: str) -> D
     return x.withColumn("at", F.col("at") + F.col("lone")).drop("lone")
 
 
+def _beside_hubs(marked: DataFrame, sets: DataFrame) -> DataFrame:
+    """Members with their hub's component and shingles. A hub of many members is dealt over several tasks; at most HOT_SETS hubs are, and their numbers of tasks are broadcast."""
+    most = max(LEAST_COPIES, marked.count() // HOT_SETS)
+    large = marked.groupBy("hub").agg(F.count("*").alias("members")).where(F.col("members") > most)
+    large = F.broadcast(large.select("hub", F.ceil(F.col("members") / most).cast("int").alias("parts")))
+    part = F.coalesce(F.pmod(F.xxhash64("doc_id"), F.col("parts")), F.lit(0)).cast("int")
+    members = marked.where("hub <> doc_id").join(large, "hub", "left").withColumn("part", part).drop("parts")
+    hubs = marked.where("hub = doc_id").select("hub", F.col("component").alias("hub_component")).join(sets.select(F.col("doc_id").alias("hub"), F.col("shingles").alias("of_hub")), "hub")
+    hubs = hubs.join(large, "hub", "left").withColumn("part", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1))).drop("parts")
+    return members.join(hubs, ["hub", "part"]).drop("part")
+
+
 def across(starred: DataFrame, labels: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     """The pairs of bucket members in different components that can be links, given the sets' overlaps with the bucket's hub.
 
@@ -211,8 +223,7 @@ def across(starred: DataFrame, labels: DataFrame, sets: DataFrame, share: int) -
     marked = starred.join(labels.select(F.col("id").alias("doc_id"), "component"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     mixed = marked.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("key")
     marked = written(marked.join(mixed, "key", "left_semi").select("hub", "doc_id", "n", "component").distinct(), "mixed")
-    hubs = marked.where("hub = doc_id").select("hub", F.col("component").alias("hub_component"))
-    with_hub = marked.where("hub <> doc_id").join(hubs, "hub").join(sets.select(F.col("doc_id").alias("hub"), F.col("shingles").alias("of_hub")), "hub")
+    with_hub = _beside_hubs(marked, sets)
     size_class = F.floor(F.log(F.col("n").cast("double")) / F.lit(SIZE_STEP)).cast("int")
     members = with_hub.join(sets, "doc_id").select(
         "hub", "doc_id", "n", "component", (F.col("component") != F.col("hub_component")).alias("outside"), size_class.alias("class"),
