@@ -22,10 +22,9 @@ def _widths(layout: list[tuple[int, int]]) -> np.ndarray:
 
 def _choices(v: np.ndarray, layouts, edge: np.ndarray) -> np.ndarray:
     """For each place the first layout that the next values fit; `edge` is where the place's block ends. A layout may reach beyond it: its last slots stay empty."""
-    n, need = len(v), widths_of(v)
-    longest = max(len(_widths(x)) for x in layouts)
-    padded = np.concatenate([need, np.zeros(longest, np.int64)])
-    left = edge - np.arange(n)
+    n, longest = len(v), max(len(_widths(x)) for x in layouts)
+    padded = np.concatenate([widths_of(v), np.zeros(longest, np.int64)]).astype(np.int8)  # widths and slots are below 64
+    left = np.minimum(edge - np.arange(n), longest).astype(np.int8)
     best = np.full(n, -1)
     for k in range(len(layouts) - 1, -1, -1):
         ok = np.ones(n, dtype=bool)

@@ -37,7 +37,10 @@ class Encoded:
 
 def as_set(values) -> np.ndarray:
     """Sorted distinct non-negative integers below 2**31, as int64."""
-    out = np.unique(np.asarray(values, dtype=np.int64))
+    out = np.asarray(values, dtype=np.int64).ravel()
+    if not (out[1:] > out[:-1]).all():
+        out = np.sort(out)
+        out = out[np.append(True, out[1:] > out[:-1])]
     if len(out) and (out[0] < 0 or out[-1] >= 2**31):
         raise ValueError("members must be in [0, 2**31)")
     return out

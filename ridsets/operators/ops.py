@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ridsets import codecs
-from ridsets.model import SEGMENT_BITS, SEGMENTS, Encoded
+from ridsets.model import SEGMENT_BITS, SEGMENTS, Encoded, as_set
 from ridsets.operators import native
 from ridsets.plans import advisor
 from ridsets.plans.algebra import And, Leaf, Or, evaluate as evaluate_segment, leaves, normalise
@@ -52,7 +52,7 @@ def encode_lists(postings: DataFrame, codec: str = "auto", segment_bits: int = S
             return out
 
         def close():
-            local = np.unique(np.concatenate(parts))
+            local = as_set(np.concatenate(parts))
             name = advisor.pick_segment(local) if codec == "auto" else codec
             e = codecs.get(name).encode(local, **opts)
             skips = [{"off": int(o), "start": int(s)} for o, s in e.skips]

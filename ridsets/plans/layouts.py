@@ -69,6 +69,7 @@ def climate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 DIMENSIONS = 64
+TASKS_EACH = 64  # tasks for each shuffle partition at most, if there are as many groups
 
 
 def physics(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -181,7 +182,9 @@ def layout_costs(spark: SparkSession, sf_dir: str, names: list[str] | None = Non
         return pa.table([pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.string(), pa.string(), pa.int64()), strict=True)], names=["workload", "codec", "metric", "value"])
 
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))  # given, as the work of a group is far more than its bytes tell
-    part = rows.repartition(tasks, "workload", "block", "seg").groupBy("workload", "block", "seg").applyInArrow(run, "workload string, codec string, metric string, value long")
+    groups = rows.select("workload", "block", "seg").distinct().count()
+    # By range, so that tasks have few groups each and a core that is done takes the next: by hash some have several heavy ones.
+    part = rows.repartitionByRange(max(tasks, min(groups, TASKS_EACH * tasks)), "workload", "block", "seg").groupBy("workload", "block", "seg").applyInArrow(run, "workload string, codec string, metric string, value long")
     return part.groupBy("workload", "codec", "metric").agg(F.sum("value").alias("value"))
 
 

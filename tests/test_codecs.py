@@ -199,3 +199,33 @@ def test_bad_input():
         get("vb").encode([-1])
     with pytest.raises(ValueError):
         get("no such codec")
+
+
+def test_sorted_members_are_not_sorted_again(monkeypatch):
+    from ridsets import model
+
+    def refuse(*_, **__):
+        raise AssertionError("sorted members were sorted again")
+
+    v = np.arange(0, 5000, 3)
+    with monkeypatch.context() as m:
+        m.setattr(np, "unique", refuse)
+        m.setattr(np, "sort", refuse)
+        assert model.as_set(v).tolist() == v.tolist()
+    assert model.as_set([7, 3, 3, 5]).tolist() == [3, 5, 7]
+    assert model.as_set([4, 4]).tolist() == [4] and len(model.as_set([])) == 0
+
+
+def test_blocks_are_packed_together(monkeypatch):
+    """quad_bytes and patched make their bytes for all blocks at once: the number of NumPy calls does not grow with the blocks."""
+    calls = []
+    real = np.cumsum
+    monkeypatch.setattr(np, "cumsum", lambda *a, **k: calls.append(1) or real(*a, **k))
+    v = np.cumsum(np.where(np.arange(128 * 40) % 13 == 0, 9000, 2))
+    for name in ("quad_bytes", "patched"):
+        seen = []
+        for n in (256, len(v)):
+            calls.clear()
+            get(name).encode(v[:n])
+            seen.append(len(calls))
+        assert seen[0] == seen[1], name

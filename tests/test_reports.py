@@ -24,3 +24,12 @@ def test_ratio_is_true():
 def test_config_holds_the_real_ratio(spark):
     rows = measure.synthetic_costs(spark, [{"law": "uniform", "density": 0.0466, "d": 1 << 12}], ["plain_list"], 1).collect()
     assert {r["config"].split(";")[1] for r in rows} == {"ratio=191"}
+
+
+def test_groups_of_layout_costs_are_tasks_of_their_own(spark):
+    from ridsets.plans import layouts
+
+    cost = layouts.layout_costs(spark, "/root/testdata/sf0.001", ["web", "climate", "gene", "physics", "netlog", "pages"], ["plain_list"], timed=False)
+    plan = cost._jdf.queryExecution().optimizedPlan().toString()
+    tasks = max(int(line.rsplit(",", 1)[1].strip(" ]")) for line in plan.replace("\n", " \n").splitlines() if "RepartitionByExpression" in line and line.rsplit(",", 1)[1].strip(" ]").isdigit())
+    assert tasks > int(spark.conf.get("spark.sql.shuffle.partitions"))
