@@ -591,9 +591,8 @@ def sql_query(spark, sf_dir):
 
 # -- generated sets and measures (rows only) -------------------------------------------------------------------------
 
-_D = 1 << 20
 for _law in synth.LAWS:
-    _add(f"synth_{_law}", lambda spark, sf_dir, law=_law: synth.generate(spark, law, round(0.0466 * _D), _D))
+    _add(f"synth_{_law}", lambda spark, sf_dir, law=_law: synth.drawn(events(spark, sf_dir).select(F.col("event_id").alias("id")), law, 0.0466))
 
 
 _GRID_D = 1 << 22  # the survey's scaled grid

@@ -120,6 +120,28 @@ def test_generators(spark):
     assert len(far) == 1000 and (np.diff(far) > 0).all()
 
 
+def test_sets_are_drawn_from_a_table(spark):
+    from ridsets import registry
+
+    ids = sorted(r["event_id"] for r in tables.load(spark, SF, "events").collect())
+    assert ids == list(range(len(ids)))
+    n = round(0.0466 * len(ids))
+    for law in synth.LAWS:
+        found = rids(registry.queries()[f"synth_{law}"](spark, SF))
+        assert set(found) <= set(ids), law
+        assert law == "markov" or found == measure.draw(law, n, len(ids)).tolist(), law
+    rows = spark.createDataFrame([(k % 5000 * 3,) for k in range(10000)] + [(None,), (-3,)], "id long")
+    for law in ("uniform", "zipf"):
+        some = rids(synth.drawn(rows, law, 0.1))
+        assert len(some) == len(set(some)) == 500 and all(x % 3 == 0 and 0 <= x < 15000 for x in some)
+        assert rids(synth.drawn(rows, law, 0.0)) == []
+    d = 1 << 18
+    big = spark.range(d)
+    for law in synth.LAWS:
+        n = round(0.05 * d)
+        assert rids(synth.drawn(big, law, n / d)) == rids(synth.generate(spark, law, n, d)), law
+
+
 def test_shared_folder_is_named_on_a_cluster(monkeypatch):
     from ridsets.sources import shared
 
